@@ -167,7 +167,10 @@ def hot_join(left: DataFrame, right: DataFrame, key: str, weight: str, spread: l
     rest = [c for c in right.columns if c != key]
     hot = right.where(F.col(weight) > bound).select(F.col(key).alias("_hot_key"), *[F.col(c).alias(f"_hot_{c}") for c in rest])
     out = left.join(F.broadcast(hot), F.col(key) == F.col("_hot_key"), "left")
-    apart = F.concat(F.lit("\x00"), F.xxhash64(*spread).cast("string")) if dict(left.dtypes)[key] == "string" else F.xxhash64(F.lit("apart"), *spread)
+    kind = dict(left.dtypes)[key]
+    apart = F.xxhash64(F.lit("apart"), *spread)
+    if kind in ("string", "binary"):
+        apart = F.concat(F.lit("\x00"), apart.cast("string")).cast(kind)
     is_hot = F.col("_hot_key").isNotNull()
     out = out.withColumn("_cold_key", F.when(is_hot, apart).otherwise(F.col(key)))
     cold = right.where(F.col(weight) <= bound).select(F.col(key).alias("_right_key"), *rest)
@@ -184,3 +187,103 @@ def taken_name(df: DataFrame, *names: str) -> list[str]:
         have.add(n.lower())
         out.append(n)
     return out
+
+
+PROBES = 4
+
+
+def _probe(h: np.ndarray, n_bits: int) -> np.ndarray:
+    h = h.astype(np.uint64)
+    step = mix(h) | np.uint64(1)
+    with np.errstate(over="ignore"):
+        return np.stack([((h + np.uint64(k) * step) ^ (h >> np.uint64(29))) & np.uint64(n_bits - 1) for k in range(PROBES)]).astype(np.int64)
+
+
+class BitFilter:
+    """A Bloom filter in 256 segments, by the upper byte of the fingerprint."""
+
+    def __init__(self, parts: dict[int, bytes], bits: int) -> None:
+        self.parts, self.bits = parts, bits
+
+    @staticmethod
+    def of(prints: DataFrame, bits: int) -> "BitFilter":
+        """Of a one-column table of 64-bit fingerprints; bits / 8 bytes reach the driver at most."""
+        each = bits // 256
+
+        def run(batches):
+            own: dict[int, np.ndarray] = {}
+            for b in batches:
+                h = b.column(0).to_numpy().view(np.uint64)
+                seg = (h >> np.uint64(56)).astype(np.int64)
+                for s in np.unique(seg).tolist():
+                    own.setdefault(s, np.zeros(each, bool))[_probe(h[seg == s], each)] = True
+            for s, x in own.items():
+                yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([np.packbits(x).tobytes()], pa.binary())], ["seg", "bits"])
+
+        name = prints.columns[0]
+        seg = F.shiftrightunsigned(F.col(name), 56)
+        rows = prints.repartition(256, seg).mapInArrow(run, "seg int, bits binary").groupBy("seg").agg(F.collect_list("bits").alias("x")).collect()
+        parts = {}
+        for r in rows:
+            a = np.frombuffer(bytes(r["x"][0]), np.uint8)
+            for y in r["x"][1:]:
+                a = a | np.frombuffer(bytes(y), np.uint8)
+            parts[r["seg"]] = a.tobytes()
+        return BitFilter(parts, bits)
+
+    def hits(self, h: np.ndarray) -> np.ndarray:
+        """True where the fingerprint may be in the set; never False for one that is."""
+        out = np.zeros(len(h), bool)
+        seg = (h >> np.uint64(56)).astype(np.int64)
+        for s in np.unique(seg).tolist():
+            if s in self.parts:
+                bits, m = np.frombuffer(self.parts[s], np.uint8), np.flatnonzero(seg == s)
+                at = _probe(h[m], self.bits // 256)
+                out[m] = ((bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1).all(axis=0)
+        return out
+
+
+def groups(batches, n_keys: int):
+    """Tables of all rows of one key (the first columns), from batches that are sorted by it."""
+    held: list[pa.RecordBatch] = []
+
+    def key(b, i):
+        return tuple(b.column(k)[i].as_py() for k in range(n_keys))
+
+    for b in batches:
+        if not b.num_rows:
+            continue
+        change = np.zeros(b.num_rows, bool)
+        for k in range(n_keys):
+            c = b.column(k).to_numpy(zero_copy_only=False)
+            change[1:] |= c[1:] != c[:-1]
+        at = [0, *np.flatnonzero(change).tolist(), b.num_rows]
+        if held and key(held[-1], held[-1].num_rows - 1) != key(b, 0):
+            yield pa.Table.from_batches(held)
+            held = []
+        for i, j in zip(at[:-1], at[1:]):
+            if i:
+                yield pa.Table.from_batches(held)
+                held = []
+            held.append(b.slice(i, j - i))
+    if held:
+        yield pa.Table.from_batches(held)
+
+
+def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
+    """(node, root): the smallest node that each node of an edge reaches; by alternating stars."""
+    now = stored(edges.where(F.col(a) != F.col(b)).select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct(), "edges")
+    mark = lambda e: tuple(e.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("u", "v"))).first())
+    seen = mark(now)
+    while seen[0]:
+        both = now.union(now.select("v", "u")).toDF("u", "v")
+        least = both.groupBy("u").agg(F.least("u", F.min("v")).alias("m"), F.count(F.lit(1)).alias("n"))
+        large = hot_join(both, stored(least, "least"), "u", "n", ["v"]).where(F.col("v") > F.col("u")).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
+        large = stored(large, "large")
+        least = stored(large.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")), "least")
+        small = hot_join(large, least, "u", "n", ["v"]).select(F.explode(F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e")).select("e.u", "e.v").where("u != v").distinct()
+        now = stored(small, "edges")
+        last, seen = seen, mark(now)
+        if last == seen:
+            break
+    return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import lines, rules, sharding, urls
+from . import lines, near, repeats, rules, sharding, urls
 
 
 def queries() -> dict:
@@ -10,6 +10,8 @@ def queries() -> dict:
         "op2_line_dedup": lines.line_dedup,
         "op3_quality_rules": rules.quality_rules,
         "op6_url_filters": urls.url_filter,
+        "op7_suffix_dedup": repeats.suffix_dedup,
+        "op9_near_dedup": near.near_dedup,
         "op10_sharding": sharding.sharding,
     }
 
