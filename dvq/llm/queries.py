@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import lines, near, repeats, rules, sharding, urls
+from . import bpe, lines, near, repeats, rules, sharding, urls
 
 
 def queries() -> dict:
     return {
         "op2_line_dedup": lines.line_dedup,
         "op3_quality_rules": rules.quality_rules,
+        "op5_bpe": bpe.bpe_round_trip,
         "op6_url_filters": urls.url_filter,
         "op7_suffix_dedup": repeats.suffix_dedup,
         "op9_near_dedup": near.near_dedup,
