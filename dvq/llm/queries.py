@@ -2,16 +2,19 @@
 
 from __future__ import annotations
 
-from . import bpe, lines, near, repeats, rules, sharding, urls
+from . import bpe, ensemble, leaks, lines, near, repeats, rules, sharding, toxicity, urls
 
 
 def queries() -> dict:
     return {
+        "op1_quality": ensemble.quality,
         "op2_line_dedup": lines.line_dedup,
         "op3_quality_rules": rules.quality_rules,
+        "op4_decontamination": leaks.decontamination,
         "op5_bpe": bpe.bpe_round_trip,
         "op6_url_filters": urls.url_filter,
         "op7_suffix_dedup": repeats.suffix_dedup,
+        "op8_toxicity": toxicity.toxicity,
         "op9_near_dedup": near.near_dedup,
         "op10_sharding": sharding.sharding,
     }
