@@ -27,11 +27,12 @@ from pyspark.sql import DataFrame, functions as F
 
 from . import kit
 
-WINDOW, STRIDE = 48, 24
-FEATURES, RANK = 1 << 13, 24
+WINDOW, STRIDE = 32, 16
+FEATURES, RANK = 1 << 13, 32
+SKIPPED = 6  # strongest directions, which tell languages and styles apart rather than passages
 ITEM_BLOCK = 5_000
-COSINE = 0.6  # of the cosine that a cut-out of the item would have
-WORD_SHARE, LCS_SHARE, ANSWER_SHARE = 0.4, 0.6, 0.5
+COSINE = 0.45  # of the cosine that a cut-out of the item would have
+WORD_SHARE, LCS_SHARE, ANSWER_SHARE = 0.5, 0.6, 0.5
 BLOCKS = 64
 
 
@@ -119,15 +120,27 @@ class Space:
         ok = value > max(value.max(), 1e-12) * 1e-9 if len(value) else value > 0
         u, s, _ = np.linalg.svd(side @ (vector[:, ok] / np.sqrt(value[ok])), full_matrices=False)
         good = s > (s.max() if len(s) else 0) * 1e-6
+        if good.sum() > 2 * SKIPPED:
+            good[:SKIPPED] = False
         return Space(idf, idf[:, None] * u[:, good] / s[good])  # a count row times this is the folded-in row
 
-    def place(self, f: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-        """Unit vectors of passages."""
+    def place(self, f: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Start and end token of each passage of the texts, and its unit vector."""
+        start, end = _windows(first, STRIDE)
         if not len(start):
-            return np.zeros((0, self.base.shape[1]), np.float32)
-        sums = np.concatenate((np.zeros((1, self.base.shape[1]), np.float64), np.cumsum(self.base[f], axis=0, dtype=np.float64)))
-        z = sums[end] - sums[start]
-        return (z / np.maximum(np.linalg.norm(z, axis=1, keepdims=True), 1e-12)).astype(np.float32)
+            return start, end, np.zeros((0, self.base.shape[1]), np.float32)
+        # Sums of blocks of STRIDE words; a passage is two neighbouring blocks of one text.
+        n = np.diff(first)
+        per = -(-n // STRIDE)
+        own = np.repeat(np.arange(len(n)), per)
+        k = np.arange(len(own)) - np.repeat(np.cumsum(per) - per, per)
+        at = first[own] + k * STRIDE
+        sums = np.add.reduceat(self.base[f], at, axis=0)
+        lead = np.searchsorted(at, start)
+        z = sums[lead]
+        two = np.flatnonzero(end > start + STRIDE)
+        z[two] += sums[lead[two] + 1]
+        return start, end, z / np.maximum(np.linalg.norm(z, axis=1, keepdims=True), 1e-12)
 
 
 def latent_space(docs: DataFrame, text_col: str = "text") -> Space:
@@ -179,25 +192,29 @@ class Items:
         code = lambda t: np.searchsorted(self.words, t)
         self.codes = [code(t).tolist() for t in self.tokens]
         self.answer_codes = [[int(c) if c < len(self.words) and self.words[c] == x else -2 for c, x in zip(code(a), a)] for a in self.answers]
-        weight = space.idf[(self.words % np.uint64(FEATURES)).astype(np.int64)] if len(self.words) else np.zeros(0)
+        # Words that an eighth of all passages hold tell nothing; the share is taken over the others.
+        weight = np.maximum(space.idf[(self.words % np.uint64(FEATURES)).astype(np.int64)] - 2, 0) if len(self.words) else np.zeros(0)
+        self.top = np.append(weight, 0).astype(np.float32)
         self.weights = np.zeros((len(self.ids), len(self.words) + 1), np.float32)  # the last column is for other words
         self.total = np.zeros(len(self.ids), np.float32)
+        self.known = np.zeros(self.weights.shape, bool)
         vectors, bounds, owner = [], [], []
         for i, t in enumerate(self.tokens):
             own = np.unique(self.codes[i])
             self.weights[i, own] = weight[own]
+            self.known[i, own] = True
             self.total[i] = weight[own].sum()
             f = (t % np.uint64(FEATURES)).astype(np.int64)
-            start, end = _windows(np.array([0, len(t)]), WINDOW)
-            vectors.append(space.place(f, start, end))
-            sure = np.minimum(end - start, WINDOW - STRIDE + 9)  # words that some window surely shares
+            start, end, z = space.place(f, np.array([0, len(t)]))
+            vectors.append(z)
+            sure = np.minimum(end - start, WINDOW - STRIDE // 2)  # words that some passage surely shares
             bounds += (COSINE * sure / np.sqrt((end - start) * WINDOW)).tolist()
             owner += [i] * len(start)
         self.vectors = np.concatenate(vectors) if vectors else np.zeros((0, 1), np.float32)
         self.bounds, self.owner = np.array(bounds, np.float32), np.array(owner, np.int64)
 
 
-def _search(space, items, wide: int):
+def _search(space, items):
     """(id, text fingerprint, item, scores) of confirmed candidates."""
 
     def run(batches):
@@ -207,29 +224,40 @@ def _search(space, items, wide: int):
                 h, first = tokens(buf, offs, powers)
                 if not len(h) or not len(q.ids):
                     continue
-                start, end = _windows(first, STRIDE)
-                z = s.place((h % np.uint64(FEATURES)).astype(np.int64), start, end)
+                start, end, z = s.place((h % np.uint64(FEATURES)).astype(np.int64), first)
                 code = np.minimum(np.searchsorted(q.words, h), len(q.words) - 1)
                 code = np.where(q.words[code] == h, code, len(q.words))
                 own = np.searchsorted(first, start, "right") - 1
                 found: dict[tuple[int, int], tuple] = {}
+                # No item can have more weight near a passage than all items' words there.
+                gain = np.concatenate(([0], np.cumsum(q.top[code], dtype=np.float64)))
+                near = gain[np.minimum(end + STRIDE, first[own + 1])] - gain[np.maximum(start - STRIDE, first[own])] + 1e-3
+                # Texts are set apart by a gap of unknown words, so that no passage's surroundings reach another text.
+                wide = WINDOW + 2 * STRIDE
+                apart = np.full(len(code) + (len(first) + 1) * STRIDE + wide, len(q.words), np.int32)
+                apart[np.arange(len(code)) + (np.searchsorted(first, np.arange(len(code)), "right")) * STRIDE] = code
+                around = np.lib.stride_tricks.sliding_window_view(apart, wide)
+                left = start + own * STRIDE  # where the surroundings of a passage begin
+                need = WORD_SHARE * q.total * np.minimum(1, WINDOW / q.sizes)
                 for k in range(0, len(start), 4096):
                     cos = z[k : k + 4096] @ q.vectors.T
                     p, v = np.nonzero(cos >= q.bounds)
                     if not len(p):
                         continue
                     score, item, p = cos[p, v], q.owner[v], p + k
-                    # Weighted words of the item within a window's reach, counted once for each neighbour of the passage.
-                    reach = np.minimum(start[p][:, None] - STRIDE + np.arange(WINDOW + 2 * STRIDE), len(code) - 1)
-                    mine = (reach >= first[own[p]][:, None]) & (reach < first[own[p] + 1][:, None])
-                    seen = np.where(mine, code[np.maximum(reach, 0)], len(q.words))
-                    got = q.weights[item[:, None], seen].sum(axis=1)
-                    for j in np.flatnonzero(got >= WORD_SHARE * q.total[item] * np.minimum(1, WINDOW / q.sizes[item])).tolist():
+                    able = near[p] >= need[item]
+                    score, item, p = score[able], item[able], p[able]
+                    if not len(p):
+                        continue
+                    # Weight of the item's words in the passage's surroundings.
+                    got = q.weights[item[:, None], around[left[p]]].sum(axis=1)
+                    for j in np.flatnonzero(got + 1e-3 >= need[item]).tolist():
                         i, d = int(item[j]), int(own[p[j]])
                         size = len(q.codes[i])
                         a = max(int(first[d]), int(start[p[j]]) - max(STRIDE, size))
                         z2 = min(int(first[d + 1]), int(end[p[j]]) + max(STRIDE, size))
-                        region = code[a:z2].tolist()
+                        region = code[a:z2]
+                        region = region[q.known[i, region]].tolist()
                         common = common_length(q.codes[i], region)
                         answer = q.answer_codes[i]
                         told = common_length(answer, region) / len(answer) if answer else 1.0
@@ -260,7 +288,7 @@ def search(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_c
     out = spark.createDataFrame([], schema)
     for k in range(blocks):  # each block of items against all rows
         items = Items(space, [(r["item"], r["text"], r["answer"]) for r in bench.where(F.col("k") == k).collect()])
-        out = out.unionByName(rows.mapInArrow(_search(shared, spark.sparkContext.broadcast(items), STRIDE), schema))
+        out = out.unionByName(rows.mapInArrow(_search(shared, spark.sparkContext.broadcast(items)), schema))
     return out.select(F.col("id").alias(id_col), "th", F.col("item").alias("item_id"), "cosine", F.col("lcs").alias("lcs_share"), F.col("answer").alias("answer_share"), F.col("at").alias("word"))
 
 
