@@ -1 +1,7 @@
 """Approximate distinct-value queries on Spark."""
+
+import sys
+
+from pyspark import cloudpickle
+
+cloudpickle.register_pickle_by_value(sys.modules[__name__])  # executors need no installed copy

@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+from .plans import oracles, workloads
+
 
 def queries() -> dict:
-    return {}
+    found = {f"cmp_{n}": (lambda spark, sf, w=w: workloads.compare(spark, sf, w)) for n, w in workloads.ALL.items()}
+    return found
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {f"cmp_{n}": oracles.compare(w) for n, w in workloads.ALL.items()}
