@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from .plans import oracles, workloads
+from .plans import methods, oracles, workloads
 
 
 def queries() -> dict:
-    found = {f"cmp_{n}": (lambda spark, sf, w=w: workloads.compare(spark, sf, w)) for n, w in workloads.ALL.items()}
+    found = dict(methods.QUERIES)
+    found |= {f"cmp_{n}": (lambda spark, sf, w=w: workloads.compare(spark, sf, w)) for n, w in workloads.ALL.items()}
     return found
 
 
 def oracle_sql() -> dict[str, str]:
-    return {f"cmp_{n}": oracles.compare(w) for n, w in workloads.ALL.items()}
+    return methods.SQL | {f"cmp_{n}": oracles.compare(w) for n, w in workloads.ALL.items()}
