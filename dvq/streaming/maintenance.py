@@ -27,8 +27,8 @@ def maintain_stream(stream: DataFrame, path: str, checkpoint: str, **trigger):
 
 def panes(df: DataFrame, ts: str, width: str, build) -> dict[str, DistinctSynopsis]:
     """A synopsis for each tumbling window; late rows go to their own window. build: DataFrame to synopsis, same hash."""
-    starts = [r[0] for r in df.select(F.window(ts, width)["start"].cast("string")).distinct().orderBy(1).collect()]
-    marked = df.withColumn("_pane", F.window(ts, width)["start"].cast("string"))
+    marked = df.withColumn("_window", F.window(ts, width)).withColumn("_pane", F.col("_window.start").cast("string")).drop("_window")
+    starts = [r[0] for r in marked.select("_pane").distinct().orderBy("_pane").collect()]
     return {s: build(marked.where(F.col("_pane") == s).drop("_pane")) for s in starts}
 
 
