@@ -148,7 +148,7 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     """df as a table in the shared folder: cuts the lineage and outlives executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
@@ -178,6 +178,22 @@ def hot_join(left: DataFrame, right: DataFrame, key: str, weight: str, spread: l
     return out.select(*left.columns, *[F.when(is_hot, F.col(f"_hot_{c}")).otherwise(F.col(c)).alias(c) for c in rest])
 
 
+def spark_hash(*columns: np.ndarray) -> np.ndarray:
+    """Spark's xxhash64 of BIGINT columns, so that both sides of a filter name rows alike."""
+    u = np.uint64
+    p1, p2, p3, p4, p5 = u(0x9E3779B185EBCA87), u(0xC2B2AE3D27D4EB4F), u(0x165667B19E3779F9), u(0x85EBCA77C2B2AE63), u(0x27D4EB2F165667C5)
+    turn = lambda x, k: (x << u(k)) | (x >> u(64 - k))
+    h = np.full(len(columns[0]), 42, np.uint64)
+    with np.errstate(over="ignore"):
+        for c in columns:
+            h = h + p5 + u(8)
+            h = turn(h ^ (turn(c.astype(np.int64).view(np.uint64) * p2, 31) * p1), 27) * p1 + p4
+            h = (h ^ (h >> u(33))) * p2
+            h = (h ^ (h >> u(29))) * p3
+            h = h ^ (h >> u(32))
+    return h
+
+
 def taken_name(df: DataFrame, *names: str) -> list[str]:
     """The names, each with underscores in front until no column of df has it."""
     have, out = {c.lower() for c in df.columns}, []
@@ -211,24 +227,22 @@ class BitFilter:
         each = bits // 256
 
         def run(batches):
-            own: dict[int, np.ndarray] = {}
+            at, own = -1, None
             for b in batches:
                 h = b.column(0).to_numpy().view(np.uint64)
                 seg = (h >> np.uint64(56)).astype(np.int64)
-                for s in np.unique(seg).tolist():
-                    own.setdefault(s, np.zeros(each, bool))[_probe(h[seg == s], each)] = True
-            for s, x in own.items():
-                yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([np.packbits(x).tobytes()], pa.binary())], ["seg", "bits"])
-
-        name = prints.columns[0]
-        seg = F.shiftrightunsigned(F.col(name), 56)
-        rows = prints.repartition(256, seg).mapInArrow(run, "seg int, bits binary").groupBy("seg").agg(F.collect_list("bits").alias("x")).collect()
-        parts = {}
-        for r in rows:
-            a = np.frombuffer(bytes(r["x"][0]), np.uint8)
-            for y in r["x"][1:]:
-                a = a | np.frombuffer(bytes(y), np.uint8)
-            parts[r["seg"]] = a.tobytes()
+                for s in np.unique(seg).tolist():  # sorted: one segment is open at a time
+                    if s != at:
+                        if own is not None:
+                            yield pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([np.packbits(own).tobytes()], pa.binary())], ["seg", "bits"])
+                        at, own = s, np.zeros(each, bool)
+                    own[_probe(h[seg == s], each)] = True
+            if own is not None:
+                yield pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([np.packbits(own).tobytes()], pa.binary())], ["seg", "bits"])
+
+        seg = F.shiftrightunsigned(F.col(prints.columns[0]), 56)
+        rows = prints.repartition(seg).sortWithinPartitions(seg).mapInArrow(run, "seg int, bits binary").collect()
+        parts = {r["seg"]: bytes(r["bits"]) for r in rows}
         return BitFilter(parts, bits)
 
     def hits(self, h: np.ndarray) -> np.ndarray:

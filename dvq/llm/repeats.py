@@ -5,10 +5,11 @@ through all digits are exactly the repeated windows.  The first digit is not
 the leading byte but the window's anchor: the smallest fingerprint among its
 32-byte grams (leftmost of equals), a function of the window's bytes alone, so
 equal windows share it.  Neighbouring windows share an anchor, too, which makes
-the first pass a shuffle of one fingerprint for about 35 suffixes.  Anchors seen
-once end there.  The others send their stretch of text; equal stretches become
-one, the earliest, whatever their number.  What remains is dealt by anchor and
-sorted by four further digits of 25 bytes each (as 64-bit fingerprints), where
+the first pass a shuffle of one fingerprint for about 40 suffixes.  Anchors seen
+once end there.  The others name their stretch of text by a 128-bit fingerprint;
+of equal stretches the earliest stands for all, whatever their number.  Only the
+stretches that still share an anchor with another are sent as text, dealt by
+anchor and sorted by four further digits of 25 bytes each (as 64-bit fingerprints), where
 suffixes that stand alone drop out after every pass.  Anchors with more than
 GROUP different stretches are not sorted in one task: their windows are
 aggregated by a 128-bit fingerprint, with partial aggregation.
@@ -29,7 +30,7 @@ from pyspark.sql import DataFrame, functions as F, types as T
 
 from . import kit
 
-WIDTH, GRAM, DIGITS = 100, 32, 4
+WIDTH, GRAM, DIGITS = 100, 24, 4
 GROUP = 1000  # different stretches of one anchor that one task sorts
 FILTER_BITS = 1 << 28
 SORTED_ROWS = 20_000
@@ -79,11 +80,11 @@ def _anchor_prints(width: int):
     return run
 
 
-STRETCH = "doc long, th long, lo long, m long, h long, rel int, c binary, body binary"
+STRETCH = "doc long, th long, lo long, m long, h long, c binary"
 
 
 def _stretches(width: int, repeated):
-    """Stretches whose anchor is seen again; within a chunk of texts only the first of equal ones, the others as found spans (no body)."""
+    """Stretches whose anchor is seen again; within a chunk of texts only the first of equal ones, the others as found spans (no name c)."""
 
     def run(batches):
         powers = kit.Powers()
@@ -114,12 +115,10 @@ def _stretches(width: int, repeated):
                 twin = same & (d[order] == d[order][first]) & (place[order] == place[order][first])
                 gone = np.zeros(len(order), bool)
                 gone[order] = same & ~twin
-                raw = buf.tobytes()
                 names = np.stack([body, other], axis=1).tobytes()
                 keep = np.flatnonzero(~gone)
-                bodies = [raw[i:j] for i, j in zip(start[keep].tolist(), end[keep].tolist())]
                 codes = [names[16 * i : 16 * i + 16] for i in keep.tolist()]
-                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (d[keep], t[keep], place[keep], m[keep], h[keep].view(np.int64), rel[keep].astype(np.int32))] + [pa.array(codes, pa.binary()), pa.array(bodies, pa.binary())], ["doc", "th", "lo", "m", "h", "rel", "c", "body"])
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (d[keep], t[keep], place[keep], m[keep], h[keep].view(np.int64))] + [pa.array(codes, pa.binary())], ["doc", "th", "lo", "m", "h", "c"])
                 lost = np.flatnonzero(gone)
                 if len(lost):
                     lost = lost[np.lexsort((place[lost], t[lost], d[lost]))]
@@ -129,7 +128,33 @@ def _stretches(width: int, repeated):
                     f = np.flatnonzero(new)
                     top = np.maximum.reduceat(e, f)
                     n = len(f)
-                    yield pa.RecordBatch.from_arrays([pa.array(x[f]), pa.array(y[f]), pa.array(s[f]), pa.array(top - s[f] - width + 1), pa.nulls(n, pa.int64()), pa.nulls(n, pa.int32()), pa.nulls(n, pa.binary()), pa.nulls(n, pa.binary())], ["doc", "th", "lo", "m", "h", "rel", "c", "body"])
+                    yield pa.RecordBatch.from_arrays([pa.array(x[f]), pa.array(y[f]), pa.array(s[f]), pa.array(top - s[f] - width + 1), pa.nulls(n, pa.int64()), pa.nulls(n, pa.binary())], ["doc", "th", "lo", "m", "h", "c"])
+
+    return run
+
+
+BODY = "h long, doc long, th long, lo long, m long, rel int, many boolean, body binary"
+
+
+def _bodies(width: int, own_rows, shared, crowded):
+    """The text of the stretches that stand for themselves and share their anchor. A filter's false hit is a true stretch, too, and does no harm."""
+
+    def run(batches):
+        powers = kit.Powers()
+        for b in batches:
+            doc, th = b.column(0).to_numpy(), b.column(1).to_numpy()
+            for lo, _, buf, offs in kit.chunks(b.column(2)):
+                h, a, start, m, own = anchors(buf, offs, kit.Spans(buf, powers), width)
+                if not len(h):
+                    continue
+                k = np.flatnonzero(shared.value.hits(h))
+                k = k[own_rows.value.hits(kit.spark_hash(doc[lo + own[k]], (start - offs[own])[k]))] if len(k) else k
+                if not len(k):
+                    continue
+                h, a, start, m, own = h[k], a[k], start[k], m[k], own[k]
+                raw = buf.tobytes()
+                bodies = [raw[i:j] for i, j in zip(start.tolist(), (start + m - 1 + width).tolist())]
+                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(doc[lo + own]), pa.array(th[lo + own]), pa.array(start - offs[own]), pa.array(m), pa.array((a - start).astype(np.int32)), pa.array(crowded.value.hits(h)), pa.array(bodies, pa.binary())], ["h", "doc", "th", "lo", "m", "rel", "many", "body"])
 
     return run
 
@@ -245,20 +270,20 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     seen = spark.sparkContext.broadcast(kit.BitFilter.of(again, FILTER_BITS))
     rows = kit.stored(docs.select("doc", "th", "text").mapInArrow(_stretches(width, seen), STRETCH), "stretches")
     span = lambda df: df.select("doc", "th", F.col("lo").alias("start"), (F.col("lo") + F.col("m") - 1 + width).alias("stop"))
-    out = span(rows.where("body is null"))
-    rows = rows.where("body is not null")
-    same = rows.groupBy("c").agg(F.count(F.lit(1)).alias("n"), F.min(_place()).alias("least"))
-    same = kit.stored(same.where("n > 1"), "same")
-    judged = kit.stored(kit.hot_join(rows, same, "c", "n", ["doc", "lo"]), "judged")
+    out = span(rows.where("c is null"))
+    rows = rows.where("c is not null")
+    same = kit.stored(rows.groupBy("c").agg(F.count(F.lit(1)).alias("n"), F.min(_place()).alias("least")).where("n > 1"), "same")
     late = F.col("least").isNotNull() & (F.col("least") != _place())
-    out = out.unionByName(span(judged.where(late)))
-    own = judged.where(~late)
+    judged = kit.stored(kit.hot_join(rows, same, "c", "n", ["doc", "lo"]).select("doc", "th", "lo", "m", "h", late.alias("late")), "judged")
+    out = out.unionByName(span(judged.where("late")))
+    own = judged.where("not late")
     per = kit.stored(own.groupBy("h").agg(F.count(F.lit(1)).alias("g")).where("g > 1"), "anchors")
-    left = kit.hot_join(own.select("doc", "th", "lo", "m", "h", "rel", "body"), per, "h", "g", ["doc", "lo"]).where("g is not null")
-    left = kit.stored(left, "left")
-    few = left.where(F.col("g") <= GROUP).select("h", "doc", "th", "lo", "m", "rel", "body").repartition("h").sortWithinPartitions("h")
+    give = lambda df, bits: spark.sparkContext.broadcast(kit.BitFilter.of(df, bits))
+    filters = give(own.select(F.xxhash64("doc", "lo").alias("p")), FILTER_BITS), give(per.select("h"), FILTER_BITS), give(per.where(F.col("g") > GROUP).select("h"), FILTER_BITS >> 4)
+    left = kit.stored(docs.select("doc", "th", "text").mapInArrow(_bodies(width, *filters), BODY), "bodies")
+    few = left.where("not many").select("h", "doc", "th", "lo", "m", "rel", "body").repartition("h").sortWithinPartitions("h")
     out = out.unionByName(few.mapInArrow(_sorted_spans(width), "doc long, th long, start long, stop long"))
-    many = left.where(F.col("g") > GROUP).select("doc", "th", "lo", "m", "body").mapInArrow(_exploded(width), "c binary, doc long, th long, lo long")
+    many = left.where("many").select("doc", "th", "lo", "m", "body").mapInArrow(_exploded(width), "c binary, doc long, th long, lo long")
     names = kit.stored(many.groupBy("c").agg(F.count(F.lit(1)).alias("n"), F.min(_place()).alias("least")).where("n > 1"), "windows")
     hits = kit.hot_join(many, names, "c", "n", ["doc", "lo"]).where("least is not null").where(F.col("least") != _place())
     return out.unionByName(hits.select("doc", "th", F.col("lo").alias("start"), (F.col("lo") + width).alias("stop")))
@@ -298,9 +323,28 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     keyed = docs.withColumns({text_col: F.col(text_col).cast("string"), doc: F.coalesce(F.col(id_col).cast("long"), F.lit(-(1 << 63))), th: F.xxhash64(text_col)})
     found = repeated_spans(keyed.select(F.col(doc).alias("doc"), F.col(th).alias("th"), F.col(text_col).alias("text")), width)
     found = found.groupBy(F.col("doc").alias("_d"), F.col("th").alias("_t")).agg(F.collect_set(F.struct("start", "stop")).alias(spans))
-    joined = keyed.join(found, (keyed[doc] == found["_d"]) & (keyed[th] == found["_t"]), "left").select(*docs.columns, spans)
+    found = kit.stored(found, "spans")
+    # Only texts with something to remove are shuffled to their spans.
+    touched = docs.sparkSession.sparkContext.broadcast(kit.BitFilter.of(found.select(F.xxhash64("_d", "_t").alias("p")), FILTER_BITS >> 1))
+    at = docs.columns.index(text_col)
+
+    def pick(wanted: bool):
+        def run(batches):
+            for b in batches:
+                hit = touched.value.hits(kit.spark_hash(b.column(b.num_columns - 2).to_numpy(), b.column(b.num_columns - 1).to_numpy()))
+                if (hit == wanted).any():
+                    yield b.filter(pa.array(hit == wanted))
+
+        return keyed.mapInArrow(run, keyed.schema)
+
+    dirty = pick(True)
+    joined = dirty.join(found, (dirty[doc] == found["_d"]) & (dirty[th] == found["_t"]), "left").select(*docs.columns, spans)
+    whole = pick(False).select(*docs.columns, F.lit(None).cast(joined.schema[spans].dataType).alias(spans))
     schema = T.StructType([*joined.schema.fields[:-1], T.StructField(new[0], T.BinaryType()), *[T.StructField(n, T.LongType()) for n in new[1:]]])
-    return joined.mapInArrow(_cut(docs.columns.index(text_col), len(docs.columns), schema.names), schema)
+    cut = joined.mapInArrow(_cut(at, len(docs.columns), schema.names), schema)
+    text = F.coalesce(F.col(text_col), F.lit("")).cast("binary")
+    same = whole.drop(spans).withColumns({new[0]: text, new[1]: F.octet_length(text).cast("long"), new[2]: F.lit(0).cast("long"), new[3]: F.lit(0).cast("long")})
+    return same.unionByName(cut)
 
 
 def suffix_dedup(spark, sf_dir: str) -> DataFrame:
