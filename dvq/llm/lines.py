@@ -71,26 +71,29 @@ def _bits(h: np.ndarray, n_bits: int) -> np.ndarray:
 
 
 def _twice_filters(n_bits: int):
-    """Two filters for each segment of the partition, fed in stream order."""
+    """Two filters for each segment, fed in stream order; rows come sorted by segment, so one pair is open at a time."""
+
+    def row(s, t):
+        return pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([np.packbits(t).tobytes()], pa.binary())], ["seg", "bits"])
 
     def run(batches):
-        once: dict[int, np.ndarray] = {}
-        twice: dict[int, np.ndarray] = {}
+        at, o, t = -1, None, None
         for b in batches:
             seg, h, many = b.column(0).to_numpy(), b.column(1).to_numpy().view(np.uint64), b.column(2).to_numpy() > 1
             for s in np.unique(seg).tolist():
-                o = once.setdefault(s, np.zeros(n_bits, bool))
-                t = twice.setdefault(s, np.zeros(n_bits, bool))
+                if s != at:
+                    if t is not None and t.any():
+                        yield row(at, t)
+                    at, o, t = s, np.zeros(n_bits, bool), np.zeros(n_bits, bool)
                 mine = seg == s
                 own, back, n = np.unique(h[mine], return_inverse=True, return_counts=True)
-                at = _bits(own, n_bits)
-                again = o[at].all(axis=0) | (n > 1)
+                bits = _bits(own, n_bits)
+                again = o[bits].all(axis=0) | (n > 1)
                 again[back[many[mine]]] = True
-                t[at[:, again]] = True
-                o[at] = True
-        for s, t in twice.items():
-            if t.any():
-                yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([np.packbits(t).tobytes()], pa.binary())], ["seg", "bits"])
+                t[bits[:, again]] = True
+                o[bits] = True
+        if t is not None and t.any():
+            yield row(at, t)
 
     return run
 
@@ -98,7 +101,7 @@ def _twice_filters(n_bits: int):
 def twice_seen(docs: DataFrame, text_col: str, min_chars: int, filter_bits: int = FILTER_BITS) -> dict[int, bytes]:
     """The twice-seen filter by segment; filter_bits / 8 bytes at most in all."""
     prints = docs.select(text_col).mapInArrow(_fingerprints(min_chars), "seg int, h long, n int")
-    found = prints.repartition(SEGMENTS, "seg").mapInArrow(_twice_filters(filter_bits // SEGMENTS), "seg int, bits binary").collect()
+    found = prints.repartition("seg").sortWithinPartitions("seg").mapInArrow(_twice_filters(filter_bits // SEGMENTS), "seg int, bits binary").collect()
     return {r["seg"]: bytes(r["bits"]) for r in found}
 
 
