@@ -1,7 +1,7 @@
 """BPE encoding and decoding with a trie of the distinct words.
 
-The distinct words of a batch enter a trie.  A depth-first walk keeps, for each
-node, the last token of the encoding of the prefix that the node spells: token
+The distinct words enter a trie, which lasts from batch to batch.  A depth-first
+walk keeps, for each node, the last token of the encoding of the prefix that the node spells: token
 sequences of BPE are prefix-closed and are valid exactly if all neighbours are,
 so the last token is the one vocabulary entry that ends the prefix and follows
 the last token of what is before it.  The state of a prefix is found once and
@@ -78,7 +78,9 @@ class WordBpe:
         self.inner_ends = {t[i:] for t in self.inner for i in range(len(t))}
         self.final_ends = {t[i:] for t in self.final for i in range(len(t))}
         self.whole_texts = any(" " in t or "\n" in t for t in self.special)
+        self.nodes: dict[str, str | None] = {}
         self.words: dict[str, tuple] = {}
+        self.number = {i: str(i) for i in self.by_id}
 
     def symbols(self, token: str) -> list[str]:
         if token.endswith(END) and token != END:
@@ -113,10 +115,10 @@ class WordBpe:
             else:
                 below, right = b + 1, halves[right][0]
 
-    def last_token(self, spelled: str, states: list[str | None], mark: bool) -> str | None:
-        """Last token of a prefix; states holds those of its own prefixes, by length."""
+    def last_token(self, spelled: str, mark: bool) -> str | None:
+        """Last token of a prefix (of a whole word with mark); the nodes on the way to it are known."""
         tokens, ends = (self.final, self.final_ends) if mark else (self.inner, self.inner_ends)
-        n, found, k = len(spelled), [], len(spelled) - 1
+        found, k = [], len(spelled) - 1
         while k >= 0:
             token = spelled[k:]
             if token not in ends:
@@ -124,12 +126,12 @@ class WordBpe:
             if token in tokens:
                 found.append(k)
             k -= 1
-        pairs = self.pairs
+        nodes, pairs = self.nodes, self.pairs
         for k in reversed(found):
             token = spelled[k:] + END if mark else spelled[k:]
             if k == 0:
                 return token
-            key = (states[k], token)
+            key = (nodes[spelled[:k]], token)
             fits = pairs.get(key)
             if fits is None:
                 if len(pairs) > 1_000_000:
@@ -140,40 +142,34 @@ class WordBpe:
         return None
 
     def walk(self, words: list[str]) -> dict[str, tuple[int, ...]]:
-        """Encodings of words in the byte alphabet, by a depth-first walk of their trie."""
-        trie: dict = {}
-        for w in words:
-            node = trie
-            for c in w:
-                node = node.setdefault(c, {})
-            node[END] = w
-        out: dict[str, tuple[int, ...]] = {}
-        # The way down as a string and the last token of each of its prefixes; the stack holds what is still to visit.
-        path, states = "", [None]
-        stack = [(0, "", trie)]
-        while stack:
-            depth, c, node = stack.pop()
-            if depth:
-                path = path[: depth - 1] + c
-                del states[depth:]
-                states.append(self.last_token(path, states, False))
-            word = node.get(END)
-            if word is not None and isinstance(word, str):
-                out[word] = self.unwind(path, states)
-            for x, child in node.items():
-                if x != END:
-                    stack.append((depth + 1, x, child))
-        return out
+        """Encodings of words in the byte alphabet.
 
-    def unwind(self, path: str, states: list[str | None]) -> tuple[int, ...]:
-        token = self.last_token(path, states, True)
-        tokens = [token]
-        at = len(path) - (len(token) - len(END))
-        while at > 0:
-            token = states[at]
-            tokens.append(token)
-            at -= len(token)
-        return tuple(self.ids[t] for t in reversed(tokens))
+        The trie is held by paths: a node's name is the prefix it spells, its
+        value that prefix's last token.  Sorted words visit it depth-first; a
+        word starts at the deepest node that an earlier one has made.
+        """
+        nodes, ids, out = self.nodes, self.ids, {}
+        if len(nodes) > 3 * CACHE_WORDS:
+            nodes.clear()
+        for w in sorted(words):
+            n = len(w)
+            k = n - 1
+            while k > 0 and w[:k] not in nodes:
+                k -= 1
+            for j in range(k + 1, n):
+                prefix = w[:j]
+                nodes[prefix] = self.last_token(prefix, False)
+            # Back from the end: each token ends where the next one starts.
+            token = self.last_token(w, True)
+            tokens = [ids[token]]
+            at = n - len(token) + len(END)
+            while at > 0:
+                token = nodes[w[:at]]
+                tokens.append(ids[token])
+                at -= len(token)
+            tokens.reverse()
+            out[w] = tuple(tokens)
+        return out
 
     def pieces(self, text: str) -> list:
         """Words (strings) and special ids (numbers) of a text, in order."""
@@ -196,7 +192,7 @@ class WordBpe:
         chars = self.chars
         spelled = {x: "".join([chars[b] for b in x.encode()]) for ps in parts.values() for x in ps if isinstance(x, str)}
         found = self.walk(list(set(spelled.values())))
-        by = self.by_id
+        by, number = self.by_id, self.number
         for w, ps in parts.items():
             ids: list[int] = []
             for x in ps:
@@ -204,15 +200,15 @@ class WordBpe:
                     ids += found[spelled[x]]
                 else:
                     ids.append(x)
-            self.words[w] = (tuple(ids), " ".join([str(i) for i in ids]), " ".join([by[i] for i in ids])) if ids else None
+            self.words[w] = (tuple(ids), " ".join([number[i] for i in ids]), " ".join([by[i] for i in ids])) if ids else None
 
     def split(self, texts: list[str | None]) -> list[list[tuple]]:
         """The entries of each text's words.  Blanks and line ends are borders of words in every case."""
         rows = [[t] if self.whole_texts else t.replace("\n", " ").split(" ") for t in (t or "" for t in texts)]
-        new = {w for r in rows for w in r} - self.words.keys()
+        new = set().union(*rows) - self.words.keys()
         if new:
             room = len(self.words) + len(new) > CACHE_WORDS
-            self.learn({w for r in rows for w in r} if room else new)
+            self.learn(set().union(*rows) if room else new)
         words = self.words
         return [[e for e in map(words.__getitem__, r) if e] for r in rows]
 
