@@ -63,6 +63,18 @@ def timed(df: DataFrame) -> float:
     return time.time() - began
 
 
+def build_time(make) -> tuple[float, object]:
+    """Seconds to extract and store all samples of an experiment, and what make() returned."""
+    began = time.time()
+    out = make()
+    return time.time() - began, out
+
+
+def maintenance_cost(make, n_rows: int) -> float:
+    """Seconds for each inserted or deleted row of a batch."""
+    return build_time(make)[0] / max(n_rows, 1)
+
+
 def magnitude(slow: float, fast: float) -> float:
     """A speed-up in orders of magnitude."""
     return math.log10(max(slow, 1e-9) / max(fast, 1e-9))

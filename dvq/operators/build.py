@@ -31,6 +31,28 @@ def bottom_t(df: DataFrame, target: list[str], cap: int | None, row_key: list[st
     return out if cap is None else out.where(F.col("_slot") <= cap)
 
 
+def reservoir(df: DataFrame, target: list[str], cap: int, order: list[str], seed: int = 0) -> DataFrame:
+    """Up to cap rows of each value by coins in scan order, a random old row giving way.
+
+    The published form of the cap, for comparison: it holds a value's rows in
+    one task, so it is no match for a hot value; ``bottom_t`` is.
+    """
+    columns = df.columns
+
+    def one_value(pdf: pd.DataFrame) -> pd.DataFrame:
+        import random
+
+        pdf = pdf.sort_values(order, kind="stable").reset_index(drop=True)
+        rng = random.Random("|".join([str(seed), *map(str, pdf.loc[0, target])]))
+        kept = list(range(min(cap, len(pdf))))
+        for i in range(cap, len(pdf)):
+            if rng.random() * (i + 1) < cap:
+                kept[rng.randrange(cap)] = i
+        return pdf.loc[kept, columns]
+
+    return df.groupBy(*target).applyInPandas(one_value, df.schema)
+
+
 def full_counts(per: DataFrame, target: list[str], cap: int | None) -> DataFrame:
     kept = F.col("n_rows") if cap is None else F.least(F.col("n_rows"), F.lit(cap))
     return per.select(*target, "_bucket", "_lvl", "n_rows", kept.cast("int").alias("n_kept"), F.lit(False).alias("coin"), F.lit(0).cast("long").alias("owed_in"), F.lit(0).cast("long").alias("owed_out"))

@@ -466,6 +466,25 @@ def _coverage(spark, sf):
     return coverage(workloads.compare(spark, sf, W1), 0.1, "method", "B")
 
 
+# Sizes of the guarantee for an error of a quarter with probability 0.9, times 1 to 8 for its hidden constant.
+_GUARANTEED = [params.guarantee(0.25, 0.1, 0.5, 0.2, 1, c2) for c2 in (1, 2, 4, 8)]
+A4 = Workload("a4", of("lineitem"), LINES, "l_partkey", LINE_KEY, {"half": "l_quantity <= 10"}, tuple(Size(rows=b, cap=t) for t, b in _GUARANTEED))
+
+
+@register("a4_coverage", f"SELECT B, avg((abs(estimate - exact) / exact <= 0.25)::INT) AS covered FROM ({oracles.compare(A4)}) WHERE method = 'synopsis' GROUP BY ALL")
+def _a4(spark, sf):
+    from ..functions.metrics import coverage
+    from . import workloads
+
+    return coverage(workloads.compare(spark, sf, A4).where("method = 'synopsis'"), 0.25, "B")
+
+
+@register("cap_reservoir", "SELECT l_suppkey, least(count(*), 20) AS n FROM lineitem GROUP BY l_suppkey")
+def _reservoir(spark, sf):
+    got = build.reservoir(table(spark, sf, "lineitem").select(*LINE_KEY), ["l_suppkey"], 20, list(LINE_KEY))
+    return got.groupBy("l_suppkey").agg(F.count(F.lit(1)).alias("n"))
+
+
 @register("route_targets")
 def _route(spark, sf):
     df = table(spark, sf, "lineitem")
