@@ -118,7 +118,7 @@ def _local(budget, cap, bits, charge, key_cols):
 
 
 def one_scan(df: DataFrame, target, budget: int, cap: int | None, h: LevelHash, row_key: list[str], fan_in: int = 64, name: str = "synopsis", charge_counts: bool = True) -> DistinctSynopsis:
-    """A single scan: every task keeps a synopsis under the whole budget, rounds of fan_in merge them.
+    """A single scan: every task keeps a synopsis under the whole budget, fan_in tasks merge them, SQL the rest.
 
     A task's cost never exceeds the whole's, so its level never passes the final one: nothing that counts is lost.
     """
@@ -128,8 +128,9 @@ def one_scan(df: DataFrame, target, budget: int, cap: int | None, h: LevelHash,
     rows = source.withColumns({"_bucket": h.bucket(source, target), "_key": canonical(source, target), "_pri": priority(source, row_key, h.seed), "_n": F.lit(1).cast("long"), "_level": F.lit(0)})
     local = _local(budget, cap, h.bits, charge_counts, list(row_key))
     part = rows.mapInPandas(local, rows.schema)
-    merged = part.coalesce(fan_in).mapInPandas(local, rows.schema) if fan_in else part
-    merged = merged.persist()
+    # Tasks meet by their number in fan_in merging tasks, which read a stream and hold one synopsis each.
+    meet = F.pmod(F.spark_partition_id(), F.lit(fan_in))
+    merged = part.withColumn("_meet", meet).repartition(fan_in, "_meet").drop("_meet").mapInPandas(local, rows.schema).persist()
     level = int(merged.agg(F.max("_level")).first()[0] or 0)
     merged_rows = merged.where(h.admits(F.col("_bucket"), level)).withColumn("_lvl", h.level(F.col("_bucket")))
     per = merged_rows.groupBy(*target).agg(F.sum("_n").alias("n_rows"), F.first("_bucket").alias("_bucket"), F.first("_lvl").alias("_lvl"))

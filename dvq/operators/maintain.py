@@ -61,7 +61,7 @@ def apply(syn: DistinctSynopsis, feed: DataFrame, batch_id: int | None = None) -
     plain_counts = counts.where(~(by_coin & (F.col("_adds") + F.col("_dels") > 0)))
     cap = m.cap if m.cap is not None else 1 << 62
     special_keys = special.select(*target)
-    if any(r for r in [special_keys.limit(1).collect()]):
+    if not special_keys.isEmpty():
         base = syn.rows.join(special_keys, target, "left_semi").withColumn("_what", F.lit("K")).withColumn("_seq", F.lit(0).cast("long"))
         moves = net.join(special_keys, target, "left_semi").withColumn("_what", F.col("op")).withColumn("_seq", F.col("seq").cast("long")).withColumn("_slot", F.lit(0)).drop("seq", "op")
         both = base.select(*source, "_bucket", "_lvl", "_pri", "_slot", "_what", "_seq").unionByName(moves.select(*source, "_bucket", "_lvl", "_pri", "_slot", "_what", "_seq"))
