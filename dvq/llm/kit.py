@@ -208,7 +208,8 @@ def taken_name(df: DataFrame, *names: str) -> list[str]:
 PROBES = 4
 
 
-def _probe(h: np.ndarray, n_bits: int) -> np.ndarray:
+def probe(h: np.ndarray, n_bits: int) -> np.ndarray:
+    """PROBES bit numbers of each fingerprint, a row for each probe; only its lower 56 bits vary within a segment."""
     h = h.astype(np.uint64)
     step = mix(h) | np.uint64(1)
     with np.errstate(over="ignore"):
@@ -236,7 +237,7 @@ class BitFilter:
                         if own is not None:
                             yield pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([np.packbits(own).tobytes()], pa.binary())], ["seg", "bits"])
                         at, own = s, np.zeros(each, bool)
-                    own[_probe(h[seg == s], each)] = True
+                    own[probe(h[seg == s], each)] = True
             if own is not None:
                 yield pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([np.packbits(own).tobytes()], pa.binary())], ["seg", "bits"])
 
@@ -252,7 +253,7 @@ class BitFilter:
         for s in np.unique(seg).tolist():
             if s in self.parts:
                 bits, m = np.frombuffer(self.parts[s], np.uint8), np.flatnonzero(seg == s)
-                at = _probe(h[m], self.bits // 256)
+                at = probe(h[m], self.bits // 256)
                 out[m] = ((bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1).all(axis=0)
         return out
 

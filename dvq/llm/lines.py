@@ -26,7 +26,6 @@ from . import kit
 
 FILTER_BITS = 1 << 28  # of each filter over all owners: 32 MB
 SEGMENTS = 256
-PROBES = 4
 
 
 def _long_keys(buf, offs, min_chars: int):
@@ -62,14 +61,6 @@ def _fingerprints(min_chars: int):
     return run
 
 
-def _bits(h: np.ndarray, n_bits: int) -> np.ndarray:
-    """PROBES bit numbers of each fingerprint, a row for each probe; only the lower 56 bits vary within a segment."""
-    h = h.astype(np.uint64)
-    step = kit.mix(h) | np.uint64(1)
-    with np.errstate(over="ignore"):
-        return np.stack([((h + np.uint64(k) * step) ^ (h >> np.uint64(29))) & np.uint64(n_bits - 1) for k in range(PROBES)]).astype(np.int64)
-
-
 def _twice_filters(n_bits: int):
     """Two filters for each segment, fed in stream order; rows come sorted by segment, so one pair is open at a time."""
 
@@ -87,7 +78,7 @@ def _twice_filters(n_bits: int):
                     at, o, t = s, np.zeros(n_bits, bool), np.zeros(n_bits, bool)
                 mine = seg == s
                 own, back, n = np.unique(h[mine], return_inverse=True, return_counts=True)
-                bits = _bits(own, n_bits)
+                bits = kit.probe(own, n_bits)
                 again = o[bits].all(axis=0) | (n > 1)
                 again[back[many[mine]]] = True
                 t[bits[:, again]] = True
@@ -120,7 +111,7 @@ def _marked(min_chars: int, filters, n_bits: int, names: list[str], text_at: int
                 for s in np.unique(seg).tolist():
                     if s in bits:
                         m = np.flatnonzero(seg == s)
-                        at = _bits(h[m], n_bits)
+                        at = kit.probe(h[m], n_bits)
                         hit[m] = ((bits[s][at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1).all(axis=0)
                 rows: list[list[str]] = [[] for _ in range(hi - lo)]
                 for o, k in zip(own[hit].tolist(), kit.texts_of(low, first[hit], last[hit])):
