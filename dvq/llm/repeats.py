@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame, functions as F, types as T
 from . import kit
 
 WIDTH, GRAM, DIGITS = 100, 24, 4
-GROUP = 1000  # different stretches of one anchor that one task sorts
+GROUP = 50_000  # different stretches of one anchor that one task sorts (about 7 MB of text)
 FILTER_BITS = 1 << 28
 SORTED_ROWS = 20_000
 
