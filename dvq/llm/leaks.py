@@ -63,9 +63,15 @@ def _windows(first: np.ndarray, stride: int) -> tuple[np.ndarray, np.ndarray]:
     return start, np.minimum(start + WINDOW, first[own + 1])
 
 
+def _cells(f: np.ndarray, start: np.ndarray, end: np.ndarray, width: int) -> np.ndarray:
+    """A row of features for each window, filled up with FEATURES."""
+    at = start[:, None] + np.arange(width)
+    return np.where(at < end[:, None], f[np.minimum(at, len(f) - 1)], np.uint16(FEATURES))
+
+
 def _sums(batches):
     """Document frequencies and Gram products of the task's passages, by block of features."""
-    omega, powers = random_matrix(), kit.Powers()
+    omega, powers = np.vstack((random_matrix(), np.zeros((1, RANK), np.float32))), kit.Powers()
     df, gram = np.zeros(FEATURES), np.zeros((FEATURES, RANK))
     n = 0
     for b in batches:
@@ -73,16 +79,17 @@ def _sums(batches):
             h, first = tokens(buf, offs, powers)
             if not len(h):
                 continue
-            f = (h % np.uint64(FEATURES)).astype(np.int64)
+            f = (h % np.uint64(FEATURES)).astype(np.uint16)
             start, end = _windows(first, WINDOW)  # side by side: every word counts once
-            y = np.add.reduceat(omega[f], start, axis=0)
-            own = np.repeat(np.arange(len(start)), end - start)
-            order = np.argsort(f, kind="stable")
-            fs, ps = f[order], own[order]
-            at = np.flatnonzero(np.concatenate(([True], fs[1:] != fs[:-1])))
-            gram[fs[at]] += np.add.reduceat(y[ps], at, axis=0)
-            fresh = np.concatenate(([True], (fs[1:] != fs[:-1]) | (ps[1:] != ps[:-1])))
-            df += np.bincount(fs[fresh], minlength=FEATURES)
+            cells = _cells(f, start, end, WINDOW)
+            y = omega[cells].sum(axis=1)
+            flat = cells.ravel()
+            for k in range(RANK):
+                gram[:, k] += np.bincount(flat, np.repeat(y[:, k], WINDOW), FEATURES + 1)[:FEATURES]
+            cells.sort(axis=1)
+            fresh = np.ones(cells.shape, bool)
+            fresh[:, 1:] = cells[:, 1:] != cells[:, :-1]
+            df += np.bincount(cells[fresh], minlength=FEATURES + 1)[:FEATURES]
             n += len(start)
     if n:
         size = FEATURES // BLOCKS
@@ -108,7 +115,7 @@ class Space:
     """idf of each feature and its place in the latent space."""
 
     def __init__(self, idf: np.ndarray, base: np.ndarray) -> None:
-        self.idf, self.base = idf.astype(np.float32), base.astype(np.float32)
+        self.idf, self.base = idf.astype(np.float32), np.vstack((base, np.zeros((1, base.shape[1])))).astype(np.float32)
 
     @staticmethod
     def of(n: int, df: np.ndarray, gram: np.ndarray) -> "Space":
@@ -135,7 +142,7 @@ class Space:
         own = np.repeat(np.arange(len(n)), per)
         k = np.arange(len(own)) - np.repeat(np.cumsum(per) - per, per)
         at = first[own] + k * STRIDE
-        sums = np.add.reduceat(self.base[f], at, axis=0)
+        sums = self.base[_cells(f, at, np.minimum(at + STRIDE, first[own + 1]), STRIDE)].sum(axis=1)
         lead = np.searchsorted(at, start)
         z = sums[lead]
         two = np.flatnonzero(end > start + STRIDE)
@@ -204,7 +211,7 @@ class Items:
             self.weights[i, own] = weight[own]
             self.known[i, own] = True
             self.total[i] = weight[own].sum()
-            f = (t % np.uint64(FEATURES)).astype(np.int64)
+            f = (t % np.uint64(FEATURES)).astype(np.uint16)
             start, end, z = space.place(f, np.array([0, len(t)]))
             vectors.append(z)
             sure = np.minimum(end - start, WINDOW - STRIDE // 2)  # words that some passage surely shares
@@ -224,7 +231,7 @@ def _search(space, items):
                 h, first = tokens(buf, offs, powers)
                 if not len(h) or not len(q.ids):
                     continue
-                start, end, z = s.place((h % np.uint64(FEATURES)).astype(np.int64), first)
+                start, end, z = s.place((h % np.uint64(FEATURES)).astype(np.uint16), first)
                 code = np.minimum(np.searchsorted(q.words, h), len(q.words) - 1)
                 code = np.where(q.words[code] == h, code, len(q.words))
                 own = np.searchsorted(first, start, "right") - 1
