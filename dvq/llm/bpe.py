@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame, functions as F, types as T
 
 from . import kit
 
-CACHE_WORDS = 400_000  # words kept between batches in a worker; the cache starts anew beyond
+CACHE_WORDS = 250_000  # words, and nodes of the trie, kept between batches in a worker; the cache starts anew beyond
 END = "</w>"
 
 
@@ -49,7 +49,8 @@ def byte_alphabet() -> list[str]:
 class WordBpe:
     """BPE over words with an end-of-word mark, from a tokenizers file's text."""
 
-    def __init__(self, spec: str) -> None:
+    def __init__(self, spec: str, as_text: bool = False) -> None:
+        """as_text: words are kept as ids and tokens joined by blanks, else as ids."""
         from tokenizers import Tokenizer
 
         d = json.loads(spec)
@@ -80,6 +81,7 @@ class WordBpe:
         self.whole_texts = any(" " in t or "\n" in t for t in self.special)
         self.nodes: dict[str, str | None] = {}
         self.words: dict[str, tuple] = {}
+        self.as_text = as_text
         self.number = {i: str(i) for i in self.by_id}
 
     def symbols(self, token: str) -> list[str]:
@@ -134,7 +136,7 @@ class WordBpe:
             key = (nodes[spelled[:k]], token)
             fits = pairs.get(key)
             if fits is None:
-                if len(pairs) > 1_000_000:
+                if len(pairs) > 2 * CACHE_WORDS:
                     pairs.clear()
                 fits = pairs[key] = key[0] is not None and self.neighbours(*key)
             if fits:
@@ -149,7 +151,7 @@ class WordBpe:
         word starts at the deepest node that an earlier one has made.
         """
         nodes, ids, out = self.nodes, self.ids, {}
-        if len(nodes) > 3 * CACHE_WORDS:
+        if len(nodes) > 2 * CACHE_WORDS:
             nodes.clear()
         for w in sorted(words):
             n = len(w)
@@ -184,7 +186,7 @@ class WordBpe:
         return out
 
     def learn(self, words: set[str]) -> None:
-        """Adds blank-separated words: how many ids, the ids, both as text, and the decoded text."""
+        """Adds blank-separated words: their ids, or how many, the ids as text and the decoded text."""
         if len(self.words) + len(words) > CACHE_WORDS:
             self.words.clear()
         plain = lambda w: self.pattern.findall(w.lower()) if w.isascii() and "<" not in w else self.pieces(w)
@@ -200,7 +202,10 @@ class WordBpe:
                     ids += found[spelled[x]]
                 else:
                     ids.append(x)
-            self.words[w] = (tuple(ids), " ".join([number[i] for i in ids]), " ".join([by[i] for i in ids])) if ids else None
+            if self.as_text and ids:
+                self.words[w] = (len(ids), " ".join([number[i] for i in ids]), " ".join([by[i] for i in ids]))
+            else:
+                self.words[w] = tuple(ids)
 
     def split(self, texts: list[str | None]) -> list[list[tuple]]:
         """The entries of each text's words.  Blanks and line ends are borders of words in every case."""
@@ -213,7 +218,7 @@ class WordBpe:
         return [[e for e in map(words.__getitem__, r) if e] for r in rows]
 
     def encode_batch(self, texts: list[str | None]) -> list[list[int]]:
-        return [[i for e in row for i in e[0]] for row in self.split(texts)]
+        return [[i for e in row for i in e] for row in self.split(texts)]
 
     def decode(self, ids: list[int]) -> str:
         """As a decoder that the file does not have: tokens joined by a blank."""
@@ -221,14 +226,14 @@ class WordBpe:
         return " ".join([by[i] for i in ids if i in by])
 
 
-def _worker_bpe(spec: str) -> WordBpe:
+def _worker_bpe(spec: str, as_text: bool = False) -> WordBpe:
     """One encoder, with its cache of words, for all tasks of a worker process."""
     import sys
     import types
 
     store = sys.modules.setdefault("_bpe_of_this_worker", types.ModuleType("_bpe_of_this_worker"))
-    if getattr(store, "key", None) != hash(spec):
-        store.key, store.bpe = hash(spec), WordBpe(spec)
+    if getattr(store, "key", None) != (hash(spec), as_text):
+        store.key, store.bpe = (hash(spec), as_text), WordBpe(spec, as_text)
     return store.bpe
 
 
@@ -236,11 +241,10 @@ def _encoded(spec, text_at: int, names: list[str]):
     def run(batches):
         bpe = _worker_bpe(spec.value)
         for b in batches:
-            ids: list = []
             column = b.column(text_at)
             for lo, hi, _, _ in kit.chunks(column):
-                ids += bpe.encode_batch(column.slice(lo, hi - lo).to_pylist())
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(ids, pa.list_(pa.int32()))], names)
+                ids = bpe.encode_batch(column.slice(lo, hi - lo).to_pylist())
+                yield pa.RecordBatch.from_arrays([*b.slice(lo, hi - lo).columns, pa.array(ids, pa.list_(pa.int32()))], names)
 
     return run
 
@@ -275,13 +279,13 @@ def decode(tokens: DataFrame, vocabulary: str, ids_col: str = "token_ids", text_
 
 def _digests(spec):
     def run(batches):
-        bpe = _worker_bpe(spec.value)
+        bpe = _worker_bpe(spec.value, True)
         for b in batches:
             column = b.column(1)
             for lo, hi, _, _ in kit.chunks(column):
                 n, one, two = [], [], []
                 for row in bpe.split(column.slice(lo, hi - lo).to_pylist()):
-                    n.append(sum([len(e[0]) for e in row]))
+                    n.append(sum([e[0] for e in row]))
                     one.append(hashlib.sha256(" ".join([e[1] for e in row]).encode()).hexdigest())
                     two.append(hashlib.sha256(" ".join([e[2] for e in row]).encode()).hexdigest())
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), pa.array(n, pa.int64()), pa.array(one), pa.array(two)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])

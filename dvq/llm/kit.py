@@ -14,7 +14,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-CHUNK_BYTES = 2 << 20  # text handled at once by a kernel; bounds a worker's memory
+CHUNK_BYTES = 1 << 20  # text handled at once by a kernel; bounds a worker's memory
 _BASE = np.uint64(0x9E3779B97F4A7C55)
 _WRAP = (1 << 64) - 1
 _INV = np.uint64(pow(int(_BASE), -1, 1 << 64))

@@ -102,9 +102,7 @@ def _marked(min_chars: int, filters, n_bits: int, names: list[str], text_at: int
     def run(batches):
         bits = {s: np.frombuffer(x, np.uint8) for s, x in filters.value.items()}
         for b in batches:
-            col = b.column(text_at)
-            keys: list[list[str]] = []
-            for lo, hi, buf, offs in kit.chunks(col):
+            for lo, hi, buf, offs in kit.chunks(b.column(text_at)):
                 first, last, own, h, low = _long_keys(buf, offs, min_chars)
                 hit = np.zeros(len(h), bool)
                 seg = (h >> np.uint64(56)).astype(np.int64)
@@ -116,8 +114,8 @@ def _marked(min_chars: int, filters, n_bits: int, names: list[str], text_at: int
                 rows: list[list[str]] = [[] for _ in range(hi - lo)]
                 for o, k in zip(own[hit].tolist(), kit.texts_of(low, first[hit], last[hit])):
                     rows[o].append(k)
-                keys += [list(dict.fromkeys(r)) for r in rows]
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(keys, pa.list_(pa.string()))], names)
+                keys = [list(dict.fromkeys(r)) for r in rows]
+                yield pa.RecordBatch.from_arrays([*b.slice(lo, hi - lo).columns, pa.array(keys, pa.list_(pa.string()))], names)
 
     return run
 
@@ -131,18 +129,19 @@ def _cut(text_at: int, drop_at: int, min_chars: int, names: list[str]):
 
     def run(batches):
         for b in batches:
-            texts, drops = b.column(text_at).to_pylist(), b.column(drop_at).to_pylist()
-            kept, total, gone = [], [], []
-            for t, d in zip(texts, drops):
-                parts = (t or "").split("\n")
-                bad = set(d or ())
-                stay = [x for x in parts if x.strip(blanks).translate(low) not in bad] if bad else parts
-                kept.append("\n".join(stay) if bad else t)
-                total.append(len(parts))
-                gone.append(len(parts) - len(stay))
-            cols = [c for k, c in enumerate(b.columns) if k != drop_at]
-            cols[text_at] = pa.array(kept, pa.string())
-            yield pa.RecordBatch.from_arrays([*cols, pa.array(total, pa.int64()), pa.array(gone, pa.int64())], names)
+            for lo, hi, _, _ in kit.chunks(b.column(text_at)):
+                part = b.slice(lo, hi - lo)
+                kept, total, gone = [], [], []
+                for t, d in zip(part.column(text_at).to_pylist(), part.column(drop_at).to_pylist()):
+                    parts = (t or "").split("\n")
+                    bad = set(d or ())
+                    stay = [x for x in parts if x.strip(blanks).translate(low) not in bad] if bad else parts
+                    kept.append("\n".join(stay) if bad else t)
+                    total.append(len(parts))
+                    gone.append(len(parts) - len(stay))
+                cols = [c for k, c in enumerate(part.columns) if k != drop_at]
+                cols[text_at] = pa.array(kept, pa.string())
+                yield pa.RecordBatch.from_arrays([*cols, pa.array(total, pa.int64()), pa.array(gone, pa.int64())], names)
 
     return run
 

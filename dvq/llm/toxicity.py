@@ -57,7 +57,7 @@ class Words(dict):
         self.lexicon, self.seeds, self.second = lexicon, set(SEED_WORDS), set(SECOND)
 
     def __missing__(self, raw: str):
-        if len(self) > 400_000:
+        if len(self) > 200_000:
             self.clear()
         w = plain(raw)
         seed, odd = w in self.seeds, 0
