@@ -12,6 +12,8 @@ from dvq.llm import bpe, kit, leaks, lines, near, toxicity
 ORACLE_SQL = None
 #: Rejected at and above this score.
 TOXIC = 0.7
+#: Documents of this Jaccard similarity of word shingles and above are near copies.
+NEAR = 0.8
 
 
 def _like(out: DataFrame, docs: DataFrame) -> DataFrame:
@@ -37,7 +39,7 @@ def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def drop_near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each near-duplicate group."""
-    return _like(near.dedup(docs), docs)
+    return _like(near.dedup(docs, threshold=NEAR), docs)
 
 
 def drop_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

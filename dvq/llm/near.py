@@ -2,15 +2,18 @@
 
 A text's set holds its distinct five-word shingles (A-Z in lower case).  Equal
 sets become one class first, so copies are never compared.  Each class has a
-pool of 64 minwise tokens.  In every one of 16 independent trees a class walks
-down from the root: at a node, whose path alone decides which of the pool's
-positions are asked (one, sometimes two, 1/0.85 on average), it goes to the
-child named by its own minwise token there.  Nodes of up to LEAF classes are
-leaves; larger ones branch again, DEPTH times at most.  Inside a leaf all pairs
-are compared by their pools.  What hangs together there (a superset of the
-links) is gathered, whole sets are compared, and only links of 100 * common >=
-85 * union count.  A pair at the threshold misses all trees with a probability
-under 1e-6; pairs that are more similar still less.
+pool of 64 minwise tokens.  In every one of 16 or more independent trees a
+class walks down from the root: at a node, whose path alone decides which of
+the pool's positions are asked (one, sometimes two, 1 / threshold on average),
+it goes to the child named by its own minwise token there.  Nodes of up to LEAF
+classes are leaves; larger ones branch again, DEPTH times at most.  Inside a
+leaf all pairs are compared by their pools.  What hangs together there (a
+superset of the links) is gathered, whole sets are compared, and only links of
+common >= threshold * union count.  The threshold is a parameter from 0.5 to 1:
+0.85 for op9, 0.8 for the pipeline's stage.  The rate, the trees and the bounds
+of a leaf follow from it (``Walk``).  A pair at the threshold misses all trees
+of the FIRST levels with a probability under 1e-6; pairs that are more similar
+still less.
 
 A gathered group of more than BLOCK_SHINGLES or BLOCK_ROWS is dealt into blocks
 and compared block by block, so no task holds more than two blocks; pairs that
@@ -24,6 +27,10 @@ columns are left out of the result of ``groups`` and kept by ``dedup``.
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+from fractions import Fraction
+from math import comb
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
@@ -31,15 +38,58 @@ from pyspark.sql import DataFrame, functions as F
 from . import kit
 
 POOL = 64
-TREES = 16
+LINKED = 0.85  # op9's threshold
+LEAST_TREES = 16
 FIRST, DEPTH = 2, 6  # levels walked before the first count, and at most
+MISS, POOL_MISS = 1e-6, 1e-7  # of a pair at the threshold: in all, and by the pools' test in a leaf
 LEAF = 200
-POOL_SHARE = 0.6  # of equal pool positions; five standard errors under 0.85
 BLOCK_SHINGLES, BLOCK_ROWS = 2_000_000, 2_000
 FILTER_BITS = 1 << 27
 _SEEDS = kit.mix(np.arange(1, POOL + 1, dtype=np.uint64) * np.uint64(0xA0761D6478BD642F))
 
 
+@dataclass(frozen=True)
+class Walk:
+    """What follows from a threshold of num / den."""
+
+    num: int
+    den: int
+    rate: float  # positions asked at a node, on average
+    trees: int
+    agree: int  # equal pool positions that a pair in a leaf needs
+
+    @staticmethod
+    def of(threshold: float) -> Walk:
+        t = Fraction(threshold).limit_denominator(10_000)
+        if not 0.5 <= t <= 1:
+            raise ValueError("the threshold is from 0.5 to 1")
+        agree = max(g for g in range(POOL + 1) if sum(_equal(float(t))[:g]) <= POOL_MISS)
+        rate, trees = 1 / float(t), LEAST_TREES
+        while _miss(float(t), [rate] * FIRST, trees, agree) > MISS:
+            trees += 1
+        return Walk(t.numerator, t.denominator, rate, trees, agree)
+
+    def enough(self, common, union):
+        return self.den * common >= self.num * union
+
+
+def _equal(similarity: float) -> list[float]:
+    """Probability of each number of equal pool positions."""
+    return [comb(POOL, k) * similarity**k * (1 - similarity) ** (POOL - k) for k in range(POOL + 1)]
+
+
+def _miss(similarity: float, rates: list[float], trees: int, agree: int) -> float:
+    """Probability that a pair separates in all trees within the levels of these rates, or fails the pools' test."""
+    out = 0.0
+    for k, p in enumerate(_equal(similarity)):
+        apart = 0.0
+        for r in reversed(rates):
+            one = 1 - k / POOL * (1 - apart)
+            apart = (2 - r) * one + (r - 1) * one * one
+        out += p * (1.0 if k < agree else apart**trees)
+    return out
+
+
 def shingle_sets(buf: np.ndarray, offs: np.ndarray, powers: kit.Powers, k: int = 5) -> tuple[np.ndarray, np.ndarray]:
     """Fingerprints of each text's distinct shingles, one text after another, and the offsets."""
     low = kit.lowered(buf)
@@ -90,11 +140,11 @@ def _profiles(batches):
             yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), pa.array(n.astype(np.int64)), pa.array(names), pa.array([r.tobytes() for r in pool], pa.binary())], ["id", "n", "set", "pool"])
 
 
-def _children(row: np.ndarray, path: np.ndarray, pool: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def _children(row: np.ndarray, path: np.ndarray, pool: np.ndarray, rate: float) -> tuple[np.ndarray, np.ndarray]:
     """One level down: which rows go to which child."""
     with np.errstate(over="ignore"):
         ask = (kit.mix(path + np.uint64(1)) % np.uint64(POOL)).astype(np.int64)
-        twice = np.flatnonzero(kit.mix(path ^ np.uint64(0x5DEECE66D)) % np.uint64(1000) < 176)  # 1/0.85 positions on average
+        twice = np.flatnonzero(kit.mix(path ^ np.uint64(0x5DEECE66D)) % np.uint64(1000) < np.uint64(round(1000 * (rate - 1))))
         more = (ask[twice] + 1 + (kit.mix(path[twice] + np.uint64(2)) % np.uint64(POOL - 1)).astype(np.int64)) % POOL
         row, path, ask = np.concatenate((row, row[twice])), np.concatenate((path, path[twice])), np.concatenate((ask, more))
         return row, kit.mix(path * np.uint64(0x9E3779B97F4A7C15) + pool[row, ask].astype(np.uint64) + (ask.astype(np.uint64) << np.uint64(40)))
@@ -105,23 +155,23 @@ def _pools(column) -> np.ndarray:
     return buf.view(np.uint32).reshape(-1, POOL) if len(buf) else np.zeros((0, POOL), np.uint32)
 
 
-def _walk_first(batches):
+def _walk_first(batches, walk: Walk):
     for b in batches:
         if not b.num_rows:
             continue
         pool, ids = _pools(b.column(1)), b.column(0).to_numpy()
-        for t in range(TREES):
+        for t in range(walk.trees):
             row = np.arange(len(ids))
             path = np.full(len(ids), kit.mix(np.array([t + 1], np.uint64))[0])
             for _ in range(FIRST):
-                row, path = _children(row, path, pool)
+                row, path = _children(row, path, pool, walk.rate)
             yield pa.RecordBatch.from_arrays([pa.array(path.view(np.int64)), pa.array(ids[row])], ["path", "rep"])
 
 
-def _walk_on(batches):
+def _walk_on(batches, walk: Walk):
     for b in batches:
         if b.num_rows:
-            row, path = _children(np.arange(b.num_rows), b.column(0).to_numpy().view(np.uint64), _pools(b.column(2)))
+            row, path = _children(np.arange(b.num_rows), b.column(0).to_numpy().view(np.uint64), _pools(b.column(2)), walk.rate)
             yield pa.RecordBatch.from_arrays([pa.array(path.view(np.int64)), pa.array(b.column(1).to_numpy()[row])], ["path", "rep"])
 
 
@@ -145,7 +195,7 @@ class Sets:
         return True
 
 
-def _leaf_links(batches):
+def _leaf_links(batches, walk: Walk):
     """In each leaf (path; rep, n, pool): links that span what looks similar."""
     for t in kit.groups(batches, 1):
         rep, n, pool = t.column(1).to_numpy(), t.column(2).to_numpy(), _pools(t.column(3))
@@ -155,15 +205,15 @@ def _leaf_links(batches):
         n, pool = n[first], pool[first]
         sets, out = Sets(len(rep)), []
         for i in range(len(rep) - 1):
-            like = (pool[i + 1 :] == pool[i]).mean(axis=1) >= POOL_SHARE
-            like &= 100 * np.minimum(n[i + 1 :], n[i]) >= 85 * np.maximum(n[i + 1 :], n[i])
+            like = (pool[i + 1 :] == pool[i]).sum(axis=1) >= walk.agree
+            like &= walk.enough(np.minimum(n[i + 1 :], n[i]), np.maximum(n[i + 1 :], n[i]))
             out += [(rep[i], rep[i + 1 + j]) for j in np.flatnonzero(like).tolist() if sets.join(i, i + 1 + j)]
         if out:
             a, b = zip(*out)
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
 
-def _confirm(batches):
+def _confirm(batches, walk: Walk):
     """Group (root, i, j; node, text): spanning links among whole sets."""
     powers = kit.Powers()
     for t in kit.groups(batches, 3):
@@ -188,7 +238,7 @@ def _confirm(batches):
             mark = np.zeros(int(code.max()) + 1, bool)
             mark[code[at[i] : at[i + 1]]] = True
             common = np.add.reduceat(mark[code[at[i + 1] :]].astype(np.int64), at[i + 1 : -1] - at[i + 1])
-            like = 100 * common >= 85 * (n[i] + n[i + 1 :] - common)
+            like = walk.enough(common, n[i] + n[i + 1 :] - common)
             for j in np.flatnonzero(like).tolist():
                 if sets.join(i, i + 1 + j):
                     left -= 1
@@ -198,14 +248,14 @@ def _confirm(batches):
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
 
-def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = LINKED) -> DataFrame:
     """doc id, n_shingles and component_id (the smallest id that links reach)."""
-    spark = docs.sparkSession
+    spark, walk = docs.sparkSession, Walk.of(threshold)
     docs = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
     rows = kit.stored(docs.mapInArrow(_profiles, "id long, n long, set string, pool binary"), "profiles")
     named = rows.where((F.col("n") > 0) & F.col("id").isNotNull())
     classes = kit.stored(named.groupBy("set", "n").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("rows"), F.min("pool").alias("pool")), "classes")
-    level = classes.select("rep", "pool").mapInArrow(_walk_first, "path long, rep long")
+    level = classes.select("rep", "pool").mapInArrow(lambda batches: _walk_first(batches, walk), "path long, rep long")
     links = None
     for depth in range(FIRST, DEPTH + 1):
         level = kit.stored(level, "level")
@@ -214,7 +264,7 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
         busy = kit.hot_join(level, nodes, "path", "m", ["rep"]).where("m is not null")
         pools = classes.select("rep", "n", "pool")
         leaf = busy.where(F.col("m") <= LEAF).join(pools, "rep").select("path", "rep", "n", "pool").repartition("path").sortWithinPartitions("path")
-        found = leaf.mapInArrow(_leaf_links, "a long, b long")
+        found = leaf.mapInArrow(lambda batches: _leaf_links(batches, walk), "a long, b long")
         wide = kit.stored(busy.where(F.col("m") > LEAF), "wide")
         if depth == DEPTH:  # what still is together after so many shared tokens is gathered as it is
             found = found.unionByName(wide.where("rep != least").select(F.col("least").alias("a"), F.col("rep").alias("b")))
@@ -223,7 +273,7 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
         if depth < DEPTH:
             if wide.isEmpty():
                 break
-            level = wide.join(pools, "rep").select("path", "rep", "pool").mapInArrow(_walk_on, "path long, rep long").distinct()
+            level = wide.join(pools, "rep").select("path", "rep", "pool").mapInArrow(lambda batches: _walk_on(batches, walk), "path long, rep long").distinct()
     maybe = kit.components(links)
     maybe = kit.stored(maybe.join(classes.select(F.col("rep").alias("node"), "n"), "node"), "maybe")
     total = maybe.groupBy("root").agg(F.sum("n").alias("s"), F.count(F.lit(1)).alias("c"))
@@ -242,19 +292,19 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
     texts = docs.where(F.col("id").isNotNull()).withColumn("h", F.xxhash64("id")).mapInArrow(only_wanted, "id long, text string")
     grouped = texts.join(tasks, texts["id"] == tasks["node"]).select("root", "i", "j", "node", "text").repartition("root", "i", "j").sortWithinPartitions("root", "i", "j")
-    roots = kit.components(grouped.mapInArrow(_confirm, "a long, b long"))
+    roots = kit.components(grouped.mapInArrow(lambda batches: _confirm(batches, walk), "a long, b long"))
     named_classes = kit.stored(classes.select("set", "n", "rep", "rows").join(roots, classes["rep"] == roots["node"], "left").select("set", F.coalesce("root", "rep").alias("component_id"), "rows"), "named")
     placed = kit.hot_join(rows.select("id", "n", "set"), named_classes, "set", "rows", ["id"])
     return placed.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("id")).alias("component_id"))
 
 
-def dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = LINKED) -> DataFrame:
     """docs without the documents that a smaller id of their group stands for."""
-    out = near_groups(docs, id_col, text_col).where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("_gone")).distinct()
+    out = near_groups(docs, id_col, text_col, threshold).where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("_gone")).distinct()
     return docs.join(out, docs[id_col].cast("long") == out["_gone"], "left_anti")
 
 
 def near_dedup(spark, sf_dir: str) -> DataFrame:
     """op9 over whole texts of documents."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    return near_groups(docs).withColumn("kept", F.col("doc_id") == F.col("component_id"))
+    return near_groups(docs, threshold=LINKED).withColumn("kept", F.col("doc_id") == F.col("component_id"))
