@@ -494,21 +494,30 @@ def _route(spark, sf):
     return one.withColumn("target", F.lit("l_partkey")).unionByName(two.withColumn("target", F.lit("l_shipdate")))
 
 
-@register("control_coin_flip", None)
-def _n2(spark, sf):
-    """Share of frequent values held by both ways of sampling: a coin for each row, and the synopsis."""
-    import random
+COIN_RATE, FIRST_COME, TAIL = 0.02, 500, 2000
 
-    from .. import reference
 
-    rows = [r[0] for r in words(spark, sf).orderBy("doc_id", "pos").limit(20_000).select("word").collect()]
-    held = reference.coin_flip_build(rows, lambda x: x, 0.02, random.Random(1))
-    late = reference.first_come_build(rows, lambda x: x, 500)
-    often: dict = {}
-    for w in rows:
-        often[w] = often.get(w, 0) + 1
-    mean = lambda s: sum(often[w] for w in s) / max(len(s), 1)
-    last = set(rows[-2000:])
-    return spark.createDataFrame([("coin_flip", mean(held), len(held & last) / len(last)), ("first_come", mean(late), len(late & last) / len(last)), ("all", mean(often), 1.0)], "control string, mean_rows double, late_share double")
+def coin() -> F.Column:
+    """A number in [0, 1) for each word, from its place."""
+    return F.pmod(F.xxhash64(F.lit("coin"), "doc_id", "pos"), F.lit(1 << 30)) / (1 << 30)
 
 
+@register("control_coin_flip", None)
+def _n2(spark, sf):
+    """Share of frequent values held by both ways of sampling: a coin for each row, and the first to come.
+
+    Over all words, in the order of document and place.  A value gets in with the
+    first of its coins that falls right, so it is held if any of them does; the
+    first to come are those with the earliest first rows.  late_share is the share
+    held of the values among the last TAIL words.
+    """
+    rows = words(spark, sf)
+    place = F.struct("doc_id", "pos")
+    per = rows.groupBy("word").agg(F.count(F.lit(1)).alias("n"), (F.min(coin()) < COIN_RATE).alias("coin_flip"), F.min(place).alias("_first"))
+    early = per.orderBy("_first").limit(FIRST_COME).select("word", F.lit(True).alias("first_come"))
+    last = rows.orderBy(F.desc("doc_id"), F.desc("pos")).limit(TAIL).select("word").distinct().withColumn("_late", F.lit(True))
+    per = per.join(F.broadcast(early), "word", "left").join(F.broadcast(last), "word", "left").withColumn("all", F.lit(True))
+    held = [F.struct(F.lit(c).alias("control"), F.coalesce(c, F.lit(False)).alias("held")) for c in ("coin_flip", "first_come", "all")]
+    each = per.select("n", F.coalesce("_late", F.lit(False)).alias("late"), F.explode(F.array(*held)).alias("e")).select("n", "late", "e.control", "e.held")
+    mean = F.coalesce(F.avg(F.when(F.col("held"), F.col("n"))), F.lit(0.0))
+    return each.groupBy("control").agg(mean.alias("mean_rows"), (F.count_if(F.col("held") & F.col("late")) / F.count_if(F.col("late"))).alias("late_share"))
