@@ -4,16 +4,20 @@ A text's set holds its distinct five-word shingles (A-Z in lower case).  Equal
 sets become one class first, so copies are never compared.  Each class has a
 pool of 64 minwise tokens.  In every one of 16 or more independent trees a
 class walks down from the root: at a node, whose path alone decides which of
-the pool's positions are asked (one, sometimes two, 1 / threshold on average),
-it goes to the child named by its own minwise token there.  Nodes of up to LEAF
-classes are leaves; larger ones branch again, DEPTH times at most.  Inside a
+the pool's positions are asked (one, sometimes two, 1 / threshold on average in
+the FIRST levels, DEEP below them), it goes to the child named by its own
+minwise token there.  Nodes of up to LEAF classes are leaves; larger ones branch
+again, DEPTH times at most.  Inside a
 leaf all pairs are compared by their pools.  What hangs together there (a
 superset of the links) is gathered, whole sets are compared, and only links of
 common >= threshold * union count.  The threshold is a parameter from 0.5 to 1:
 0.85 for op9, 0.8 for the pipeline's stage.  The rate, the trees and the bounds
-of a leaf follow from it (``Walk``).  A pair at the threshold misses all trees
-of the FIRST levels with a probability under 1e-6; pairs that are more similar
-still less.
+of a leaf follow from it (``Walk``).  A pair at the threshold misses
+with a probability under 1e-6, even if all its nodes go down to the deepest
+level (``_miss`` adds it up over the number of equal pool positions, which all
+trees share): at 0.8 with 33 trees 8e-8 after two levels, 1e-7 after four and
+9e-7 after six, at 0.85 with 22 trees 4e-8, 1e-7 and 1e-6.  Pairs that are more
+similar miss less.
 
 A gathered group of more than BLOCK_SHINGLES or BLOCK_ROWS is dealt into blocks
 and compared block by block, so no task holds more than two blocks; pairs that
@@ -42,6 +46,7 @@ LINKED = 0.85  # op9's threshold
 LEAST_TREES = 16
 FIRST, DEPTH = 2, 6  # levels walked before the first count, and at most
 MISS, POOL_MISS = 1e-6, 1e-7  # of a pair at the threshold: in all, and by the pools' test in a leaf
+DEEP = 1.5  # positions asked at a node after the first levels: 1 / threshold would lose pairs level by level
 LEAF = 200
 BLOCK_SHINGLES, BLOCK_ROWS = 2_000_000, 2_000
 FILTER_BITS = 1 << 27
@@ -54,7 +59,7 @@ class Walk:
 
     num: int
     den: int
-    rate: float  # positions asked at a node, on average
+    rates: tuple[float, ...]  # positions asked at a node of each level, on average
     trees: int
     agree: int  # equal pool positions that a pair in a leaf needs
 
@@ -65,9 +70,10 @@ class Walk:
             raise ValueError("the threshold is from 0.5 to 1")
         agree = max(g for g in range(POOL + 1) if sum(_equal(float(t))[:g]) <= POOL_MISS)
         rate, trees = 1 / float(t), LEAST_TREES
-        while _miss(float(t), [rate] * FIRST, trees, agree) > MISS:
+        rates = (rate,) * FIRST + (max(rate, DEEP),) * (DEPTH - FIRST)
+        while _miss(float(t), rates, trees, agree) > MISS:
             trees += 1
-        return Walk(t.numerator, t.denominator, rate, trees, agree)
+        return Walk(t.numerator, t.denominator, rates, trees, agree)
 
     def enough(self, common, union):
         return self.den * common >= self.num * union
@@ -78,7 +84,7 @@ def _equal(similarity: float) -> list[float]:
     return [comb(POOL, k) * similarity**k * (1 - similarity) ** (POOL - k) for k in range(POOL + 1)]
 
 
-def _miss(similarity: float, rates: list[float], trees: int, agree: int) -> float:
+def _miss(similarity: float, rates: tuple[float, ...], trees: int, agree: int) -> float:
     """Probability that a pair separates in all trees within the levels of these rates, or fails the pools' test."""
     out = 0.0
     for k, p in enumerate(_equal(similarity)):
@@ -163,15 +169,15 @@ def _walk_first(batches, walk: Walk):
         for t in range(walk.trees):
             row = np.arange(len(ids))
             path = np.full(len(ids), kit.mix(np.array([t + 1], np.uint64))[0])
-            for _ in range(FIRST):
-                row, path = _children(row, path, pool, walk.rate)
+            for rate in walk.rates[:FIRST]:
+                row, path = _children(row, path, pool, rate)
             yield pa.RecordBatch.from_arrays([pa.array(path.view(np.int64)), pa.array(ids[row])], ["path", "rep"])
 
 
-def _walk_on(batches, walk: Walk):
+def _walk_on(batches, rate: float):
     for b in batches:
         if b.num_rows:
-            row, path = _children(np.arange(b.num_rows), b.column(0).to_numpy().view(np.uint64), _pools(b.column(2)), walk.rate)
+            row, path = _children(np.arange(b.num_rows), b.column(0).to_numpy().view(np.uint64), _pools(b.column(2)), rate)
             yield pa.RecordBatch.from_arrays([pa.array(path.view(np.int64)), pa.array(b.column(1).to_numpy()[row])], ["path", "rep"])
 
 
@@ -273,7 +279,7 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         if depth < DEPTH:
             if wide.isEmpty():
                 break
-            level = wide.join(pools, "rep").select("path", "rep", "pool").mapInArrow(lambda batches: _walk_on(batches, walk), "path long, rep long").distinct()
+            level = wide.join(pools, "rep").select("path", "rep", "pool").mapInArrow(lambda batches, rate=walk.rates[depth]: _walk_on(batches, rate), "path long, rep long").distinct()
     maybe = kit.components(links)
     maybe = kit.stored(maybe.join(classes.select(F.col("rep").alias("node"), "n"), "node"), "maybe")
     total = maybe.groupBy("root").agg(F.sum("n").alias("s"), F.count(F.lit(1)).alias("c"))

@@ -3,10 +3,11 @@
 import collections
 from fractions import Fraction
 
+import numpy as np
 import pytest
 
 pipeline = pytest.importorskip("corpus_pipeline")
-from dvq.llm import near  # noqa: E402
+from dvq.llm import kit, near  # noqa: E402
 from tests.llm.test_operators import documents, shingles, texts_of  # noqa: E402
 
 
@@ -65,4 +66,25 @@ def test_walk_follows_threshold():
     for t in (0.5, 0.8, 0.85, 0.9, 1.0):
         w = near.Walk.of(t)
         assert w.enough(w.num, w.den) and not w.enough(w.num - 1, w.den)
-        assert near._miss(t, [w.rate] * near.FIRST, w.trees, w.agree) <= near.MISS
+        assert near._miss(t, w.rates[: near.FIRST], w.trees, w.agree) <= near.MISS
+
+
+@pytest.mark.parametrize("threshold", [0.8, 0.85])
+def test_pairs_stay_together_to_the_deepest_level(threshold):
+    """Pairs at the threshold, walked down every level with the operator's own steps."""
+    w, rng, n = near.Walk.of(threshold), np.random.default_rng(7), 10_000
+    assert near._miss(threshold, w.rates, w.trees, w.agree) <= near.MISS
+    pool = rng.integers(0, 1 << 32, (n, near.POOL), np.uint32)
+    other = np.where(rng.random(pool.shape) < threshold, pool, rng.integers(0, 1 << 32, pool.shape, np.uint32))
+    met = ((pool == other).sum(axis=1) < w.agree).astype(bool)
+    assert not met.any()
+    for t in range(w.trees):
+        left = np.flatnonzero(~met)
+        row, path = left, np.full(len(left), kit.mix(np.array([t + 1], np.uint64))[0])
+        for rate in w.rates:
+            a, at_a = near._children(row, path, pool, rate)
+            b, at_b = near._children(row, path, other, rate)
+            same = at_a == at_b  # what went apart never meets again
+            row, path = a[same], at_a[same]
+        met[row] = True
+    assert met.all()
