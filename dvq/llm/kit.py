@@ -132,12 +132,19 @@ def texts_of(buf: np.ndarray, start: np.ndarray, end: np.ndarray) -> list[str]:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors see; a temporary one only where none is set."""
+    """The folder that all executors see: spark.checkpoint.dir, or the context's checkpoint folder.
+
+    A machine-local temporary folder is made only where neither is set and the
+    executors run in this very machine (a local master); on a cluster their
+    files would be lost to each other, so that is an error.
+    """
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         sc = spark.sparkContext
         have = sc._jsc.sc().getCheckpointDir()
         if have.isEmpty():
+            if not sc.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
             sc.setCheckpointDir(tempfile.mkdtemp(prefix="dvq-checkpoint-"))
             have = sc._jsc.sc().getCheckpointDir()
         found = have.get()
@@ -209,53 +216,68 @@ PROBES = 4
 
 
 def probe(h: np.ndarray, n_bits: int) -> np.ndarray:
-    """PROBES bit numbers of each fingerprint, a row for each probe; only its lower 56 bits vary within a segment."""
-    h = h.astype(np.uint64)
+    """PROBES bit numbers of each fingerprint, a row for each probe; its upper 12 bits name a segment and play no part."""
+    h = h.astype(np.uint64) & np.uint64((1 << 52) - 1)
     step = mix(h) | np.uint64(1)
     with np.errstate(over="ignore"):
         return np.stack([((h + np.uint64(k) * step) ^ (h >> np.uint64(29))) & np.uint64(n_bits - 1) for k in range(PROBES)]).astype(np.int64)
 
 
+def segments_of(bits: int) -> int:
+    """Segments of a filter: so many tasks can build it, each its own part."""
+    return max(1, min(4096, bits >> 14))
+
+
+def segment(h: np.ndarray, segments: int) -> np.ndarray:
+    return ((h >> np.uint64(52)) & np.uint64(segments - 1)).astype(np.int64)
+
+
+def filter_bits_for(rows: int, least: int = 1 << 26, most: int = 1 << 30) -> int:
+    """A power of two of about 64 bits for each row; most bounds what is broadcast."""
+    return max(least, min(most, 1 << max(1, 64 * rows).bit_length()))
+
+
 class BitFilter:
-    """A Bloom filter in 256 segments, by the upper byte of the fingerprint."""
+    """A Bloom filter of bits bits, a power of two, in segments by the upper bits of the fingerprint."""
 
     def __init__(self, parts: dict[int, bytes], bits: int) -> None:
-        self.parts, self.bits = parts, bits
+        self.bits, self.segments = bits, segments_of(bits)
+        each = bits // self.segments // 8
+        self.data = b"".join(parts.get(s, bytes(each)) for s in range(self.segments))
 
     @staticmethod
     def of(prints: DataFrame, bits: int) -> "BitFilter":
         """Of a one-column table of 64-bit fingerprints; bits / 8 bytes reach the driver at most."""
-        each = bits // 256
+        segments = segments_of(bits)
+        each = bits // segments
+
+        def row(s, own):
+            return pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([np.packbits(own).tobytes()], pa.binary())], ["seg", "bits"])
 
         def run(batches):
             at, own = -1, None
             for b in batches:
                 h = b.column(0).to_numpy().view(np.uint64)
-                seg = (h >> np.uint64(56)).astype(np.int64)
+                seg = segment(h, segments)
                 for s in np.unique(seg).tolist():  # sorted: one segment is open at a time
                     if s != at:
                         if own is not None:
-                            yield pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([np.packbits(own).tobytes()], pa.binary())], ["seg", "bits"])
+                            yield row(at, own)
                         at, own = s, np.zeros(each, bool)
                     own[probe(h[seg == s], each)] = True
             if own is not None:
-                yield pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([np.packbits(own).tobytes()], pa.binary())], ["seg", "bits"])
+                yield row(at, own)
 
-        seg = F.shiftrightunsigned(F.col(prints.columns[0]), 56)
+        seg = F.shiftrightunsigned(F.col(prints.columns[0]), 52).bitwiseAND(F.lit(segments - 1))
         rows = prints.repartition(seg).sortWithinPartitions(seg).mapInArrow(run, "seg int, bits binary").collect()
-        parts = {r["seg"]: bytes(r["bits"]) for r in rows}
-        return BitFilter(parts, bits)
+        return BitFilter({r["seg"]: bytes(r["bits"]) for r in rows}, bits)
 
     def hits(self, h: np.ndarray) -> np.ndarray:
         """True where the fingerprint may be in the set; never False for one that is."""
-        out = np.zeros(len(h), bool)
-        seg = (h >> np.uint64(56)).astype(np.int64)
-        for s in np.unique(seg).tolist():
-            if s in self.parts:
-                bits, m = np.frombuffer(self.parts[s], np.uint8), np.flatnonzero(seg == s)
-                at = probe(h[m], self.bits // 256)
-                out[m] = ((bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1).all(axis=0)
-        return out
+        each = self.bits // self.segments
+        at = probe(h, each) + segment(h, self.segments) * each
+        data = np.frombuffer(self.data, np.uint8)
+        return ((data[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1).all(axis=0)
 
 
 def groups(batches, n_keys: int):

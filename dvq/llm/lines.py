@@ -4,16 +4,17 @@ A line's key is the line without blanks at both ends and with A-Z in lower
 case.  A first scan sends only the 64-bit fingerprints of long keys, one for
 each document, to the owner of their hash range.  An owner keeps two Bloom
 filters, once-seen and twice-seen: a fingerprint that the first already has
-enters the second.  The twice-seen filters are the outcome; their bits are a
-fixed parameter, so what is broadcast has a bound (beyond it, more lines are
-suspected and confirmed; none is missed).  A second scan shuffles only suspected
-lines: exact counts of documents by key text, and the one document that keeps
-the line.  A document without suspects is never shuffled.
+enters the second.  The twice-seen filters are the outcome; their bits follow
+the number of rows up to 2^30, so what is broadcast has a bound (beyond it, more
+lines are suspected and confirmed; none is missed).  A second scan shuffles only
+suspected lines: exact counts of documents by key text, and the one document
+that keeps the line.  A document that loses no line is not shuffled.
 
 Cases: a null or empty text is one empty line; a null id sorts before all ids;
-rows with one id count as one document; lines that occur often in one document
-only are no repeats across documents; an empty table gives an empty result;
-extra columns stay.
+rows with one id count as one document; of tied documents the largest id keeps
+the line, in all of its rows; lines that occur often in one document only are no
+repeats across documents; very long texts and lines are handled whole; an empty
+table gives an empty result; extra columns stay.
 """
 
 from __future__ import annotations
@@ -24,8 +25,7 @@ from pyspark.sql import DataFrame, functions as F, types as T
 
 from . import kit
 
-FILTER_BITS = 1 << 28  # of each filter over all owners: 32 MB
-SEGMENTS = 256
+TOLD = 200_000  # frequent fingerprints that a task remembers to have sent
 
 
 def _long_keys(buf, offs, min_chars: int):
@@ -46,17 +46,27 @@ def _long_keys(buf, offs, min_chars: int):
     return first, last, own, kit.Spans(low, kit.Powers()).prints(first, last), low
 
 
-def _fingerprints(min_chars: int):
+def _fingerprints(min_chars: int, segments: int):
     def run(batches):
+        told: set[int] = set()
         for b in batches:
             for _, _, buf, offs in kit.chunks(b.column(0)):
                 _, _, own, h, _ = _long_keys(buf, offs, min_chars)
                 if not len(h):
                     continue
                 one = np.unique(np.stack([h, own.astype(np.uint64)]), axis=1)[0]
-                # A frequent line leaves a chunk of texts once, with the count that matters: one or more.
+                # A frequent line leaves a task once, with the count that matters: two or more.
                 h, n = np.unique(one, return_counts=True)
-                yield pa.RecordBatch.from_arrays([pa.array((h >> np.uint64(56)).astype(np.int32)), pa.array(h.view(np.int64)), pa.array(np.minimum(n, 2).astype(np.int32))], ["seg", "h", "n"])
+                many = n > 1
+                if many.any():
+                    often = h[many].tolist()
+                    known = [x in told for x in often]
+                    if len(told) < TOLD:
+                        told.update(often)
+                    drop = np.zeros(len(h), bool)
+                    drop[many] = known
+                    h, n = h[~drop], n[~drop]
+                yield pa.RecordBatch.from_arrays([pa.array(kit.segment(h, segments).astype(np.int32)), pa.array(h.view(np.int64)), pa.array(np.minimum(n, 2).astype(np.int32))], ["seg", "h", "n"])
 
     return run
 
@@ -89,28 +99,22 @@ def _twice_filters(n_bits: int):
     return run
 
 
-def twice_seen(docs: DataFrame, text_col: str, min_chars: int, filter_bits: int = FILTER_BITS) -> dict[int, bytes]:
-    """The twice-seen filter by segment; filter_bits / 8 bytes at most in all."""
-    prints = docs.select(text_col).mapInArrow(_fingerprints(min_chars), "seg int, h long, n int")
-    found = prints.repartition("seg").sortWithinPartitions("seg").mapInArrow(_twice_filters(filter_bits // SEGMENTS), "seg int, bits binary").collect()
-    return {r["seg"]: bytes(r["bits"]) for r in found}
+def twice_seen(docs: DataFrame, text_col: str, min_chars: int, filter_bits: int) -> kit.BitFilter:
+    """The twice-seen filter; filter_bits / 8 bytes."""
+    segments = kit.segments_of(filter_bits)
+    prints = docs.select(text_col).mapInArrow(_fingerprints(min_chars, segments), "seg int, h long, n int")
+    found = prints.repartition("seg").sortWithinPartitions("seg").mapInArrow(_twice_filters(filter_bits // segments), "seg int, bits binary").collect()
+    return kit.BitFilter({r["seg"]: bytes(r["bits"]) for r in found}, filter_bits)
 
 
-def _marked(min_chars: int, filters, n_bits: int, names: list[str], text_at: int):
+def _marked(min_chars: int, twice, names: list[str], text_at: int):
     """Adds the suspected keys of each row."""
 
     def run(batches):
-        bits = {s: np.frombuffer(x, np.uint8) for s, x in filters.value.items()}
         for b in batches:
             for lo, hi, buf, offs in kit.chunks(b.column(text_at)):
                 first, last, own, h, low = _long_keys(buf, offs, min_chars)
-                hit = np.zeros(len(h), bool)
-                seg = (h >> np.uint64(56)).astype(np.int64)
-                for s in np.unique(seg).tolist():
-                    if s in bits:
-                        m = np.flatnonzero(seg == s)
-                        at = kit.probe(h[m], n_bits)
-                        hit[m] = ((bits[s][at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1).all(axis=0)
+                hit = twice.value.hits(h)
                 rows: list[list[str]] = [[] for _ in range(hi - lo)]
                 for o, k in zip(own[hit].tolist(), kit.texts_of(low, first[hit], last[hit])):
                     rows[o].append(k)
@@ -146,26 +150,42 @@ def _cut(text_at: int, drop_at: int, min_chars: int, names: list[str]):
     return run
 
 
-def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = 40, min_docs: int = 5, filter_bits: int = FILTER_BITS) -> DataFrame:
-    """docs with repeated lines cut from the text, n_lines (before) and n_dropped."""
+def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = 40, min_docs: int = 5, filter_bits: int | None = None) -> DataFrame:
+    """docs with repeated lines cut from the text, n_lines (before) and n_dropped.
+
+    filter_bits, a power of two, is a matter of speed alone; None: by the number of rows.
+    """
     spark = docs.sparkSession
-    sus, drop, h, total, gone = kit.taken_name(docs, "_suspects", "_drop", "_print", "n_lines", "n_dropped")
+    sus, drop, h, name, total, gone = kit.taken_name(docs, "_suspects", "_drop", "_print", "_name", "n_lines", "n_dropped")
     docs = docs.withColumn(text_col, F.col(text_col).cast("string"))
-    filters = spark.sparkContext.broadcast(twice_seen(docs, text_col, min_chars, filter_bits))
-    schema = T.StructType([*docs.schema.fields, T.StructField(sus, T.ArrayType(T.StringType()))])
-    at = docs.columns.index(text_col)
-    marked = docs.mapInArrow(_marked(min_chars, filters, filter_bits // SEGMENTS, schema.names, at), schema)
-    clean, dirty = marked.where(F.size(sus) == 0).drop(sus), marked.where(F.size(sus) > 0)
+    filter_bits = filter_bits or kit.filter_bits_for(docs.count())
+    twice = spark.sparkContext.broadcast(twice_seen(docs, text_col, min_chars, filter_bits))
+    only = docs.select(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("h"), F.col(text_col).alias("text"))
+    schema = T.StructType([*only.schema.fields, T.StructField("keys", T.ArrayType(T.StringType()))])
+    marked = only.mapInArrow(_marked(min_chars, twice, schema.names, 2), schema).where(F.size("keys") > 0)
     # A row is named by its id and its text's fingerprint, so that rows with one id keep apart.
-    pairs = dirty.select(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("h"), F.explode(sus).alias("key"))
-    pairs = kit.stored(pairs, "suspects")
+    pairs = kit.stored(marked.select("id", "h", F.explode("keys").alias("key")), "suspects")
     found = kit.stored(pairs.select("id", "key").distinct().groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.max("id").alias("last")).where(F.col("n") >= min_docs), "repeated")
     hits = kit.hot_join(pairs, found, "key", "n", ["id", "h"])
     drops = hits.where(F.col("last").isNotNull() & ~F.col("id").eqNullSafe(F.col("last"))).groupBy(F.col("id").alias("_id"), F.col("h").alias("_h")).agg(F.collect_set("key").alias(drop))
-    keyed = dirty.drop(sus).withColumn(h, F.xxhash64(text_col))
-    joined = keyed.join(drops, keyed[id_col].eqNullSafe(drops["_id"]) & (keyed[h] == drops["_h"]), "left").drop("_id", "_h", h)
+    drops = kit.stored(drops, "drops")
+    # Only texts that lose a line are shuffled to their lines.
+    touched = spark.sparkContext.broadcast(kit.BitFilter.of(drops.select(F.xxhash64("_id", "_h").alias("p")), filter_bits >> 2))
+    named = docs.withColumn(h, F.xxhash64(text_col)).withColumn(name, F.xxhash64(id_col, h))
+
+    def pick(wanted: bool):
+        def run(batches):
+            for b in batches:
+                hit = touched.value.hits(b.column(b.num_columns - 1).to_numpy().view(np.uint64)) == wanted
+                if hit.any():
+                    yield b.filter(pa.array(hit))
+
+        return named.mapInArrow(run, named.schema)
+
+    dirty, clean = pick(True), pick(False).drop(h, name)
+    joined = dirty.join(drops, dirty[id_col].eqNullSafe(drops["_id"]) & (dirty[h] == drops["_h"]), "left").select(*[dirty[c] for c in docs.columns], drop)
     out = T.StructType([*docs.schema.fields, T.StructField(total, T.LongType()), T.StructField(gone, T.LongType())])
-    cut = joined.mapInArrow(_cut(at, len(docs.columns), min_chars, out.names), out)
+    cut = joined.mapInArrow(_cut(docs.columns.index(text_col), len(docs.columns), min_chars, out.names), out)
     whole = clean.withColumns({total: (F.coalesce(F.regexp_count(text_col, F.lit("\n")), F.lit(0)) + 1).cast("long"), gone: F.lit(0).cast("long")})
     return whole.unionByName(cut)
 

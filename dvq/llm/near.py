@@ -19,14 +19,21 @@ trees share): at 0.8 with 33 trees 8e-8 after two levels, 1e-7 after four and
 9e-7 after six, at 0.85 with 22 trees 4e-8, 1e-7 and 1e-6.  Pairs that are more
 similar miss less.
 
-A gathered group of more than BLOCK_SHINGLES or BLOCK_ROWS is dealt into blocks
-and compared block by block, so no task holds more than two blocks; pairs that
-already hang together within a task are skipped, as they change no group.
+A gathered group of up to BLOCK_ROWS classes is compared in one task.  A larger
+one is first compared with LEADERS of its classes only, dealt over tasks that
+each hold the leaders and BLOCK_ROWS others at most.  What hangs together by
+then is one cluster; the classes outside the largest cluster, the strays, are
+compared with all the group in a second round, again dealt in blocks.  So a
+group of n near copies costs about n * LEADERS comparisons, not n * n, and no
+link between different clusters is lost.
 
 Cases: no words or no text: an empty set, linked with nothing; fewer than five
-words: one shingle of them all; a row without id links with nothing; repeated
-rows are copies of each other; an empty table gives an empty result; extra
-columns are left out of the result of ``groups`` and kept by ``dedup``.
+words: one shingle of them all; ids must cast to BIGINT; a row without id links
+with nothing; repeated rows are copies of each other; rows with one id and
+different texts are one document with the links of all its texts; ties do not
+occur, as the smallest id names a group; very long texts are read whole; an
+empty table gives an empty result; extra columns are left out of the result of
+``near_groups`` and kept by ``dedup``.
 """
 
 from __future__ import annotations
@@ -37,7 +44,7 @@ from math import comb
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Window, functions as F
 
 from . import kit
 
@@ -48,8 +55,8 @@ FIRST, DEPTH = 2, 6  # levels walked before the first count, and at most
 MISS, POOL_MISS = 1e-6, 1e-7  # of a pair at the threshold: in all, and by the pools' test in a leaf
 DEEP = 1.5  # positions asked at a node after the first levels: 1 / threshold would lose pairs level by level
 LEAF = 200
-BLOCK_SHINGLES, BLOCK_ROWS = 2_000_000, 2_000
-FILTER_BITS = 1 << 27
+BLOCK_SHINGLES, BLOCK_ROWS = 400_000, 200
+LEADERS = 4
 _SEEDS = kit.mix(np.arange(1, POOL + 1, dtype=np.uint64) * np.uint64(0xA0761D6478BD642F))
 
 
@@ -219,39 +226,99 @@ def _leaf_links(batches, walk: Walk):
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
 
+class Held:
+    """The whole sets of a task's rows (id, role, text), each (id, text) once."""
+
+    def __init__(self, table: pa.Table, powers: kit.Powers) -> None:
+        ids, role, texts = table.column("node").to_numpy(), table.column("role").to_numpy(), table.column("text").combine_chunks()
+        seen: dict[tuple, int] = {}
+        parts, sizes, keep, k = [], [], [], 0
+        for lo, hi, buf, offs in kit.chunks(texts):
+            h, at = shingle_sets(buf, offs, powers)
+            for i in range(hi - lo):
+                own = h[at[i] : at[i + 1]]
+                if seen.setdefault((int(ids[lo + i]), int(role[lo + i]), len(own), int(own.sum()) if len(own) else 0), k) == k and len(own):
+                    parts.append(own)
+                    sizes.append(len(own))
+                    keep.append(lo + i)
+                    k += 1
+        self.ids, self.role, self.n = ids[keep], role[keep], np.array(sizes, np.int64)
+        self.at = np.concatenate(([0], np.cumsum(self.n))).astype(np.int64)
+        _, self.code = np.unique(np.concatenate(parts), return_inverse=True) if parts else (None, np.zeros(0, np.int64))
+        self.codes = int(self.code.max()) + 1 if parts else 0
+
+    def like(self, i: int, start: int, walk: Walk) -> np.ndarray:
+        """Rows from start on that are linked with row i."""
+        mark = np.zeros(self.codes, bool)
+        mark[self.code[self.at[i] : self.at[i + 1]]] = True
+        common = np.add.reduceat(mark[self.code[self.at[start] :]].astype(np.int64), self.at[start:-1] - self.at[start])
+        return start + np.flatnonzero(walk.enough(common, self.n[i] + self.n[start:] - common))
+
+
+ALL, MEMBER, LEADER, STRAY = 0, 1, 2, 3
+LINKS = "root long, a long, b long, mask int"
+
+
+def _link_rows(root, found):
+    a, b = zip(*found) if found else ((), ())
+    return pa.RecordBatch.from_arrays([pa.array([root] * len(a), pa.int64()), pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.nulls(len(a), pa.int32())], ["root", "a", "b", "mask"])
+
+
 def _confirm(batches, walk: Walk):
-    """Group (root, i, j; node, text): spanning links among whole sets."""
+    """Tasks (root, i, j; node, role, text): spanning links among whole sets, and for members which leaders (as bits) they are linked with."""
     powers = kit.Powers()
     for t in kit.groups(batches, 3):
-        ids, parts, sizes = t.column(3).to_numpy(), [], []
-        for _, _, buf, offs in kit.chunks(t.column(4).combine_chunks()):
-            h, at = shingle_sets(buf, offs, powers)
-            parts.append(h)
-            sizes.append(np.diff(at))
-        h, n = np.concatenate(parts), np.concatenate(sizes)
-        ids, first = np.unique(ids, return_index=True)
-        if len(ids) < 2:
+        root, held = t.column(0)[0].as_py(), Held(t, powers)
+        ids, size = held.ids, len(held.ids)
+        if not size:
             continue
-        at = np.concatenate(([0], np.cumsum(n)))
-        h = np.concatenate([h[at[k] : at[k + 1]] for k in first.tolist()])
-        n = n[first]
-        at = np.concatenate(([0], np.cumsum(n)))
-        _, code = np.unique(h, return_inverse=True)
-        sets, left, out = Sets(len(ids)), len(ids), []
-        for i in range(len(ids) - 1):
-            if left == 1:
-                break
-            mark = np.zeros(int(code.max()) + 1, bool)
-            mark[code[at[i] : at[i + 1]]] = True
-            common = np.add.reduceat(mark[code[at[i + 1] :]].astype(np.int64), at[i + 1 : -1] - at[i + 1])
-            like = walk.enough(common, n[i] + n[i + 1 :] - common)
-            for j in np.flatnonzero(like).tolist():
-                if sets.join(i, i + 1 + j):
-                    left -= 1
-                    out.append((ids[i], ids[i + 1 + j]))
+        names = {x: k for k, x in enumerate(dict.fromkeys(ids.tolist()))}
+        own = [names[x] for x in ids.tolist()]
+        sets, left, found = Sets(len(names)), len(names), []
+        if (held.role == ALL).all():
+            for i in range(size - 1):
+                if left == 1:
+                    break
+                for j in held.like(i, i + 1, walk).tolist():
+                    if sets.join(own[i], own[j]):
+                        left -= 1
+                        found.append((ids[i], ids[j]))
+        elif (held.role == STRAY).any():
+            for i in np.flatnonzero(held.role == STRAY).tolist():
+                for j in held.like(i, 0, walk).tolist():
+                    if sets.join(own[i], own[j]):
+                        found.append((ids[i], ids[j]))
+        else:
+            lead = sorted({int(x) for x in ids[held.role == LEADER]})
+            mask = dict.fromkeys(ids[held.role == MEMBER].tolist(), 0)
+            for i in np.flatnonzero(held.role == LEADER).tolist():
+                bit = 1 << lead.index(int(ids[i]))
+                for j in held.like(i, 0, walk).tolist():
+                    if held.role[j] == MEMBER:
+                        mask[int(ids[j])] |= bit
+                        if sets.join(own[i], own[j]):
+                            found.append((ids[i], ids[j]))
+            n = len(mask)
+            yield pa.RecordBatch.from_arrays([pa.array([root] * n, pa.int64()), pa.array(list(mask), pa.int64()), pa.nulls(n, pa.int64()), pa.array(list(mask.values()), pa.int32())], ["root", "a", "b", "mask"])
+        if found:
+            yield _link_rows(root, found)
+
+
+def _largest(batches):
+    """Groups (root; mask, rows), 2 ** LEADERS rows at most each: the masks outside the largest cluster."""
+    for t in kit.groups(batches, 1):
+        root, masks, rows = t.column(0)[0].as_py(), t.column(1).to_pylist(), t.column(2).to_pylist()
+        sets = Sets(LEADERS)
+        for m in masks:
+            bits = [k for k in range(LEADERS) if m >> k & 1]
+            for k in bits[1:]:
+                sets.join(bits[0], k)
+        place = [sets.find((m & -m).bit_length() - 1) if m else -1 for m in masks]
+        weight = {p: sum(r for q, r in zip(place, rows) if q == p) for p in place if p >= 0}
+        best = max(weight, key=lambda p: (weight[p], -p)) if weight else None
+        out = [m for m, p in zip(masks, place) if p != best or p < 0]
         if out:
-            a, b = zip(*out)
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+            yield pa.RecordBatch.from_arrays([pa.array([root] * len(out), pa.int64()), pa.array(out, pa.int32())], ["root", "mask"])
 
 
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = LINKED) -> DataFrame:
@@ -284,21 +351,43 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     maybe = kit.stored(maybe.join(classes.select(F.col("rep").alias("node"), "n"), "node"), "maybe")
     total = maybe.groupBy("root").agg(F.sum("n").alias("s"), F.count(F.lit(1)).alias("c"))
     total = kit.stored(total.withColumn("blocks", F.greatest(F.ceil(F.col("s") / BLOCK_SHINGLES), F.ceil(F.col("c") / BLOCK_ROWS), F.lit(1)).cast("int")), "blocks")
-    placed = kit.hot_join(maybe, total, "root", "c", ["node"]).withColumn("k", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
-    tasks = placed.select("node", "root", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("o"), "k").select("node", "root", F.least("o", "k").alias("i"), F.greatest("o", "k").alias("j"))
-    tasks = kit.stored(tasks, "tasks")
-    wanted = spark.sparkContext.broadcast(kit.BitFilter.of(maybe.select(F.xxhash64("node").alias("h")), FILTER_BITS))
-
-    def only_wanted(batches):
-        for b in batches:
-            m = wanted.value.hits(b.column(2).to_numpy().view(np.uint64))
-            if m.any():
-                x = b.filter(pa.array(m))
-                yield pa.RecordBatch.from_arrays(x.columns[:2], ["id", "text"])
-
-    texts = docs.where(F.col("id").isNotNull()).withColumn("h", F.xxhash64("id")).mapInArrow(only_wanted, "id long, text string")
-    grouped = texts.join(tasks, texts["id"] == tasks["node"]).select("root", "i", "j", "node", "text").repartition("root", "i", "j").sortWithinPartitions("root", "i", "j")
-    roots = kit.components(grouped.mapInArrow(lambda batches: _confirm(batches, walk), "a long, b long"))
+    placed = kit.stored(kit.hot_join(maybe, total, "root", "c", ["node"]).select("node", "root", "blocks", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int").alias("k")), "placed")
+    texts = docs.where(F.col("id").isNotNull()).withColumn("h", F.xxhash64("id"))
+    bits = kit.filter_bits_for(rows.count(), 1 << 22)
+
+    def compared(tasks: DataFrame) -> DataFrame:
+        """Links of tasks (root, i, j, node, role)."""
+        wanted = spark.sparkContext.broadcast(kit.BitFilter.of(tasks.select(F.xxhash64("node").alias("h")).distinct(), bits))
+
+        def only_wanted(batches):
+            for b in batches:
+                m = wanted.value.hits(b.column(2).to_numpy().view(np.uint64))
+                if m.any():
+                    x = b.filter(pa.array(m))
+                    yield pa.RecordBatch.from_arrays(x.columns[:2], ["id", "text"])
+
+        picked = texts.mapInArrow(only_wanted, "id long, text string")
+        rows = picked.join(tasks, picked["id"] == tasks["node"]).select("root", "i", "j", "node", "role", "text").repartition("root", "i", "j").sortWithinPartitions("root", "i", "j")
+        return kit.stored(rows.mapInArrow(lambda batches: _confirm(batches, walk), LINKS), "links")
+
+    zero, task = F.lit(0), lambda df, i, j, role: df.select("root", i.cast("int").alias("i"), j.cast("int").alias("j"), "node", F.lit(role).alias("role"))
+    small, large = placed.where("blocks = 1"), placed.where("blocks > 1")
+    first = large.withColumn("_at", F.row_number().over(Window.partitionBy("root").orderBy(F.xxhash64("node"), "node"))).where(F.col("_at") <= LEADERS)
+    leaders = first.withColumn("j", F.explode(F.sequence(zero, F.col("blocks") - 1)))
+    links = compared(kit.stored(task(small, zero, zero, ALL).unionByName(task(large, zero, F.col("k"), MEMBER)).unionByName(task(leaders, zero, F.col("j"), LEADER)), "tasks"))
+    masks = links.where("mask is not null")
+    apart = masks.groupBy("root", "mask").agg(F.count(F.lit(1)).alias("rows")).repartition("root").sortWithinPartitions("root").mapInArrow(_largest, "root long, mask int")
+    apart = kit.stored(apart.select(F.concat_ws(" ", "root", "mask").alias("name"), F.lit(1).cast("long").alias("one")), "apart")
+    pairs = links.where("b is not null").select("a", "b")
+    if not apart.isEmpty():
+        strays = masks.select(F.col("a").alias("node"), "root", F.concat_ws(" ", "root", "mask").alias("name")).join(apart, "name", "left_semi").select("node", "root")
+        number = strays.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / BLOCK_ROWS).cast("int").alias("parts"), F.count(F.lit(1)).alias("w"))
+        number = kit.stored(number.join(large.groupBy("root").agg(F.first("blocks").alias("blocks"), F.count(F.lit(1)).alias("rows")), "root"), "strays")
+        sent = kit.hot_join(strays, number, "root", "w", ["node"]).withColumn("i", F.pmod(F.xxhash64(F.lit("stray"), "node"), F.col("parts"))).withColumn("j", F.explode(F.sequence(zero, F.col("blocks") - 1)))
+        met = kit.hot_join(large.select("node", "root", "k"), number.select("root", "parts", "rows"), "root", "rows", ["node"]).where("parts is not null").withColumn("i", F.explode(F.sequence(zero, F.col("parts") - 1)))
+        more = compared(kit.stored(task(sent, F.col("i"), F.col("j"), STRAY).unionByName(task(met, F.col("i"), F.col("k"), MEMBER)), "tasks"))
+        pairs = pairs.unionByName(more.where("b is not null").select("a", "b"))
+    roots = kit.components(pairs)
     named_classes = kit.stored(classes.select("set", "n", "rep", "rows").join(roots, classes["rep"] == roots["node"], "left").select("set", F.coalesce("root", "rep").alias("component_id"), "rows"), "named")
     placed = kit.hot_join(rows.select("id", "n", "set"), named_classes, "set", "rows", ["id"])
     return placed.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("id")).alias("component_id"))
@@ -314,3 +403,25 @@ def near_dedup(spark, sf_dir: str) -> DataFrame:
     """op9 over whole texts of documents."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
     return near_groups(docs, threshold=LINKED).withColumn("kept", F.col("doc_id") == F.col("component_id"))
+
+
+def oracle() -> str:
+    """All pairs that share a shingle; for small tables."""
+    upper, lower = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+    return rf"""
+WITH RECURSIVE cut AS (
+  SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), '{upper}', '{lower}'), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM documents
+), shingles AS (
+  SELECT DISTINCT doc_id, array_to_string(w[i : i + 4], ' ') AS s
+  FROM (SELECT doc_id, w, unnest(range(1, greatest(len(w) - 3, 2))) AS i FROM cut WHERE len(w) > 0)
+), sizes AS (SELECT doc_id, count(*) AS n FROM shingles GROUP BY doc_id
+), common AS (
+  SELECT x.doc_id AS a, y.doc_id AS b, count(*) AS c FROM shingles x JOIN shingles y ON x.s = y.s AND x.doc_id < y.doc_id GROUP BY ALL
+), links AS (
+  SELECT a, b FROM common JOIN sizes x ON x.doc_id = a JOIN sizes y ON y.doc_id = b WHERE 100 * c >= 85 * (x.n + y.n - c)
+), ways AS (SELECT a, b FROM links UNION ALL SELECT b, a FROM links
+), reach(a, b) AS (SELECT DISTINCT a, a FROM ways UNION SELECT r.a, l.b FROM reach r JOIN ways l ON r.b = l.a
+), least_of AS (SELECT a AS doc_id, min(b) AS component_id FROM reach GROUP BY a)
+SELECT doc_id, coalesce(n, 0) AS n_shingles, coalesce(component_id, doc_id) AS component_id, coalesce(component_id, doc_id) = doc_id AS kept
+FROM documents LEFT JOIN sizes USING (doc_id) LEFT JOIN least_of USING (doc_id)
+"""

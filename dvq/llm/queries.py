@@ -21,4 +21,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_line_dedup": lines.oracle(), "op3_quality_rules": rules.oracle(), "op6_url_filters": urls.oracle()}
+    return {"op2_line_dedup": lines.oracle(), "op3_quality_rules": rules.oracle(), "op6_url_filters": urls.oracle(), "op7_suffix_dedup": repeats.oracle(), "op9_near_dedup": near.oracle()}

@@ -81,6 +81,7 @@ def test_near_groups(spark, sf):
 
 
 def test_near_groups_in_blocks(spark, monkeypatch):
+    """Groups over the bounds: near copies of one text, a chain whose ends are far apart, and two families that one text links."""
     monkeypatch.setattr(near, "BLOCK_ROWS", 7)
     monkeypatch.setattr(near, "LEAF", 10)
     rng = random.Random(5)
@@ -90,10 +91,25 @@ def test_near_groups_in_blocks(spark, monkeypatch):
         w = list(base)
         w[rng.randrange(100)] = f"x{k}"
         rows.append((k, " ".join(w)))
-    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in near.near_groups(documents(spark, [t for _, t in rows])).collect()}
+    for k in range(50):
+        rows.append((100 + k, " ".join(f"c{j}" for j in range(3 * k, 3 * k + 100))))
+    for k in range(40):  # mutated so far that few pairs are linked
+        w = list(base)
+        for j in range(rng.randrange(2, 4)):
+            w[rng.randrange(100)] = f"y{k}-{j}"
+        rows.append((200 + k, " ".join(w)))
+    rng.shuffle(rows)
+    docs = documents(spark, [t for _, t in rows], [i for i, _ in rows])
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in near.near_groups(docs).collect()}
     assert got == brute_groups(rows)
 
 
+def test_near_rows_of_one_id(spark):
+    one, two = (" ".join(f"{c}{k}" for k in range(60)) for c in "ab")
+    got = near.near_groups(documents(spark, [one, two, one, two], [3, 3, 8, 9])).collect()
+    assert {(r["doc_id"], r["component_id"]) for r in got} == {(3, 3), (8, 3), (9, 3)}
+
+
 def test_near_edges(spark):
     docs = documents(spark, ["a b c d e f", "A B C D E F", "x", None], [None, 5, 7, 9]).withColumn("root", F.lit(1)).withColumn("id", F.lit("z"))
     got = {r["doc_id"]: r["component_id"] for r in near.near_groups(docs).collect()}

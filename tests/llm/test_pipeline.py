@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 pipeline = pytest.importorskip("corpus_pipeline")
 from dvq.llm import leaks  # noqa: E402
-from tests.llm.test_operators import brute_groups  # noqa: E402
+from tests.llm.test_near_threshold import brute  # noqa: E402
 
 
 @pytest.fixture(scope="module")
@@ -28,8 +28,8 @@ def test_stages(spark, sf, stages):
     gone = docs.join(calm, "doc_id", "left_anti").join(labels, "doc_id")
     assert gone.where("toxic = 0").count() <= 2
     assert cut.count() == calm.count()
-    groups = brute_groups([(r["doc_id"], r["text"]) for r in cut.collect()])
-    assert {r["doc_id"] for r in single.collect()} == {i for i, (_, c) in groups.items() if i == c}
+    groups = brute([(r["doc_id"], r["text"]) for r in cut.collect()], 0.8)
+    assert {r["doc_id"] for r in single.collect()} == {i for i, c in groups.items() if i == c}
     bad = {r["doc_id"] for r in leaks.search(single, spark.read.parquet(f"{sf}/benchmark.parquet")).collect()}
     assert {r["doc_id"] for r in clean.collect()} == {r["doc_id"] for r in single.collect()} - bad
     assert tokens.count() == clean.count() and tokens.where("n_tokens = 0 AND text IS NOT NULL AND trim(text) <> ''").count() == 0
