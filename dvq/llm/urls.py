@@ -4,18 +4,23 @@ Every url expands into the pairs of a host suffix at a label boundary and a
 path prefix of a length that occurs in the rules.  The SHA-256 of an expression
 is cut to four bytes for an equi-join with the rules; the full digest then
 confirms a hit, and the longest rule decides (of equal lengths the one with the
-longer host, then block before allow).
+longer host, then block before allow).  Only suffixes of as many labels, and
+prefixes of as many characters, as some rule has are tried, so a url costs the
+same however many labels it has.  Sites (host and path) are judged once each;
+hot sites and hot expressions are joined apart (``kit.hot_join``).
 
 Cases: a null url, or one without ``://``, has an empty host and path and gets
-the default verdict; so does a url that no rule fits.  Repeated rows are each
-judged; extra columns stay.
+the default verdict; so does a url that no rule fits.  Ties among rules are
+settled as above; repeated rules count once; repeated rows are each judged; very
+long urls are read whole; an empty table of pages or rules gives an empty result
+or the default verdict; extra columns stay.
 """
 
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .kit import taken_name
+from .kit import hot_join, stored, taken_name
 
 #: The rules of the contract, (verdict, host, path).
 RULES = [
@@ -41,30 +46,37 @@ def judge(pages: DataFrame, rules: list[tuple[str, str, str]] | DataFrame = RULE
     spark = pages.sparkSession
     if not isinstance(rules, DataFrame):
         rules = spark.createDataFrame(rules, "verdict string, host string, path string")
-    host, path, rule, verdict, key, expr, row = taken_name(pages, "host", "path", "rule", "verdict", "_prefix", "_expr", "_rules")
-    # The lengths of the rules' paths bound the prefixes to try; distinct lengths are few whatever the number of rules.
+    host, path, rule, verdict, key, site, row, weight = taken_name(pages, "host", "path", "rule", "verdict", "_prefix", "_site", "_rules", "_weight")
+    # How long the rules' paths are and how many labels their hosts have; such numbers are few whatever the number of rules.
+    rules = rules.where("verdict IS NOT NULL AND host IS NOT NULL AND path IS NOT NULL").dropDuplicates(["verdict", "host", "path"])
     lengths = sorted(r[0] for r in rules.select(F.length("path")).distinct().collect())
+    counts = sorted(r[0] for r in rules.select(F.size(F.split("host", r"\."))).distinct().collect())
     text = F.concat("host", "path")
-    table = rules.dropDuplicates(["verdict", "host", "path"]).select(
-        F.conv(F.substring(F.sha2(F.concat_ws("\n", "host", "path"), 256), 1, 8), 16, 10).cast("long").alias(key),
-        F.sha2(F.concat_ws("\n", "host", "path"), 256).alias("_digest"),
-        F.struct(F.length(text).alias("n"), F.length("host").alias("h"), (F.col("verdict") == "block").alias("b"), text.alias("rule"), F.col("verdict").alias("verdict")).alias("_hit"),
-    )
-    small = rules.limit(BROADCAST_RULES + 1).count() <= BROADCAST_RULES
+    prefix = lambda digest: F.conv(F.substring(digest, 1, 8), 16, 10).cast("long")
+    own = F.sha2(F.concat_ws("\n", "host", "path"), 256)
+    hit = F.struct(F.length(text).alias("n"), F.length("host").alias("h"), (F.col("verdict") == "block").alias("b"), text.alias("rule"), F.col("verdict").alias("verdict"))
+    table = rules.select(prefix(own).alias(key), own.alias("digest"), hit.alias("hit"))
     h, p = host_and_path(F.col(url_col))
-    split = pages.withColumns({host: h, path: p})
-    # Distinct host and path pairs are judged once: a hot host meets the rules a single time for each path.
-    sites = split.where(F.col(host) != "").groupBy(host, path).count().select(host, path)
-    labels = F.split(F.col(host), r"\.")
-    suffixes = F.transform(F.sequence(F.lit(1), F.size(labels)), lambda i: F.array_join(F.slice(labels, i, F.size(labels)), "."))
-    prefixes = F.array(*[F.when(F.length(path) >= n, F.substring(path, 1, n)) for n in lengths]) if lengths else F.array().cast("array<string>")
-    tried = sites.select(host, path, F.explode(suffixes).alias("_s"), prefixes.alias("_p")).select(host, path, "_s", F.explode("_p").alias("_q")).where(F.col("_q").isNotNull())
-    tried = tried.withColumn("_digest", F.sha2(F.concat_ws("\n", "_s", "_q"), 256)).withColumn(key, F.conv(F.substring("_digest", 1, 8), 16, 10).cast("long"))
-    found = tried.join(F.broadcast(table) if small else table, key).where(tried["_digest"] == table["_digest"])
-    best = found.groupBy(host, path).agg(F.max("_hit").alias(row))
-    hot = split.join(best, [host, path], "left")
+    split = pages.withColumns({host: h, path: p}).withColumn(site, F.concat_ws("\n", host, path))
+    # Distinct sites are judged once: a hot host meets the rules a single time for each path.
+    sites = split.where(F.col(host) != "").groupBy(F.col(host).alias("h"), F.col(path).alias("p")).agg(F.count(F.lit(1)).alias("w"))
+    labels = F.length("h") - F.length(F.replace("h", F.lit("."), F.lit(""))) + 1
+    suffixes = [F.when(labels >= n, F.substring_index("h", ".", -n)) for n in counts]
+    prefixes = [F.when(F.length("p") >= n, F.substring("p", 1, n)) for n in lengths]
+    tried = sites.select("h", "p", "w", F.explode(F.array_compact(F.array(*suffixes)) if suffixes else F.array().cast("array<string>")).alias("s"), F.array_compact(F.array(*prefixes) if prefixes else F.array().cast("array<string>")).alias("q"))
+    tried = tried.select("h", "p", "w", "s", F.explode("q").alias("q")).withColumn("d", F.sha2(F.concat_ws("\n", "s", "q"), 256)).withColumn(key, prefix("d"))
+    if rules.limit(BROADCAST_RULES + 1).count() <= BROADCAST_RULES:
+        found = tried.join(F.broadcast(table), key).where("d = digest").select("h", "p", "w", "hit")
+    else:
+        by_key = table.groupBy(key).agg(F.collect_list(F.struct("digest", "hit")).alias("of_key")).join(tried.groupBy(key).agg(F.count(F.lit(1)).alias("n")), key)
+        met = hot_join(tried, stored(by_key, "rules"), key, "n", ["h", "p"]).where("of_key is not null")
+        found = met.select("h", "p", "w", "d", F.explode("of_key").alias("e")).where("d = e.digest").select("h", "p", "w", "e.hit")
+    best = found.groupBy("h", "p").agg(F.max("hit").alias(row), F.first("w").alias(weight))
+    best = stored(best.select(F.concat_ws("\n", "h", "p").alias(site), weight, row), "sites")
+    spread = [c for c, t in pages.dtypes if c != url_col and not t.startswith("map")] or [url_col]
     cols = [F.col(c) for c in pages.columns]
-    return hot.select(*cols, host, path, F.col(f"{row}.rule").alias(rule), F.coalesce(F.col(f"{row}.verdict"), F.lit(default)).alias(verdict))
+    judged = hot_join(split, best, site, weight, spread)
+    return judged.select(*cols, host, path, F.col(f"{row}.rule").alias(rule), F.coalesce(F.col(f"{row}.verdict"), F.lit(default)).alias(verdict))
 
 
 def url_filter(spark, sf_dir: str) -> DataFrame:
