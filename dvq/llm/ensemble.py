@@ -8,9 +8,11 @@ expressions: the statistics, then a weighted sum of rules.
 
 Learning sees SAMPLE labelled rows at most (the smallest hashes of their ids).
 
-Cases: a null or empty text has statistics of zero and is scored by them;
-without labels the score is a constant; repeated rows score alike; an empty
-table gives an empty result; extra columns stay.
+Cases: a null or empty text has statistics of zero and is scored by them; very
+long texts are measured whole; with under 20 labelled rows, or rows of one label
+only, the score is their rate, a constant; rows with one id and several labels
+count with the largest; ties in the sample are settled by id; repeated rows
+score alike; an empty table gives an empty result; extra columns stay.
 """
 
 from __future__ import annotations

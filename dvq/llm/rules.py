@@ -6,7 +6,8 @@ are found by sorting each text's window fingerprints (64 bits) beside their
 positions, so a text of n words costs n log n, not n squared.
 
 Cases: a null or empty text has no words, fails the base checks and is not
-kept; repeated rows are judged alike; an empty table gives an empty result;
+kept; very long texts are measured whole; a value equal to a bound keeps it;
+repeated rows are judged alike; an empty table gives an empty result;
 extra columns stay and clash with nothing.
 """
 

@@ -4,13 +4,17 @@ Features of a text: densities of a fixed lexicon and of a learned one (whole
 words and word beginnings), hits near a second person, capitals, punctuation
 and obfuscation rates (letters replaced by digits or signs, or set apart by
 them).  The labelled rows that may be learned from are cut to SAMPLE rows (the
-smallest hashes of their ids), in three parts: one for the learned lexicon, one
-for the trees, one for calibration.  Scoring is one pass without a shuffle.
+smallest hashes of their ids).  Four tenths of them give the learned lexicon;
+the rest is cross-fitted at every size: each of FOLDS parts is scored by trees
+grown from the others, all these scores calibrate, and the trees that are kept
+grow from all parts.  Scoring is one pass without a shuffle.
 
 Cases: a null or empty text has no words and gets the score of such a feature
-row; without labels the score is a constant; rows with one id and several
-labels count with the largest; repeated rows score alike; an empty table gives
-an empty result; extra columns stay.
+row; very long texts are read whole, in linear time; without labels the score is
+a constant; rows with one id and several labels count with the largest, with
+several texts by the least of them; ties in the sample are settled by id;
+repeated rows score alike; an empty table gives an empty result; extra columns
+stay.
 """
 
 from __future__ import annotations
@@ -25,6 +29,8 @@ from . import kit, trees
 
 SAMPLE = 20_000  # labelled rows to learn from, at most
 LEXICON = 400  # learned entries, at most
+FOLDS = 3
+LEAST = 8  # rows of a leaf
 NEAR = 5  # words between a hit and a second person
 #: Common English insults.
 SEED_WORDS = (
@@ -89,7 +95,8 @@ def features(column: pa.Array, words: Words) -> np.ndarray:
             weights = [e[0] for _, e in hits if e[0]]
             second = np.array([i for i, e in hits if e[2]])
             bad = seed + [i for i, e in hits if e[0] and not e[1]]
-            near = sum(bool(len(second)) and np.abs(second - i).min() <= NEAR for i in bad)
+            at = np.array(bad, np.int64)
+            near = int((np.searchsorted(second, at + NEAR, "right") > np.searchsorted(second, at - NEAR)).sum()) if len(second) and bad else 0
             out.append(
                 (np.log1p(len(raw)), len(seed) / n, len(seed), len(seed) / max(len(bad), 1), sum(weights) / n, len(weights), sum(w > 1.5 for w in weights) / n, max(weights, default=0), len(second) / n, near / n)
                 + (caps[k] / solid[k], shouts[k] / n, asks[k] / n, signs[k] / n, sum(e[3] for _, e in hits) / n, sum(e[4] for _, e in hits) / n, solid[k] / n)
@@ -109,7 +116,8 @@ def labelled(docs: DataFrame, labels: DataFrame, label_col: str, learn, id_col:
     """(id, text, y) of the sampled labelled rows; sample rows are broadcast at most."""
     keys = labels.where(learn & F.col(label_col).isNotNull() & F.col(id_col).isNotNull()).groupBy(id_col).agg(F.max(F.col(label_col).cast("int")).alias("y"))
     keys = keys.orderBy(F.xxhash64(id_col), id_col).limit(sample)
-    return docs.select(id_col, F.col(text_col).cast("string").alias("text")).join(F.broadcast(keys.withColumnRenamed(id_col, "_id")), F.col(id_col) == F.col("_id")).select(F.col("_id").alias("id"), "text", "y")
+    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(keys.withColumnRenamed(id_col, "_id")), F.col("id") == F.col("_id"))
+    return rows.groupBy("id").agg(F.min("text").alias("text"), F.first("y").alias("y"))  # one row for each id, however often documents has it
 
 
 def _unit_counts(batches):
@@ -156,11 +164,15 @@ def fit(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", learn=None
     got = rows.select("text", "y", "part").mapInArrow(measure, "x array<double>, y int, part int").toPandas()  # sample rows at most
     x = np.array(got["x"].tolist(), float).reshape(-1, len(NAMES))
     y, part = got["y"].to_numpy(float), got["part"].to_numpy()
-    few = len(y) < 2000
-    grown = part >= (0 if few else 4)
-    base, forest = trees.boost(x[grown & ((part < 8) | few)], y[grown & ((part < 8) | few)], rounds=80, depth=3, rate=0.12, least=5 if few else 15)
-    held = part >= 8 if not few else part >= 4
-    return Model(lexicon, base, forest, trees.isotonic(trees.margins(base, forest, x[held]), y[held], 0.5))
+    grown = part >= 4
+    x, y, fold = x[grown], y[grown], part[grown] % FOLDS
+    grow = lambda m: trees.boost(x[m], y[m], rounds=80, depth=3, rate=0.12, least=LEAST)
+    unseen = np.zeros(len(y))
+    for k in range(FOLDS):
+        if (fold == k).any():
+            unseen[fold == k] = trees.margins(*grow(fold != k), x[fold == k])
+    base, forest = grow(np.ones(len(y), bool))
+    return Model(lexicon, base, forest, trees.isotonic(unseen, y, 0.5))
 
 
 def score(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
