@@ -11,12 +11,17 @@ bound as candidates.  A candidate is confirmed where idf-weighted words, then
 the longest common subsequence of words, then the item's answer (its last
 sentence, or the answer column) are found near the passage.
 
-Items are searched in blocks of ITEM_BLOCK against all rows.  Items need one
-word at least; items of under eight words must occur whole.
-
-Cases: null or empty texts match nothing; repeated rows are each reported;
-empty tables give an empty result; extra columns stay out of ``search`` and are
-kept by ``decontaminate``; very long texts are searched window by window, whole.
+Items are searched against all rows in blocks, each of ITEM_TEXT bytes of text,
+which is what bounds a broadcast: words and weights are held as sorted pairs of
+item and word, some MEMORY_RATE bytes for each byte of text.  Items need one word
+at least; items of under eight words must occur whole.
+
+Cases: null or empty texts match nothing; ids must cast to BIGINT; a null
+document id stays null; items without an id or a word are left out; repeated rows
+are each reported, repeated items under each of their ids; ties between places
+of one item go to the first with the best share; empty tables give an empty
+result; extra columns stay out of ``search`` and are kept by ``decontaminate``;
+very long texts are searched window by window, whole.
 """
 
 from __future__ import annotations
@@ -29,8 +34,10 @@ from . import kit
 
 WINDOW, STRIDE = 32, 16
 FEATURES, RANK = 1 << 13, 32
-SKIPPED = 6  # strongest directions, which tell languages and styles apart rather than passages
-ITEM_BLOCK = 5_000
+SKIPPED = 6  # strongest directions (half of all at most), which tell languages and styles apart rather than passages
+ITEM_TEXT, MEMORY_RATE = 16 << 20, 12
+VECTORS = 4096  # passages and item vectors multiplied at once
+CANDIDATES = 20_000  # looked up at once
 COSINE = 0.45  # of the cosine that a cut-out of the item would have
 WORD_SHARE, LCS_SHARE, ANSWER_SHARE = 0.5, 0.6, 0.5
 BLOCKS = 64
@@ -127,8 +134,7 @@ class Space:
         ok = value > max(value.max(), 1e-12) * 1e-9 if len(value) else value > 0
         u, s, _ = np.linalg.svd(side @ (vector[:, ok] / np.sqrt(value[ok])), full_matrices=False)
         good = s > (s.max() if len(s) else 0) * 1e-6
-        if good.sum() > 2 * SKIPPED:
-            good[:SKIPPED] = False
+        good[: min(SKIPPED, int(good.sum()) // 2)] = False
         return Space(idf, idf[:, None] * u[:, good] / s[good])  # a count row times this is the folded-in row
 
     def place(self, f: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -182,7 +188,7 @@ class Items:
 
     def __init__(self, space: Space, rows: list[tuple]) -> None:
         powers = kit.Powers()
-        self.ids, self.tokens, self.answers = [], [], []
+        self.ids, found, answers = [], [], []
         for key, text, answer in rows:
             enc = lambda s: tokens(np.frombuffer((s or "").encode(), np.uint8), np.array([0, len((s or "").encode())]), powers)[0]
             t = enc(text)
@@ -192,25 +198,23 @@ class Items:
                 parts = [p for p in (text or "").replace("\n", " ").split(". ") if p.strip(" .")]
                 answer = parts[-1] if len(parts) > 1 else ""
             self.ids.append(key)
-            self.tokens.append(t)
-            self.answers.append(enc(answer))
-        self.sizes = np.array([len(t) for t in self.tokens], np.int64)
-        self.words = np.unique(np.concatenate(self.tokens)) if self.tokens else np.zeros(0, np.uint64)
-        code = lambda t: np.searchsorted(self.words, t)
-        self.codes = [code(t).tolist() for t in self.tokens]
-        self.answer_codes = [[int(c) if c < len(self.words) and self.words[c] == x else -2 for c, x in zip(code(a), a)] for a in self.answers]
+            found.append(t)
+            answers.append(enc(answer))
+        self.sizes = np.array([len(t) for t in found], np.int64)
+        self.words = np.unique(np.concatenate(found)) if found else np.zeros(0, np.uint64)
+        code = lambda t: np.searchsorted(self.words, t).astype(np.int32)
+        self.codes = [code(t) for t in found]
+        last = max(len(self.words) - 1, 0)
+        self.answers = [np.where(self.words[np.minimum(code(a), last)] == a, code(a), -2).astype(np.int32) for a in answers]
         # Words that an eighth of all passages hold tell nothing; the share is taken over the others.
         weight = np.maximum(space.idf[(self.words % np.uint64(FEATURES)).astype(np.int64)] - 2, 0) if len(self.words) else np.zeros(0)
-        self.top = np.append(weight, 0).astype(np.float32)
-        self.weights = np.zeros((len(self.ids), len(self.words) + 1), np.float32)  # the last column is for other words
-        self.total = np.zeros(len(self.ids), np.float32)
-        self.known = np.zeros(self.weights.shape, bool)
+        self.top = np.append(weight, 0).astype(np.float32)  # the last place is for other words
+        # Pairs of item and word, in order.
+        self.own = [np.unique(c) for c in self.codes]
+        self.pairs = np.concatenate([np.int64(i) * len(self.top) + c for i, c in enumerate(self.own)]) if found else np.zeros(0, np.int64)
+        self.total = np.array([self.top[c].sum() for c in self.own], np.float32)
         vectors, bounds, owner = [], [], []
-        for i, t in enumerate(self.tokens):
-            own = np.unique(self.codes[i])
-            self.weights[i, own] = weight[own]
-            self.known[i, own] = True
-            self.total[i] = weight[own].sum()
+        for i, t in enumerate(found):
             f = (t % np.uint64(FEATURES)).astype(np.uint16)
             start, end, z = space.place(f, np.array([0, len(t)]))
             vectors.append(z)
@@ -220,6 +224,33 @@ class Items:
         self.vectors = np.concatenate(vectors) if vectors else np.zeros((0, 1), np.float32)
         self.bounds, self.owner = np.array(bounds, np.float32), np.array(owner, np.int64)
 
+    def weight_in(self, item: np.ndarray, cells: np.ndarray) -> np.ndarray:
+        """Weight of each item's words among the cells of its row."""
+        out = np.zeros(len(item), np.float32)
+        for k in range(0, len(item), CANDIDATES):
+            part = cells[k : k + CANDIDATES]
+            row, col = np.nonzero(self.top[part] > 0)
+            word = part[row, col]
+            pair = item[k + row] * len(self.top) + word
+            at = np.minimum(np.searchsorted(self.pairs, pair), len(self.pairs) - 1)
+            out[k : k + len(part)] = np.bincount(row, np.where(self.pairs[at] == pair, self.top[word], 0), len(part))
+        return out
+
+    def known(self, item: int, region: np.ndarray) -> list[int]:
+        """The codes of a region that are the item's."""
+        own = self.own[item]
+        return region[own[np.minimum(np.searchsorted(own, region), len(own) - 1)] == region].tolist()
+
+
+def _near(z: np.ndarray, items: Items):
+    """Blocks of (passage, item, cosine) above the items' bounds."""
+    for k in range(0, len(z), VECTORS):
+        for v in range(0, len(items.vectors), VECTORS):
+            cos = z[k : k + VECTORS] @ items.vectors[v : v + VECTORS].T
+            p, c = np.nonzero(cos >= items.bounds[v : v + VECTORS])
+            if len(p):
+                yield p + k, items.owner[c + v], cos[p, c]
+
 
 def _search(space, items):
     """(id, text fingerprint, item, scores) of confirmed candidates."""
@@ -233,7 +264,7 @@ def _search(space, items):
                     continue
                 start, end, z = s.place((h % np.uint64(FEATURES)).astype(np.uint16), first)
                 code = np.minimum(np.searchsorted(q.words, h), len(q.words) - 1)
-                code = np.where(q.words[code] == h, code, len(q.words))
+                code = np.where(q.words[code] == h, code, len(q.words)).astype(np.int32)
                 own = np.searchsorted(first, start, "right") - 1
                 found: dict[tuple[int, int], tuple] = {}
                 # No item can have more weight near a passage than all items' words there.
@@ -246,27 +277,21 @@ def _search(space, items):
                 around = np.lib.stride_tricks.sliding_window_view(apart, wide)
                 left = start + own * STRIDE  # where the surroundings of a passage begin
                 need = WORD_SHARE * q.total * np.minimum(1, WINDOW / q.sizes)
-                for k in range(0, len(start), 4096):
-                    cos = z[k : k + 4096] @ q.vectors.T
-                    p, v = np.nonzero(cos >= q.bounds)
-                    if not len(p):
-                        continue
-                    score, item, p = cos[p, v], q.owner[v], p + k
+                for p, item, score in _near(z, q):
                     able = near[p] >= need[item]
                     score, item, p = score[able], item[able], p[able]
                     if not len(p):
                         continue
                     # Weight of the item's words in the passage's surroundings.
-                    got = q.weights[item[:, None], around[left[p]]].sum(axis=1)
+                    got = q.weight_in(item, around[left[p]])
                     for j in np.flatnonzero(got + 1e-3 >= need[item]).tolist():
                         i, d = int(item[j]), int(own[p[j]])
                         size = len(q.codes[i])
                         a = max(int(first[d]), int(start[p[j]]) - max(STRIDE, size))
                         z2 = min(int(first[d + 1]), int(end[p[j]]) + max(STRIDE, size))
-                        region = code[a:z2]
-                        region = region[q.known[i, region]].tolist()
-                        common = common_length(q.codes[i], region)
-                        answer = q.answer_codes[i]
+                        region = q.known(i, code[a:z2])
+                        common = common_length(q.codes[i].tolist(), region)
+                        answer = q.answers[i].tolist()
                         told = common_length(answer, region) / len(answer) if answer else 1.0
                         share = common / size
                         ok = share >= LCS_SHARE and (told >= ANSWER_SHARE or share >= 0.8) if size >= 8 else common == size
@@ -289,7 +314,8 @@ def search(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_c
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.xxhash64(text_col).alias("th"), F.col(text_col).cast("string").alias("text"))
     answer = F.col(answer_col).cast("string") if answer_col else F.lit(None).cast("string")
     bench = benchmark.select(F.col(item_col).cast("long").alias("item"), F.col(item_text).cast("string").alias("text"), answer.alias("answer")).where("item is not null")
-    blocks = -(-bench.count() // ITEM_BLOCK)
+    size = bench.agg(F.sum(F.octet_length("text") + F.coalesce(F.octet_length("answer"), F.lit(0)))).first()[0] or 0
+    blocks = -(-size // ITEM_TEXT)
     bench = bench.withColumn("k", F.pmod(F.xxhash64("item"), F.lit(max(blocks, 1))))
     schema = "id long, th long, item long, cosine double, lcs double, answer double, at long"
     out = spark.createDataFrame([], schema)
