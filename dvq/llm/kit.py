@@ -151,21 +151,43 @@ def shared_dir(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
+_made: list[str] = []  # tables that were stored and not deleted yet
+
+
 def stored(df: DataFrame, name: str) -> DataFrame:
-    """df as a table in the shared folder: cuts the lineage and outlives executors."""
+    """df as a table in the shared folder: cuts the lineage and outlives executors. ``sweep`` deletes it."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
+    _made.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
-HOT_KEYS = 1000
+def made() -> int:
+    """How many stored tables there are; a mark for ``sweep``."""
+    return len(_made)
+
+
+def delete(spark: SparkSession, path: str) -> None:
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def sweep(spark: SparkSession, since: int = 0, keep: int = 0) -> None:
+    """Deletes the tables stored since a mark, but for the last keep ones: once what was computed from them is itself stored."""
+    gone = _made[since : len(_made) - keep]
+    _made[since : len(_made) - keep] = []
+    for path in gone:
+        delete(spark, path)
+
+
+HOT_KEYS = 10_000
 
 
 def hot_join(left: DataFrame, right: DataFrame, key: str, weight: str, spread: list[str]) -> DataFrame:
     """left join right, where right has one row a key and the number of left's rows with it.
 
-    Keys that hold over a thousandth of all weight (a thousand keys at most) are
+    Keys that hold over 1 / HOT_KEYS of all weight (HOT_KEYS keys at most) are
     joined by broadcast and their rows are dealt by ``spread``; the other keys
     shuffle.  No task gets more than its share, whatever the key.
     """
@@ -313,6 +335,7 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     mark = lambda e: tuple(e.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("u", "v"))).first())
     seen = mark(now)
     while seen[0]:
+        since = made() - 1  # from the edges of this round on
         both = now.union(now.select("v", "u")).toDF("u", "v")
         least = both.groupBy("u").agg(F.least("u", F.min("v")).alias("m"), F.count(F.lit(1)).alias("n"))
         large = hot_join(both, stored(least, "least"), "u", "n", ["v"]).where(F.col("v") > F.col("u")).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
@@ -321,6 +344,7 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
         small = hot_join(large, least, "u", "n", ["v"]).select(F.explode(F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e")).select("e.u", "e.v").where("u != v").distinct()
         now = stored(small, "edges")
         last, seen = seen, mark(now)
+        sweep(edges.sparkSession, since, 1)
         if last == seen:
             break
     return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
