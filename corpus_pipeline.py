@@ -63,11 +63,21 @@ STAGES = [
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over documents, each written to the shared folder and read again."""
+    """All stages over documents, each written to the shared folder and read again.
+
+    What a stage kept for itself, and its input, goes once its output is written;
+    the last stage's table stays, as the result reads it.
+    """
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     where = f"{kit.shared_dir(spark)}/pipeline-{uuid.uuid4().hex}"
+    before = None
     for name, stage in STAGES:
+        since = kit.made()
         out = stage(spark, docs, sf_dir)
         out.write.parquet(f"{where}/{name}")
         docs = spark.read.schema(out.schema).parquet(f"{where}/{name}")
+        kit.sweep(spark, since)
+        if before:
+            kit.delete(spark, before)
+        before = f"{where}/{name}"
     return docs
