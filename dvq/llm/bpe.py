@@ -1,21 +1,28 @@
 """BPE encoding and decoding with a trie of the distinct words.
 
-The distinct words enter a trie, which lasts from batch to batch.  A depth-first
-walk keeps, for each node, the last token of the encoding of the prefix that the node spells: token
-sequences of BPE are prefix-closed and are valid exactly if all neighbours are,
-so the last token is the one vocabulary entry that ends the prefix and follows
-the last token of what is before it.  The state of a prefix is found once and
-serves every word that begins with it; a word's last character carries the
-end-of-word mark and so is a child of its own.  Tokens that no merge sequence
-yields are left out, and whether two tokens may be neighbours is decided by
-applying the merges to the pair, once.
+The distinct words of a batch enter a byte trie in sorted order, which is a
+depth-first walk of it.  A node is a number; it holds the last token of the
+encoding of the prefix that it spells, and its place in an automaton of all
+token spellings.  Token sequences of BPE are prefix-closed and are valid exactly
+if all neighbours are, so the last token is the one vocabulary entry that ends
+the prefix (the automaton lists them) and follows the last token of what is
+before it (found on the path).  The state of a prefix is found once and serves
+every word that begins with it; a word's last byte carries the end-of-word mark
+and so is a child of its own.  Tokens that no merge sequence yields are left
+out, and whether two tokens may be neighbours is decided by applying the merges
+to the pair, once.
 
 Encoding follows the tokenizer file: special tokens are cut out first, then the
-file's normaliser and pre-tokeniser run (a text's words are split by the file's
-own pattern), and bytes map to the file's printable alphabet.
+file's normaliser and pre-tokeniser run, and bytes map to the file's printable
+alphabet.
 
-Cases: a null or empty text has no tokens; very long texts are encoded word by
-word; repeated rows are encoded alike; an empty table gives an empty result;
+Memory: words and the trie are kept from batch to batch within CACHE_BYTES each;
+words leave by age (two generations), the trie starts anew.  A text is handled
+in parts of about PART_CHARS, cut at blanks; a word, however long, costs a few
+bytes for each of its bytes, as nodes below DEEP are not kept.
+
+Cases: a null or empty text has no tokens; very long texts and words are encoded
+whole; repeated rows are encoded alike; an empty table gives an empty result;
 extra columns stay.
 """
 
@@ -23,14 +30,21 @@ from __future__ import annotations
 
 import hashlib
 import json
+import re
+from array import array
+from collections import deque
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, functions as F, types as T
 
 from . import kit
 
-CACHE_WORDS = 250_000  # words, and nodes of the trie, kept between batches in a worker; the cache starts anew beyond
+CACHE_BYTES = 96 << 20  # of each generation of words, and of the trie
+WORD_BYTES, NODE_BYTES = 420, 160  # what a short word and a node cost
+DEEP = 256  # bytes of a word whose nodes are kept
+PART_CHARS = 1 << 20
 END = "</w>"
 
 
@@ -46,54 +60,23 @@ def byte_alphabet() -> list[str]:
     return out
 
 
-class WordBpe:
-    """BPE over words with an end-of-word mark, from a tokenizers file's text."""
-
-    def __init__(self, spec: str, as_text: bool = False) -> None:
-        """as_text: words are kept as ids and tokens joined by blanks, else as ids."""
-        from tokenizers import Tokenizer
+class Merges:
+    """What the merge list says about tokens and pairs of them."""
 
-        d = json.loads(spec)
-        model = d["model"]
-        self.ids: dict[str, int] = model["vocab"]
-        self.rank = {tuple(m) if isinstance(m, list) else tuple(m.split(" ")): i for i, m in enumerate(model["merges"])}
-        self.special = {t["content"]: t["id"] for t in d["added_tokens"]}
-        self.by_id = {i: t for t, i in self.ids.items()} | {i: t for t, i in self.special.items()}
-        self.cut = regex.compile("(" + "|".join(regex.escape(t) for t in sorted(self.special, key=len, reverse=True)) + ")") if self.special else None
-        steps = d["pre_tokenizer"]["pretokenizers"]
-        self.pattern = regex.compile(next(p["pattern"]["Regex"] for p in steps if p["type"] == "Split"))
-        self.normal = Tokenizer.from_str(spec).normalizer
-        self.chars = byte_alphabet()
-        self.bytes = {c: b for b, c in enumerate(self.chars)}
-        self.pairs: dict[tuple, bool] = {}
+    def __init__(self, vocabulary: dict[str, int], merges: list) -> None:
+        self.rank = {tuple(m) if isinstance(m, list) else tuple(m.split(" ")): i for i, m in enumerate(merges)}
         self.made: dict[str, int] = {}
         self.halves: dict[str, tuple[str, str]] = {}
         for pair, i in self.rank.items():
             token = pair[0] + pair[1]
             if token not in self.made:
                 self.made[token], self.halves[token] = i, pair
-        # A token that ends a prefix is found from its last character backwards, while what is read still ends some token.
-        inner = [t for t in self.ids if self.usable(t)]
-        self.inner = {t for t in inner if not t.endswith(END)}
-        self.final = {t[: -len(END)] for t in inner if t.endswith(END)}
-        self.inner_ends = {t[i:] for t in self.inner for i in range(len(t))}
-        self.final_ends = {t[i:] for t in self.final for i in range(len(t))}
-        self.whole_texts = any(" " in t or "\n" in t for t in self.special)
-        self.nodes: dict[str, str | None] = {}
-        self.words: dict[str, tuple] = {}
-        self.as_text = as_text
-        self.number = {i: str(i) for i in self.by_id}
-
-    def symbols(self, token: str) -> list[str]:
-        if token.endswith(END) and token != END:
-            body = token[: -len(END)]
-            return [*body[:-1], body[-1] + END]
-        return list(token)
+        self.usable = {t: i for t, i in vocabulary.items() if self._usable(t)}
 
-    def usable(self, token: str) -> bool:
+    def _usable(self, token: str) -> bool:
         """Whether the merges yield the token from its own characters."""
         if token not in self.halves:
-            return len(self.symbols(token)) == 1
+            return len(token.removesuffix(END) or token) == 1
         left, right = self.halves[token]
         return self.made.get(left, -1) < self.made[token] > self.made.get(right, -1) and self.neighbours(left, right, self.made[token])
 
@@ -117,110 +100,239 @@ class WordBpe:
             else:
                 below, right = b + 1, halves[right][0]
 
-    def last_token(self, spelled: str, mark: bool) -> str | None:
-        """Last token of a prefix (of a whole word with mark); the nodes on the way to it are known."""
-        tokens, ends = (self.final, self.final_ends) if mark else (self.inner, self.inner_ends)
-        found, k = [], len(spelled) - 1
-        while k >= 0:
-            token = spelled[k:]
-            if token not in ends:
+
+class Endings:
+    """Automaton of spellings: for each state, the tokens that end there, longest first, as (bytes, id)."""
+
+    def __init__(self, inner: dict[bytes, int], final: dict[bytes, int]) -> None:
+        self.step: dict[int, int] = {}
+        own: list[list] = [[None, None]]
+        for kind, tokens in enumerate((inner, final)):
+            for spelled, token in tokens.items():
+                s = 0
+                for c in spelled:
+                    t = self.step.get(s << 8 | c)
+                    if t is None:
+                        t = self.step[s << 8 | c] = len(own)
+                        own.append([None, None])
+                    s = t
+                own[s][kind] = (len(spelled), token)
+        children: list[list[tuple[int, int]]] = [[] for _ in own]
+        for key, t in self.step.items():
+            children[key >> 8].append((key & 255, t))
+        self.back, self.inner, self.final = [0] * len(own), [()] * len(own), [()] * len(own)
+        queue = deque([0])
+        while queue:
+            s = queue.popleft()
+            for c, t in children[s]:
+                self.back[t] = 0 if s == 0 else self.next(self.back[s], c)
+                for kind, lists in enumerate((self.inner, self.final)):
+                    rest = lists[self.back[t]]
+                    lists[t] = rest if own[t][kind] is None else (own[t][kind], *rest)
+                queue.append(t)
+
+    def next(self, s: int, c: int) -> int:
+        step, back = self.step, self.back
+        while True:
+            t = step.get(s << 8 | c)
+            if t is not None:
+                return t
+            if s == 0:
+                return 0
+            s = back[s]
+
+
+class WordBpe:
+    """BPE over words with an end-of-word mark, from a tokenizers file's text."""
+
+    def __init__(self, spec: str, as_text: bool = False) -> None:
+        """as_text: words are kept as ids and tokens joined by blanks, else as ids."""
+        from tokenizers import Tokenizer
+
+        d = json.loads(spec)
+        model = d["model"]
+        self.merges = Merges(model["vocab"], model["merges"])
+        self.special = {t["content"]: t["id"] for t in d["added_tokens"]}
+        self.by_id = {i: t for t, i in model["vocab"].items()} | {i: t for t, i in self.special.items()}
+        self.cut = regex.compile("(" + "|".join(regex.escape(t) for t in sorted(self.special, key=len, reverse=True)) + ")") if self.special else None
+        steps = d["pre_tokenizer"]["pretokenizers"]
+        pattern = next(p["pattern"]["Regex"] for p in steps if p["type"] == "Split")
+        self.pattern = regex.compile(pattern)
+        self.normal = Tokenizer.from_str(spec).normalizer
+        #: The pattern over lowered Latin-1, where letters, numbers and blanks can be listed; only for the pattern of such files.
+        letters, numbers, blanks = "a-zªµºß-öø-ÿ", "0-9²³¹¼½¾", r"\x09-\x0D\x20\x85\xA0"
+        known = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+        kinds = [n["type"] for n in (d["normalizer"] or {}).get("normalizers", [])]
+        self.simple = re.compile(f"[{letters}]+|'(?:s|t|re|ve|m|ll|d)|[{numbers}]|[^{letters}{numbers}{blanks}]+") if pattern == known and kinds == ["NFC", "Replace", "Lowercase"] else None
+        byte_of = {c: b for b, c in enumerate(byte_alphabet())}
+        spell = lambda t: bytes(byte_of[c] for c in t)
+        self.length: dict[int, int] = {}
+        inner, final = {}, {}
+        for t, i in self.merges.usable.items():
+            marked = t.endswith(END) and t != END
+            body = spell(t.removesuffix(END) if marked else t)
+            (final if marked else inner)[body] = i
+            self.length[i] = len(body)
+        self.endings = Endings(inner, final)
+        self.pairs: dict[int, bool] = {}
+        self.whole_texts = any(c.isspace() for t in self.special for c in t)
+        self.as_text = as_text
+        self.young: dict = {}
+        self.old: dict = {}
+        self.held = 0
+        self._plant()
+
+    def _plant(self) -> None:
+        self.child: dict[int, int] = {}
+        self.state, self.last = array("i", [0]), array("i", [-1])
+
+    def _fits(self, left: int, right: int) -> bool:
+        key = left << 32 | right
+        fits = self.pairs.get(key)
+        if fits is None:
+            if len(self.pairs) * 100 > CACHE_BYTES:
+                self.pairs.clear()
+            fits = self.pairs[key] = self.merges.neighbours(self.by_id[left], self.by_id[right])
+        return fits
+
+    def walk(self, spelled: bytes) -> list[int] | array:
+        """Token ids of one word; makes the nodes on its path that are new."""
+        child, state, last, length, pairs, fits = self.child, self.state, self.last, self.length, self.pairs.get, self._fits
+        inner, step, next_state = self.endings.inner, self.endings.step, self.endings.next
+        n, node, k = len(spelled), 0, 0
+        path = [-1] if n <= DEEP else array("i", [-1])  # the last token of each prefix
+        for c in spelled[: min(n - 1, DEEP)]:
+            known = child.get(node << 8 | c)
+            if known is None:
                 break
-            if token in tokens:
-                found.append(k)
-            k -= 1
-        nodes, pairs = self.nodes, self.pairs
-        for k in reversed(found):
-            token = spelled[k:] + END if mark else spelled[k:]
-            if k == 0:
-                return token
-            key = (nodes[spelled[:k]], token)
-            fits = pairs.get(key)
-            if fits is None:
-                if len(pairs) > 2 * CACHE_WORDS:
-                    pairs.clear()
-                fits = pairs[key] = key[0] is not None and self.neighbours(*key)
-            if fits:
-                return token
-        return None
-
-    def walk(self, words: list[str]) -> dict[str, tuple[int, ...]]:
-        """Encodings of words in the byte alphabet.
-
-        The trie is held by paths: a node's name is the prefix it spells, its
-        value that prefix's last token.  Sorted words visit it depth-first; a
-        word starts at the deepest node that an earlier one has made.
-        """
-        nodes, ids, out = self.nodes, self.ids, {}
-        if len(nodes) > 2 * CACHE_WORDS:
-            nodes.clear()
-        for w in sorted(words):
-            n = len(w)
-            k = n - 1
-            while k > 0 and w[:k] not in nodes:
-                k -= 1
-            for j in range(k + 1, n):
-                prefix = w[:j]
-                nodes[prefix] = self.last_token(prefix, False)
-            # Back from the end: each token ends where the next one starts.
-            token = self.last_token(w, True)
-            tokens = [ids[token]]
-            at = n - len(token) + len(END)
-            while at > 0:
-                token = nodes[w[:at]]
-                tokens.append(ids[token])
-                at -= len(token)
-            tokens.reverse()
-            out[w] = tuple(tokens)
+            node, k = known, k + 1
+            path.append(last[node])
+        s = state[node]
+        for j in range(k, n - 1):
+            c = spelled[j]
+            t = step.get(s << 8 | c)
+            s = next_state(s, c) if t is None else t
+            token = -1
+            for size, token in inner[s]:
+                if size > j:
+                    break
+                left = path[j + 1 - size]
+                ok = pairs(left << 32 | token)
+                if fits(left, token) if ok is None else ok:
+                    break
+            path.append(token)
+            if j < DEEP:
+                node = child[node << 8 | c] = len(state)
+                state.append(s)
+                last.append(token)
+        for size, token in self.endings.final[next_state(s, spelled[-1])]:
+            if size == n or fits(path[n - size], token):
+                break
+        # Back from the end: each token ends where the next one starts.
+        out, at = [token] if n <= DEEP else array("i", [token]), n - length[token]
+        while at:
+            token = path[at]
+            out.append(token)
+            at -= length[token]
+        out.reverse()
         return out
 
     def pieces(self, text: str) -> list:
         """Words (strings) and special ids (numbers) of a text, in order."""
-        if self.cut is None or "<" not in text:
-            return self.pattern.findall(self.normal.normalize_str(text))
-        out: list = []
-        for part in self.cut.split(text):
-            if part in self.special:
-                out.append(self.special[part])
-            elif part:
-                out += self.pattern.findall(self.normal.normalize_str(part))
-        return out
+        if self.cut is not None and "<" in text:
+            parts = self.cut.split(text)
+            if len(parts) > 1:
+                out: list = []
+                for part in parts:
+                    if part in self.special:
+                        out.append(self.special[part])
+                    elif part:
+                        out += self.words(part)
+                return out
+        return self.words(text)
+
+    def words(self, text: str) -> list[str]:
+        if self.simple is not None:
+            try:
+                if not text.isascii():
+                    text.encode("latin-1")
+                return self.simple.findall(text.lower())
+            except UnicodeEncodeError:
+                pass
+        return self.pattern.findall(self.normal.normalize_str(text))
+
+    def learn(self, words: list) -> None:
+        """Adds words to the young generation: their ids, or how many, the ids as text and the tokens as text."""
+        if len(self.state) * NODE_BYTES > CACHE_BYTES:
+            self._plant()
+        young, by, walk = self.young, self.by_id, self.walk
+        for x in sorted(w for w in words if isinstance(w, str)):
+            ids = walk(x.encode())
+            young[x] = (len(ids), " ".join(map(str, ids)), " ".join([by[i] for i in ids])) if self.as_text else tuple(ids)
+            self.held += WORD_BYTES + (8 * len(x) if len(x) > 16 else 0)
+        for x in words:
+            if not isinstance(x, str):
+                young[x] = (1, str(x), by[x]) if self.as_text else (x,)
+
+    def parts(self, text: str):
+        """Stretches of a text that can be encoded apart: cut behind a blank or line end."""
+        if len(text) <= PART_CHARS or self.whole_texts:
+            yield text
+            return
+        at = 0
+        while at < len(text):
+            stop = at + PART_CHARS
+            if stop < len(text):
+                blank, line = text.find(" ", stop), text.find("\n", stop)
+                stop = min(x if x >= 0 else len(text) for x in (blank, line)) + 1
+            yield text[at:stop]
+            at = stop
 
-    def learn(self, words: set[str]) -> None:
-        """Adds blank-separated words: their ids, or how many, the ids as text and the decoded text."""
-        if len(self.words) + len(words) > CACHE_WORDS:
-            self.words.clear()
-        plain = lambda w: self.pattern.findall(w.lower()) if w.isascii() and "<" not in w else self.pieces(w)
-        parts = {w: plain(w) for w in words}
-        chars = self.chars
-        spelled = {x: "".join([chars[b] for b in x.encode()]) for ps in parts.values() for x in ps if isinstance(x, str)}
-        found = self.walk(list(set(spelled.values())))
-        by, number = self.by_id, self.number
-        for w, ps in parts.items():
-            ids: list[int] = []
-            for x in ps:
-                if isinstance(x, str):
-                    ids += found[spelled[x]]
-                else:
-                    ids.append(x)
-            if self.as_text and ids:
-                self.words[w] = (len(ids), " ".join([number[i] for i in ids]), " ".join([by[i] for i in ids]))
+    def split(self, texts: list[str | None]) -> list[list[tuple]]:
+        """The entries of each text's words."""
+        rows = [self.pieces(t) if t else [] for t in texts]
+        if self.held > CACHE_BYTES:
+            self.young, self.old, self.held = {}, self.young, 0
+        young, old, new = self.young, self.old, []
+        for x in set().union(*rows) - young.keys():
+            e = old.get(x)
+            if e is None:
+                new.append(x)
             else:
-                self.words[w] = tuple(ids)
+                young[x] = e
+                self.held += WORD_BYTES
+        self.learn(new)
+        return [[young[x] for x in r] for r in rows]
+
+    def encode_batch(self, texts: list[str | None]) -> list[np.ndarray]:
+        """Ids of each text."""
+        out = []
+        if any(t and len(t) > PART_CHARS for t in texts):
+            for t in texts:
+                ids = array("i")
+                for p in self.parts(t or ""):
+                    for e in self.split([p])[0]:
+                        ids.extend(e)
+                out.append(np.frombuffer(ids, np.int32) if ids else np.zeros(0, np.int32))
+            return out
+        return [np.array([i for e in row for i in e], np.int32) for row in self.split(texts)]
+
+    def digests(self, texts: list[str | None]) -> list[tuple[int, str, str]]:
+        """Number of tokens, and the SHA-256 of the ids and of the decoded text (as_text only)."""
+        long = any(t and len(t) > PART_CHARS for t in texts)
+        out = []
+        for text, row in zip(texts, [None] * len(texts) if long else self.split(texts)):
+            n, one, two = 0, hashlib.sha256(), hashlib.sha256()
+            for entries in (self.split([p])[0] for p in self.parts(text or "")) if long else [row]:
+                if entries:
+                    gap = b" " if n else b""
+                    n += sum([e[0] for e in entries])
+                    one.update(gap + " ".join([e[1] for e in entries]).encode())
+                    two.update(gap + " ".join([e[2] for e in entries]).encode())
+            out.append((n, one.hexdigest(), two.hexdigest()))
+        return out
 
-    def split(self, texts: list[str | None]) -> list[list[tuple]]:
-        """The entries of each text's words.  Blanks and line ends are borders of words in every case."""
-        rows = [[t] if self.whole_texts else t.replace("\n", " ").split(" ") for t in (t or "" for t in texts)]
-        new = set().union(*rows) - self.words.keys()
-        if new:
-            room = len(self.words) + len(new) > CACHE_WORDS
-            self.learn(set().union(*rows) if room else new)
-        words = self.words
-        return [[e for e in map(words.__getitem__, r) if e] for r in rows]
-
-    def encode_batch(self, texts: list[str | None]) -> list[list[int]]:
-        return [[i for e in row for i in e] for row in self.split(texts)]
-
-    def decode(self, ids: list[int]) -> str:
+    def decode(self, ids) -> str:
         """As a decoder that the file does not have: tokens joined by a blank."""
         by = self.by_id
         return " ".join([by[i] for i in ids if i in by])
@@ -244,7 +356,9 @@ def _encoded(spec, text_at: int, names: list[str]):
             column = b.column(text_at)
             for lo, hi, _, _ in kit.chunks(column):
                 ids = bpe.encode_batch(column.slice(lo, hi - lo).to_pylist())
-                yield pa.RecordBatch.from_arrays([*b.slice(lo, hi - lo).columns, pa.array(ids, pa.list_(pa.int32()))], names)
+                at = np.concatenate(([0], np.cumsum([len(x) for x in ids]))).astype(np.int32)
+                lists = pa.ListArray.from_arrays(pa.array(at), pa.array(np.concatenate(ids)))
+                yield pa.RecordBatch.from_arrays([*b.slice(lo, hi - lo).columns, lists], names)
 
     return run
 
@@ -283,11 +397,7 @@ def _digests(spec):
         for b in batches:
             column = b.column(1)
             for lo, hi, _, _ in kit.chunks(column):
-                n, one, two = [], [], []
-                for row in bpe.split(column.slice(lo, hi - lo).to_pylist()):
-                    n.append(sum([e[0] for e in row]))
-                    one.append(hashlib.sha256(" ".join([e[1] for e in row]).encode()).hexdigest())
-                    two.append(hashlib.sha256(" ".join([e[2] for e in row]).encode()).hexdigest())
+                n, one, two = zip(*bpe.digests(column.slice(lo, hi - lo).to_pylist()))
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), pa.array(n, pa.int64()), pa.array(one), pa.array(two)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
     return run

@@ -4,6 +4,7 @@ import collections
 import hashlib
 import random
 import re
+import zlib
 
 import duckdb
 import numpy as np
@@ -203,13 +204,13 @@ def test_bpe_equals_the_library(spark, sf):
     assert bpe.encode(documents(spark, []), path).count() == 0
 
 
-def test_bpe_cache_may_start_anew(monkeypatch):
+def test_bpe_caches_may_start_anew(monkeypatch):
     spec = open(bpe.default_vocabulary()).read()
-    monkeypatch.setattr(bpe, "CACHE_WORDS", 3)
-    small, texts = bpe.WordBpe(spec), ["some words here", "and other ones there", "some more words"]
-    one = [small.encode_batch([t])[0] for t in texts]
-    monkeypatch.setattr(bpe, "CACHE_WORDS", 1000)
-    assert one == bpe.WordBpe(spec).encode_batch(texts)
+    small, texts = bpe.WordBpe(spec), ["some words here", "and other ones there", "some more words", "words <|endoftext|> here"] * 3
+    monkeypatch.setattr(bpe, "CACHE_BYTES", 600)
+    one = [small.encode_batch([t])[0].tolist() for t in texts]
+    monkeypatch.setattr(bpe, "CACHE_BYTES", 1 << 26)
+    assert one == [x.tolist() for x in bpe.WordBpe(spec).encode_batch(texts)]
 
 
 # Shards.
@@ -228,22 +229,82 @@ def test_best_fit_decreasing():
     assert max(load.values()) <= 100 and len(load) <= 1.02 * sum(sizes.values()) / 100 + 1
 
 
+def one_by_one(sizes, capacity, bins=None):
+    """Best-fit-decreasing, item by item."""
+    room, out = [capacity] * (bins or 0), {}
+    for item, size in sorted(sizes.items(), key=lambda x: (-x[1], str(x[0]))):
+        fits = [k for k in range(len(room)) if room[k] >= size]
+        if fits:
+            k = min(fits, key=lambda j: (room[j], j))
+        elif bins:
+            k = max(range(bins), key=lambda j: (room[j], -j))
+        else:
+            k = len(room)
+            room.append(max(capacity, size))
+        room[k] -= size
+        out[item] = k
+    return out, sorted(room)
+
+
+@pytest.mark.parametrize("bins,capacity", [(None, 100), (None, 37), (7, None), (3, None), (1, None)])
+def test_packing_by_size_is_packing_one_by_one(bins, capacity):
+    rng = random.Random(4)
+    for top in (5, 60, 400):
+        sizes = {f"{k:05d}": rng.randrange(1, top) for k in range(1500)}
+        cap = capacity or -(-sum(sizes.values()) // bins)
+        got, (_, rooms) = sharding.best_fit_decreasing(sizes, cap, bins), one_by_one(sizes, cap, bins)
+        load = collections.Counter()
+        for k, b in got.items():
+            load[b] += sizes[k]
+        if bins:
+            mine = sorted(cap - load[b] for b in range(bins))
+            assert max(load.values()) - min(load.values()) <= max(rooms) - min(rooms) + 2 and sum(mine) == sum(rooms)
+        else:
+            assert len(load) == len(rooms) and all(x <= max(cap, 1) or sum(1 for k in got if got[k] == b) == 1 for b, x in load.items())
+
+
 def test_shards(spark):
     texts = [f"text {k} " * (k % 40 + 1) for k in range(3000)] + ["hot"] * 800 + ODD + [None]
-    docs = documents(spark, texts).withColumn("_shard", F.lit(1)).withColumn("size", F.lit("taken"))
+    docs = documents(spark, texts).withColumn("_shard", F.lit(1)).withColumn("size", F.lit("taken")).withColumn("copies", F.lit(7))
     rows = sharding.assign(docs, 8).collect()
     load, where, slots = collections.Counter(), {}, collections.defaultdict(list)
     for r in rows:
         load[r["shard"]] += r["_size"]
         slots[r["shard"]].append(r["slot"])
-        where.setdefault((r["text"],), set()).add(r["shard"])
-        assert r["_size"] == len((r["text"] or "").encode()) + 1 and r["size"] == "taken"
-    assert max(load.values()) - min(load.values()) <= 0.02 * sum(load.values()) / 8 and len(load) == 8
+        where.setdefault(r["text"] or "", set()).add(r["shard"])
+        assert r["_size"] == len((r["text"] or "").encode()) + 1 and r["size"] == "taken" and r["copies"] == 7
+    assert len(rows) == len(texts) and len(load) == 8 and max(load.values()) - min(load.values()) <= 0.02 * sum(load.values()) / 8
     assert all(len(s) == 1 for s in where.values())
     assert all(sorted(s) == list(range(len(s))) for s in slots.values())
     assert sharding.assign(documents(spark, []), 8).count() == 0
-    fixed = sharding.assign(documents(spark, texts), None, 50_000)
-    assert max(r["s"] for r in fixed.groupBy("shard").agg(F.sum("size").alias("s")).collect()) <= 50_000
+
+
+@pytest.mark.parametrize("capacity", [50_000, 2_000])
+def test_shards_of_fixed_capacity(spark, capacity):
+    """No shard above its capacity but for a group that is larger by itself, however small the capacity."""
+    texts = [f"t{k} " * (k % 9 + 1) for k in range(4000)] + ["hot"] * 300 + ["x" * 3000] + ODD
+    fixed = sharding.assign(documents(spark, texts), None, capacity)
+    rows = fixed.groupBy("shard").agg(F.sum("size").alias("s"), F.countDistinct(F.coalesce("text", F.lit(""))).alias("groups")).collect()
+    assert all(r["s"] <= capacity or r["groups"] == 1 for r in rows)
+    sizes = collections.Counter()
+    for t in texts:
+        sizes[t or ""] += len((t or "").encode()) + 1
+    assert len(rows) == len(one_by_one(sizes, capacity)[1])
+
+
+def test_sharding_query(spark, sf):
+    rows = sharding.sharding(spark, sf).collect()
+    texts = dict(texts_of(sf))
+    load, slots, where = collections.Counter(), collections.defaultdict(list), collections.defaultdict(set)
+    for r in rows:
+        raw = (texts[r["doc_id"]] or "").encode()
+        assert (r["size"], r["text_crc32"], r["law"], r["grown_shard"]) == (len(raw) + 1, zlib.crc32(raw), "bytes", None)
+        load[r["shard"]] += r["size"]
+        slots[r["shard"]].append(r["slot"])
+        where[raw].add(r["shard"])
+    assert len(rows) == len(texts) and set(load) == set(range(8)) and all(len(x) == 1 for x in where.values())
+    assert all(sorted(s) == list(range(len(s))) for s in slots.values())
+    assert max(load.values()) - min(load.values()) <= 0.02 * sum(load.values()) / 8
 
 
 # Rules and urls.
@@ -353,3 +414,129 @@ def test_hot_join(spark):
     right = left.groupBy("key").agg(F.count(F.lit(1)).alias("w"), F.max("n").alias("top"))
     rows = kit.hot_join(left, right, "key", "w", ["n"]).collect()
     assert len(rows) == 6000 and all(r["top"] == (5999 if r["key"] == "hot" else r["n"]) for r in rows)
+
+
+def test_stored_tables_can_be_swept(spark):
+    since = kit.made()
+    a = kit.stored(spark.range(3), "one")
+    b = kit.stored(a.where("id > 0"), "two")
+    kit.sweep(spark, since, 1)
+    assert kit.made() == since + 1 and b.count() == 2
+    with pytest.raises(Exception):
+        spark.read.parquet(a.inputFiles()[0]).count()
+
+
+# Very long texts and words, hot keys, many items.
+def test_bpe_digests_equal_the_library(spark, sf):
+    from tokenizers import Tokenizer
+
+    tok = Tokenizer.from_file(bpe.default_vocabulary())
+    texts = dict(texts_of(sf))
+    for r in bpe.bpe_round_trip(spark, sf).collect():
+        ids = tok.encode(texts[r["doc_id"]] or "", add_special_tokens=False).ids
+        sha = lambda s: hashlib.sha256(s.encode()).hexdigest()
+        assert tuple(r)[1:] == (len(ids), sha(" ".join(map(str, ids))), sha(tok.decode(ids, skip_special_tokens=False)))
+
+
+def test_bpe_of_long_words_and_texts(monkeypatch):
+    from tokenizers import Tokenizer
+
+    path = bpe.default_vocabulary()
+    tok, mine, digests = Tokenizer.from_file(path), bpe.WordBpe(open(path).read()), bpe.WordBpe(open(path).read(), True)
+    rng = random.Random(6)
+    blob = "".join(rng.choice("abcdefghijklmnopqrstuvwxyzé") for _ in range(60_000))
+    monkeypatch.setattr(bpe, "PART_CHARS", 5_000)
+    texts = [blob, blob[:300] + " " + blob, "it's Σ and ΑΣ 👍🏽 é ½² a\x85b\xa0c <|endoftext|>\n" * 900, "a" * 20_000, ""]
+    for t, ids, (n, one, two) in zip(texts, mine.encode_batch(texts), digests.digests(texts)):
+        want = tok.encode(t, add_special_tokens=False).ids
+        assert ids.tolist() == want and n == len(want)
+        assert one == hashlib.sha256(" ".join(map(str, want)).encode()).hexdigest()
+        assert two == hashlib.sha256(tok.decode(want, skip_special_tokens=False).encode()).hexdigest()
+    assert len(mine.state) < 4 * bpe.DEEP * len(texts) + 1000  # nodes below DEEP are not kept
+
+
+LONG = " ".join(f"word{k % 9973} of line {k}\n" for k in range(120_000))  # 2.5 MB
+
+
+def test_very_long_texts(spark):
+    texts = [LONG, "short one", LONG + "another end of it", None]
+    docs = documents(spark, texts)
+    got = {r["doc_id"]: r["component_id"] for r in near.near_groups(docs).collect()}
+    assert got == {0: 0, 1: 1, 2: 0, 3: 3}
+    removed = {r["doc_id"]: (r["n_removed"], r["n_spans"]) for r in repeats.remove_repeats(docs).collect()}
+    assert removed[1] == removed[3] == removed[0] == (0, 0) and removed[2] == (len(LONG), 1)
+    assert [r["n_dropped"] for r in lines.dedup_lines(docs).collect()] == [0] * 4
+    words = {r["doc_id"]: r["n_words"] for r in rules.apply(docs).select("doc_id", "n_words").collect()}
+    assert words[0] == len(LONG.split())
+    insults = documents(spark, ["you idiot " * 100_000, "fine"])
+    empty = spark.createDataFrame([], "doc_id long, toxic int")
+    assert toxicity.score(insults, toxicity.fit(insults, empty)).count() == 2
+    assert {r["shard"] for r in sharding.assign(docs, 2).collect()} <= {0, 1}
+
+
+def test_urls_of_many_labels_and_hot_sites(spark, monkeypatch):
+    deep = "http://" + "a." * 20_000 + "example.com/en/x"
+    rows = [(k, None if k % 3 == 0 else "http://hot.net/es/" if k % 3 == 1 else deep) for k in range(300)] + [(7, "http://hot.net/es/")] * 2
+    df = spark.createDataFrame(rows, "page_id long, url string")
+    want = {0: (None, "allow"), 1: ("net/es/", "block"), 2: ("example.com/en/", "block")}
+    for bound in (100_000, 2):  # by broadcast, and by shuffle
+        monkeypatch.setattr(urls, "BROADCAST_RULES", bound)
+        got = urls.judge(df).collect()
+        assert len(got) == len(rows) and all((r["rule"], r["verdict"]) == want[r["page_id"] % 3] for r in got)
+    assert urls.judge(df.limit(0)).count() == 0
+    none = spark.createDataFrame([], "verdict string, host string, path string")
+    assert {(r["rule"], r["verdict"]) for r in urls.judge(df, none).collect()} == {(None, "allow")}
+
+
+def test_many_items_in_blocks(spark, monkeypatch):
+    rng = random.Random(3)
+    item = lambda k: " ".join(f"q{rng.randrange(3000)}" for _ in range(24)) + f". the answer is z{k}"
+    items = [(k, item(k)) for k in range(6_000)]
+    bench = spark.createDataFrame([*items, (None, "no id at all"), (9_999, None)], "item_id long, text string")
+    rows = [(k, "some words before " + items[13 * k][1] + " and some after it") for k in range(400)] + [(1000 + k, f"clean words {k} " * 30) for k in range(50)]
+    docs = documents(spark, [t for _, t in rows] * 2, [i for i, _ in rows] * 2)
+    monkeypatch.setattr(leaks, "ITEM_TEXT", 400_000)
+    got = leaks.search(docs, bench).collect()
+    found = collections.Counter((r["doc_id"], r["item_id"]) for r in got)
+    assert sum(found[k, 13 * k] == 2 for k in range(400)) >= 396 and not [k for k in found if k[0] >= 1000]
+
+
+def test_toxicity_features_in_linear_time():
+    import pyarrow as pa
+
+    words = toxicity.Words({})
+    one = toxicity.features(pa.array(["you idiot fine words here and there far away idiot"]), words)
+    at = toxicity.NAMES.index("near_rate")
+    assert one[0, at] == 0.1  # one of two insults within five words of "you", of ten words
+
+
+def test_scores_are_their_features(spark, sf):
+    """op8's and op1's scores recomputed from single texts, without Spark's batches or expressions."""
+    import pyarrow as pa
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text")
+    labels = spark.read.parquet(f"{sf}/labels.parquet")
+    tox = toxicity.fit(docs, labels, "toxic")
+    for r in toxicity.score(docs, tox).limit(60).collect():
+        x = toxicity.features(pa.array([r["text"]]), toxicity.Words(tox.lexicon))[0]
+        z = tox.base
+        for t in tox.forest:
+            node = 0
+            while t.feature[node] >= 0:
+                node = t.left[node] if x[t.feature[node]] <= t.threshold[node] else t.right[node]
+            z += t.value[node]
+        assert abs(np.interp(z, *tox.knots) - r["toxicity_score"]) < 1e-9
+    model = ensemble.fit(docs, labels, "quality")
+    stats, names = ensemble.statistics(docs)
+    scores = {r["doc_id"]: r["quality_score"] for r in ensemble.score(docs, model).collect()}
+    for r in stats.limit(60).collect():
+        x = [r[n] for n in names]
+        z = model.bias + sum(w * min(max(x[k], lo), hi) for k, lo, hi, w in model.linear)
+        z += sum(w for rule, w in model.kept if all(x[k] <= v if op == "<=" else x[k] > v for k, op, v in rule))
+        assert abs(1 / (1 + np.exp(-z)) - scores[r["doc_id"]]) < 1e-6
+
+
+def test_repeated_rows_of_documents_do_not_grow_the_sample(spark):
+    docs = documents(spark, ["you idiot", "fine words"] * 50, [1, 2] * 50)
+    labels = spark.createDataFrame([(1, 1), (2, 0)], "doc_id long, toxic int")
+    assert toxicity.labelled(docs, labels, "toxic", F.lit(True), "doc_id", "text", 10).count() == 2
