@@ -4,11 +4,14 @@ from __future__ import annotations
 
 import math
 
-import pandas as pd
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame, Window, functions as F
 
 from ..functions.hashing import LevelHash, canonical, priority
-from .synopsis import DistinctSynopsis, Meta, choose_level
+from .synopsis import DistinctSynopsis, Meta, choose_level, cost_of
 
 
 def _present(df: DataFrame, target: list[str]) -> DataFrame:
@@ -37,20 +40,21 @@ def reservoir(df: DataFrame, target: list[str], cap: int, order: list[str], seed
     The published form of the cap, for comparison: it holds a value's rows in
     one task, so it is no match for a hot value; ``bottom_t`` is.
     """
-    columns = df.columns
+    names = df.columns
+    places = [(c, "ascending") for c in order]
 
-    def one_value(pdf: pd.DataFrame) -> pd.DataFrame:
+    def one_value(table: pa.Table) -> pa.Table:  # Arrow keeps every value as it is, also integers beside nulls
         import random
 
-        pdf = pdf.sort_values(order, kind="stable").reset_index(drop=True)
-        rng = random.Random("|".join([str(seed), *map(str, pdf.loc[0, target])]))
-        kept = list(range(min(cap, len(pdf))))
-        for i in range(cap, len(pdf)):
+        table = table.sort_by(places)
+        rng = random.Random("|".join([str(seed), *[str(table.column(c)[0].as_py()) for c in target]]))
+        kept = list(range(min(cap, table.num_rows)))
+        for i in range(cap, table.num_rows):
             if rng.random() * (i + 1) < cap:
                 kept[rng.randrange(cap)] = i
-        return pdf.loc[kept, columns]
+        return table.select(names).take(pa.array(kept, pa.int64()))
 
-    return df.groupBy(*target).applyInPandas(one_value, df.schema)
+    return df.groupBy(*target).applyInArrow(one_value, df.schema)
 
 
 def full_counts(per: DataFrame, target: list[str], cap: int | None) -> DataFrame:
@@ -87,39 +91,67 @@ def safe_floor(df: DataFrame, target, budget: int) -> int:
     return max(0, math.floor(math.log2(max(0.85 * v, 1) / budget)))
 
 
+def _reduced(table: pa.Table, level: int, budget: int, cap: int | None, bits: int, charge: bool, key_cols: list[str]) -> tuple[pa.Table, int]:
+    """Up to cap rows of each value by priority, at the level that the budget asks for. The first row of a value carries its count in _n."""
+    if not table.num_rows:
+        return table, level
+    table = table.combine_chunks().sort_by([(c, "ascending") for c in ("_key", "_pri", *key_cols)])
+    key = table.column("_key").combine_chunks()
+    new = np.ones(len(key), bool)
+    new[1:] = pc.not_equal(key[1:], key[:-1]).to_numpy(zero_copy_only=False)
+    first = np.flatnonzero(new)
+    at = np.arange(len(key)) - np.repeat(first, np.diff(np.append(first, len(key))))
+    total = np.add.reduceat(table.column("_n").to_numpy(), first)
+    n = np.zeros(len(key), np.int64)
+    n[first] = total
+    bucket = table.column("_bucket").to_numpy()
+    cost = total if cap is None else np.minimum(total, cap) + ((total >= cap) if charge else 0)
+    while level < bits and cost[bucket[first] < (1 << (bits - level))].sum() >= budget:
+        level += 1
+    keep = bucket < (1 << (bits - level))
+    if cap is not None:
+        keep &= at < cap
+    table = table.set_column(table.schema.get_field_index("_n"), "_n", pa.array(n))
+    return table.filter(pa.array(keep)), level
+
+
 def _local(budget, cap, bits, charge, key_cols):
-    """Keeps a task's synopsis while rows come; a kept row carries the counts of its value's dropped rows in _n."""
-
-    def reduce(frame: pd.DataFrame, level: int) -> tuple[pd.DataFrame, int]:
-        frame = frame.sort_values(["_key", "_pri", *key_cols], kind="stable")
-        group = frame.groupby("_key", sort=False)
-        frame = frame.assign(_n=group["_n"].transform("sum").where(group.cumcount() == 0, 0), _total=group["_n"].transform("sum"), _at=group.cumcount())
-        if cap is not None:
-            frame = frame[frame["_at"] < cap]
-        first = frame[frame["_at"] == 0]
-        cost = first["_total"].clip(upper=cap) + ((first["_total"] >= cap).astype(int) if charge and cap is not None else 0)
-        while cost[first["_bucket"] < (1 << (bits - level))].sum() >= budget and level < bits:
-            level += 1
-        return frame[frame["_bucket"] < (1 << (bits - level))].drop(columns=["_total", "_at"]), level
-
-    def run(frames):
-        held, level = None, 0
-        for f in frames:
-            if not len(f):
+    """Keeps a task's synopsis while rows come, in Arrow throughout; it is reduced whenever twice its budget is held."""
+
+    def run(batches):
+        held, rows, level, schema = [], 0, 0, None
+        for b in batches:
+            schema = b.schema
+            if not b.num_rows:
                 continue
-            level = max(level, int(f["_level"].max()))
-            f = f[f["_bucket"] < (1 << (bits - level))]
-            held = f if held is None else pd.concat([held, f], ignore_index=True)
-            held, level = reduce(held, level)
-        if held is not None and len(held):
-            yield held.assign(_level=level)
+            level = max(level, pc.max(b.column(schema.get_field_index("_level"))).as_py())
+            b = b.filter(pc.less(b.column(schema.get_field_index("_bucket")), 1 << (bits - level)))
+            held.append(b)
+            rows += b.num_rows
+            if rows > max(2 * budget, 4096):
+                table, level = _reduced(pa.Table.from_batches(held, schema), level, budget, cap, bits, charge, key_cols)
+                held, rows = table.to_batches(), 0  # counts what is new: without a cap a value may hold more than the budget
+        if held:
+            table, level = _reduced(pa.Table.from_batches(held, schema), level, budget, cap, bits, charge, key_cols)
+            at = schema.get_field_index("_level")
+            yield from table.set_column(at, schema.field(at), pa.array(np.full(table.num_rows, level, np.int32))).to_batches()
 
     return run
 
 
-def one_scan(df: DataFrame, target, budget: int, cap: int | None, h: LevelHash, row_key: list[str], fan_in: int = 64, name: str = "synopsis", charge_counts: bool = True) -> DistinctSynopsis:
-    """A single scan: every task keeps a synopsis under the whole budget, fan_in tasks merge them, SQL the rest.
+def merge_rounds(tasks: int, fan_in: int) -> list[int]:
+    """Numbers of merging tasks, round by round, until fan_in are left."""
+    out = []
+    while tasks > fan_in:
+        tasks = -(-tasks // max(fan_in, 2))
+        out.append(tasks)
+    return out or [fan_in]
+
 
+def one_scan(df: DataFrame, target, budget: int, cap: int | None, h: LevelHash, row_key: list[str], fan_in: int = 64, name: str = "synopsis", charge_counts: bool = True, tasks: int | None = None) -> DistinctSynopsis:
+    """A single scan: every task keeps a synopsis under the whole budget, fan_in of them meet in each task of a round, SQL merges the rest.
+
+    tasks: about how many the scan has (None: the square of fan_in); it decides the number of rounds only.
     A task's cost never exceeds the whole's, so its level never passes the final one: nothing that counts is lost.
     """
     target = [target] if isinstance(target, str) else list(target)
@@ -127,10 +159,10 @@ def one_scan(df: DataFrame, target, budget: int, cap: int | None, h: LevelHash,
     source = _present(df, target)
     rows = source.withColumns({"_bucket": h.bucket(source, target), "_key": canonical(source, target), "_pri": priority(source, row_key, h.seed), "_n": F.lit(1).cast("long"), "_level": F.lit(0)})
     local = _local(budget, cap, h.bits, charge_counts, list(row_key))
-    part = rows.mapInPandas(local, rows.schema)
-    # Tasks meet by their number in fan_in merging tasks, which read a stream and hold one synopsis each.
-    meet = F.pmod(F.spark_partition_id(), F.lit(fan_in))
-    merged = part.withColumn("_meet", meet).repartition(fan_in, "_meet").drop("_meet").mapInPandas(local, rows.schema).persist()
+    merged = rows.mapInArrow(local, rows.schema)
+    for width in merge_rounds(tasks or fan_in * fan_in, fan_in):
+        merged = merged.withColumn("_meet", F.pmod(F.spark_partition_id(), F.lit(width))).repartition(width, "_meet").drop("_meet").mapInArrow(local, rows.schema)
+    merged = merged.persist(StorageLevel.DISK_ONLY)  # fan_in synopses at most; lost blocks are computed again
     level = int(merged.agg(F.max("_level")).first()[0] or 0)
     merged_rows = merged.where(h.admits(F.col("_bucket"), level)).withColumn("_lvl", h.level(F.col("_bucket")))
     per = merged_rows.groupBy(*target).agg(F.sum("_n").alias("n_rows"), F.first("_bucket").alias("_bucket"), F.first("_lvl").alias("_lvl"))
@@ -140,26 +172,51 @@ def one_scan(df: DataFrame, target, budget: int, cap: int | None, h: LevelHash,
     return DistinctSynopsis(kept.select(*source.columns, "_bucket", "_lvl", "_pri", "_slot"), counts, meta.with_(cur_level=level))
 
 
+def target_counts(df: DataFrame, targets: list, h: LevelHash) -> DataFrame:
+    """k, v, n_rows, _bucket, _lvl: rows of each value of each target, counted in one scan."""
+    lists = [[t] if isinstance(t, str) else list(t) for t in targets]
+    coded = df.select(F.posexplode(F.array(*[canonical(df, t) for t in lists])).alias("k", "v")).where(F.col("v").isNotNull())
+    per = coded.groupBy("k", "v").agg(F.count(F.lit(1)).alias("n_rows"))
+    return per.withColumn("_bucket", h.bucket(per, ["v"])).withColumn("_lvl", h.level(F.col("_bucket")))
+
+
+def level_costs(per: DataFrame, cap: int | None, charge: bool = True) -> DataFrame:
+    """k, _lvl, cost, n_values: what every level of every target costs, a row for each."""
+    return per.groupBy("k", "_lvl").agg(F.sum(cost_of(F.col("n_rows"), cap, charge)).alias("cost"), F.count(F.lit(1)).alias("n_values"))
+
+
+def level_for(costs: list[tuple[int, int]], budget: int) -> int:
+    """The smallest level at which (level, cost) pairs lie under the budget."""
+    total = 0
+    for level, cost in sorted(costs, reverse=True):
+        total += cost
+        if total >= budget:
+            return level + 1
+    return 0
+
+
 def multi(df: DataFrame, targets: list, budget: int, cap: int | None, seed: int, row_key: list[str], kind: str = "md5_60", share: bool = True) -> dict[str, DistinctSynopsis]:
-    """Several targets: one scan counts them all (a row for each target, grouped at once), one scan fetches rows."""
-    names = ["+".join([t] if isinstance(t, str) else t) for t in targets]
+    """Several targets: one scan counts them all (a row for each target, grouped at once), one scan fetches all their rows.
+
+    Counts and kept rows (the budget's at most) are held on the executors' disks, as every synopsis reads its part of both.
+    """
     lists = [[t] if isinstance(t, str) else list(t) for t in targets]
+    if kind == "linear":
+        raise ValueError("several targets are hashed as text: use md5_60 or xx64")
     each = max((cap or 1) + 2, budget // len(lists)) if share else budget
     h = LevelHash.of(kind, seed)
-    coded = df.select(F.posexplode(F.array(*[canonical(df, t) for t in lists])).alias("k", "v")).where(F.col("v").isNotNull())
-    bucket = F.conv(F.substring(F.md5(F.concat(F.lit(f"{seed}|"), F.col("v"))), 1, 15), 16, 10).cast("long")
-    per = coded.groupBy("k", "v").agg(F.count(F.lit(1)).alias("n_rows")).withColumn("_bucket", bucket).withColumn("_lvl", h.level(F.col("_bucket")))
-    cost = per.groupBy("k", "_lvl").agg(F.sum(F.least(F.col("n_rows"), F.lit(cap)) + F.when(F.col("n_rows") >= cap, 1).otherwise(0)).alias("cost")).collect()
+    per = target_counts(df, lists, h).persist(StorageLevel.DISK_ONLY)
+    cost = level_costs(per, cap).collect()  # a row for each target and level
+    levels = [level_for([(r["_lvl"], r["cost"]) for r in cost if r["k"] == k], each) for k in range(len(lists))]
+    marks = [F.struct(F.lit(k).alias("k"), canonical(df, t).alias("v"), h.bucket(df, t).alias("_bucket")) for k, t in enumerate(lists)]
+    admitted = F.filter(F.array(*[F.when(m["_bucket"] < F.lit(1 << (h.bits - level)), m) for m, level in zip(marks, levels)]), lambda e: e.isNotNull())
+    rows = df.withColumn("_e", F.explode(admitted)).withColumns({"_k": F.col("_e.k"), "_v": F.col("_e.v"), "_bucket": F.col("_e._bucket"), "_pri": priority(df, row_key, seed)}).drop("_e")
+    rows = bottom_t(rows.withColumn("_lvl", h.level(F.col("_bucket"))), ["_k", "_v"], cap, row_key).persist(StorageLevel.DISK_ONLY)
     out = {}
-    for k, (name, t) in enumerate(zip(names, lists)):
-        by, total, level = {r["_lvl"]: r["cost"] for r in cost if r["k"] == k}, 0, 0
-        for lvl in range(h.bits, -1, -1):
-            total += by.get(lvl, 0)
-            if total >= each:
-                level = lvl + 1
-                break
-        source = _present(df, t)
-        rows = source.withColumn("_bucket", h.bucket(source, t)).where(h.admits(F.col("_bucket"), level)).withColumns({"_lvl": h.level(F.col("_bucket")), "_pri": priority(source, row_key, seed)})
-        counts = full_counts(value_counts(source.where(h.admits(h.bucket(source, t), level)), t, h), t, cap)
-        out[name] = DistinctSynopsis(bottom_t(rows, t, cap, row_key), counts, Meta(name, t, list(row_key), each, cap, level, h.kind, seed, h.bits))
+    for k, (t, level) in enumerate(zip(lists, levels)):
+        mine = rows.where(F.col("_k") == k)
+        named = mine.where("_slot = 1").select("_v", *t)
+        counts = per.where((F.col("k") == k) & (F.col("_lvl") >= level)).join(named, F.col("v") == F.col("_v"))
+        meta = Meta("+".join(t), t, list(row_key), each, cap, level, h.kind, seed, h.bits)
+        out["+".join(t)] = DistinctSynopsis(mine.drop("_k", "_v").select(*df.columns, "_bucket", "_lvl", "_pri", "_slot"), full_counts(counts, t, cap), meta)
     return out

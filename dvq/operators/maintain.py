@@ -10,7 +10,8 @@ from __future__ import annotations
 
 import random
 
-import pandas as pd
+import pyarrow as pa
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame, Window, functions as F
 
 from ..functions.hashing import priority
@@ -40,7 +41,8 @@ def apply(syn: DistinctSynopsis, feed: DataFrame, batch_id: int | None = None) -
         admitted = admitted.where(F.col(c).isNotNull())
     bucket = h.bucket(admitted, target)
     admitted = admitted.withColumn("_bucket", bucket).where(h.admits(F.col("_bucket"), m.cur_level))  # almost all end here
-    net = net_changes(admitted, key).withColumns({"_lvl": h.level(F.col("_bucket")), "_pri": priority(admitted, key, m.seed)}).persist()
+    net = net_changes(admitted, key).withColumns({"_lvl": h.level(F.col("_bucket")), "_pri": priority(admitted, key, m.seed)}).persist(StorageLevel.DISK_ONLY)
+    held = [net]
     dels, adds = net.where("op = 'D'"), net.where("op = 'I'")
     delta = net.groupBy(*target).agg(F.sum(F.when(F.col("op") == "I", 1).otherwise(0)).alias("_adds"), F.sum(F.when(F.col("op") == "D", 1).otherwise(0)).alias("_dels"), F.first("_bucket").alias("_b"), F.first("_lvl").alias("_l"))
     counts = syn.counts.join(delta, target, "full").select(
@@ -54,7 +56,8 @@ def apply(syn: DistinctSynopsis, feed: DataFrame, batch_id: int | None = None) -
         F.coalesce("coin", F.lit(False)).alias("coin"),
         F.coalesce("owed_in", F.lit(0)).cast("long").alias("owed_in"),
         F.coalesce("owed_out", F.lit(0)).cast("long").alias("owed_out"),
-    ).persist()
+    ).persist(StorageLevel.DISK_ONLY)
+    held.append(counts)
     # By coin: values that had deletions while some of their rows were not kept, now or before.
     by_coin = F.col("coin") | ((F.col("_dels") > 0) & (F.col("_before") > F.col("_kept")))
     special = counts.where(by_coin & (F.col("_adds") + F.col("_dels") > 0))
@@ -69,21 +72,28 @@ def apply(syn: DistinctSynopsis, feed: DataFrame, batch_id: int | None = None) -
         columns = [*source, "_bucket", "_lvl", "_pri", "_slot"]
         schema = both.select(*columns, F.col("_before").alias("n_rows"), "owed_in", "owed_out", F.lit(False).alias("_row")).schema
 
-        def one_value(pdf: pd.DataFrame) -> pd.DataFrame:
-            pdf = pdf.sort_values(["_seq", "_what", "_pri"], kind="stable").reset_index(drop=True)
-            names = list(map(tuple, pdf[key].astype(str).to_numpy()))
-            old = [names[i] for i in pdf.index[pdf["_what"] == "K"]]
-            rng = random.Random("|".join([str(m.seed), str(m.version), *map(str, pdf.loc[0, target])]))
-            state = Pairing(cap, int(pdf["_before"][0]), old, int(pdf["owed_in"][0]), int(pdf["owed_out"][0]), rng)
-            for i in pdf.index[pdf["_what"] != "K"]:
-                (state.delete if pdf.at[i, "_what"] == "D" else state.insert)(names[i])
-            last = {n: i for i, n in enumerate(names) if pdf.at[i, "_what"] != "D"}
-            out = pdf.loc[[last[n] for n in state.kept]].assign(_row=True)
-            if not len(out):
-                out = pdf.iloc[:1].assign(_row=False)
-            return out.assign(n_rows=state.n, owed_in=state.owed_in, owed_out=state.owed_out, _slot=range(1, len(out) + 1))[[f.name for f in schema]]
-
-        done = both.groupBy(*target).applyInPandas(one_value, schema).persist()
+        names_of, outcome = [f.name for f in schema], ("n_rows", "owed_in", "owed_out", "_slot", "_row")
+
+        def one_value(table: pa.Table) -> pa.Table:  # rows stay in Arrow: only their places are decided here
+            table = table.sort_by([(c, "ascending") for c in ("_seq", "_what", "_pri")])
+            what = table.column("_what").to_pylist()
+            names = [tuple(map(str, r)) for r in zip(*(table.column(c).to_pylist() for c in key))]
+            start = [table.column(c)[0].as_py() for c in ("_before", "owed_in", "owed_out")]
+            rng = random.Random("|".join([str(m.seed), str(m.version), *[str(table.column(c)[0].as_py()) for c in target]]))
+            state = Pairing(cap, start[0], [n for n, w in zip(names, what) if w == "K"], start[1], start[2], rng)
+            for n, w in zip(names, what):
+                if w != "K":
+                    (state.delete if w == "D" else state.insert)(n)
+            last = {n: i for i, (n, w) in enumerate(zip(names, what)) if w != "D"}
+            places = [last[n] for n in state.kept]
+            out = table.take(pa.array(places or [0], pa.int64()))
+            size = out.num_rows
+            new = {"n_rows": [state.n] * size, "owed_in": [state.owed_in] * size, "owed_out": [state.owed_out] * size, "_slot": range(1, size + 1), "_row": [bool(places)] * size}
+            kinds = {"_slot": pa.int32(), "_row": pa.bool_()}
+            return pa.table([pa.array(list(new[c]), kinds.get(c, pa.int64())) if c in outcome else out.column(c) for c in names_of], names=names_of)
+
+        done = both.groupBy(*target).applyInArrow(one_value, schema).persist(StorageLevel.DISK_ONLY)
+        held.append(done)
         coin_rows = done.where("_row").select(*columns)
         coin_counts = done.groupBy(*target).agg(F.first("_bucket").alias("_bucket"), F.first("_lvl").alias("_lvl"), F.first("n_rows").alias("n_rows"), F.sum(F.col("_row").cast("int")).cast("int").alias("n_kept"), (F.first("owed_in") + F.first("owed_out") >= 0).alias("coin"), F.first("owed_in").alias("owed_in"), F.first("owed_out").alias("owed_out")).where("n_rows > 0")
         more = m.more | {"coins": True}
@@ -99,7 +109,18 @@ def apply(syn: DistinctSynopsis, feed: DataFrame, batch_id: int | None = None) -
     if coin_counts is not None:
         rows, new_counts = rows.select(*coin_rows.columns).unionByName(coin_rows), new_counts.unionByName(coin_counts.select(*new_counts.columns))
     meta = m.with_(version=m.version + 1, last_batch_id=m.last_batch_id if batch_id is None else batch_id, more=more)
-    return DistinctSynopsis(rows, new_counts, meta).raised(choose_level(new_counts, meta))
+    out = DistinctSynopsis(rows, new_counts, meta).raised(choose_level(new_counts, meta))
+    _held[id(out)] = held
+    return out
+
+
+_held: dict[int, list[DataFrame]] = {}
+
+
+def release(syn: DistinctSynopsis) -> None:
+    """Frees what a batch has held on the executors' disks, once its outcome is stored; without it the tables last as long as the session."""
+    for df in _held.pop(id(syn), []):
+        df.unpersist()
 
 
 def insert(syn: DistinctSynopsis, rows: DataFrame, batch_id: int | None = None) -> DistinctSynopsis:

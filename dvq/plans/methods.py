@@ -11,7 +11,7 @@ from ..sources.tables import table
 from . import oracles
 from .catalog import Catalog
 from .rewrite import DistinctQuery, answer
-from .workloads import LINE_KEY, W1, W3, Size, Workload, of, words
+from .workloads import DUCK_WORDS, LINE_KEY, W1, W3, Size, Workload, of, words
 
 ORDERS, LINES = "SELECT * FROM orders", "SELECT * FROM lineitem"
 SINCE = W1.preds["since"]
@@ -86,7 +86,7 @@ def _rows(spark, sf):
 
 @register("syn_one_scan_lineitem", f"WITH {duck_lines()} {ROWS_SQL}")
 def _one_scan(spark, sf):
-    got = build.one_scan(table(spark, sf, "lineitem").repartition(6), "l_partkey", LB, LT, MD5, list(LINE_KEY), fan_in=2)
+    got = build.one_scan(table(spark, sf, "lineitem"), "l_partkey", LB, LT, MD5, list(LINE_KEY), fan_in=4, tasks=16)
     return got.rows.select(*LINE_KEY, F.col("_slot").alias("slot"))
 
 
@@ -211,6 +211,69 @@ def _multi(spark, sf):
     return out
 
 
+MANY = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_returnflag", "l_linestatus", "l_shipdate"]
+MANY = [[c] for c in MANY] + [[a, b] for i, a in enumerate(MANY) for b in MANY[i + 1 :]] + [["l_orderkey", "l_partkey", c] for c in MANY[2:]]
+SWEEP, SWEEP_SHARE, SWEEP_CAP = (1, 2, 4, 8, 16, 32), 0.064, 25
+
+
+def _sweep_sql() -> str:
+    per = " UNION ALL ".join(
+        f"SELECT {i} AS i, '{'+'.join(t)}' AS target, {MD5.duck_level('bucket')} AS lvl, n_rows FROM (SELECT {MD5.duck_bucket(t)} AS bucket, count(*) AS n_rows FROM lineitem GROUP BY {', '.join(t)})" for i, t in enumerate(MANY[: SWEEP[-1]])
+    )
+    ks = ", ".join(f"({k})" for k in SWEEP)
+    return f"""WITH by_value AS ({per}),
+costs AS (SELECT i, target, lvl, count(*) AS n, sum(least(n_rows, {SWEEP_CAP}) + CASE WHEN n_rows >= {SWEEP_CAP} THEN 1 ELSE 0 END) AS c FROM by_value GROUP BY ALL),
+grid AS (SELECT k, i, target, lvl, n, greatest({SWEEP_CAP + 2}, CAST(floor({SWEEP_SHARE} * (SELECT count(*) FROM lineitem)) AS BIGINT) // k) AS b, sum(c) OVER (PARTITION BY k, i ORDER BY lvl DESC) AS above FROM costs JOIN (VALUES {ks}) v(k) ON i < k),
+cur AS (SELECT k, i, any_value(b) AS b, coalesce(max(CASE WHEN above >= b THEN lvl + 1 END), 0) AS cur_level FROM grid GROUP BY k, i),
+est AS (SELECT k, i, target, any_value(c.b) AS budget, any_value(cur_level) AS cur_level, coalesce(sum(n) FILTER (WHERE lvl >= cur_level), 0)::BIGINT * (1::BIGINT << any_value(cur_level)) AS estimate, sum(n)::BIGINT AS exact FROM grid JOIN cur c USING (k, i) GROUP BY k, i, target)
+SELECT k, target, budget, cur_level, estimate, exact, round(greatest(estimate / exact, exact / estimate), 4) AS ratio_error FROM est"""
+
+
+@register("multi_sweep", _sweep_sql())
+def _sweep(spark, sf):
+    """Error of each target when 1 to 32 synopses share one space: all targets are counted once, every k takes its levels from these counts."""
+    from pyspark.sql import Window
+
+    from ..functions.metrics import ratio_error
+
+    df = table(spark, sf, "lineitem").select(*LINE_KEY, "l_returnflag", "l_linestatus", "l_shipdate")
+    targets = MANY[: SWEEP[-1]]
+    costs = build.level_costs(build.target_counts(df, targets, MD5), SWEEP_CAP)
+    budget = int(SWEEP_SHARE * df.count())
+    grid = costs.withColumn("n_syn", F.explode(F.array(*[F.lit(k) for k in SWEEP]))).where(F.col("k") < F.col("n_syn"))
+    grid = grid.withColumn("budget", F.greatest(F.lit(SWEEP_CAP + 2), F.floor(F.lit(budget) / F.col("n_syn"))).cast("long"))
+    grid = grid.withColumn("above", F.sum("cost").over(Window.partitionBy("n_syn", "k").orderBy(F.desc("_lvl"))))
+    level = F.coalesce(F.max(F.when(F.col("above") >= F.col("budget"), F.col("_lvl") + 1)).over(Window.partitionBy("n_syn", "k")), F.lit(0))
+    got = grid.withColumn("cur_level", level).groupBy("n_syn", "k", "budget", "cur_level").agg(F.coalesce(F.sum(F.when(F.col("_lvl") >= F.col("cur_level"), F.col("n_values"))), F.lit(0)).alias("kept"), F.sum("n_values").alias("exact"))
+    got = got.withColumn("estimate", F.col("kept") * F.expr("shiftleft(1L, cur_level)"))
+    name = F.element_at(F.array(*[F.lit("+".join(t)) for t in targets]), F.col("k") + 1)
+    return got.select(F.col("n_syn").alias("k"), name.alias("target"), "budget", "cur_level", "estimate", "exact", F.round(ratio_error(F.col("estimate").cast("double"), F.col("exact").cast("double")), 4).alias("ratio_error"))
+
+
+_SHARED = MANY[:8]
+
+
+def _shared_sql() -> str:
+    parts = []
+    for t in _SHARED:
+        parts.append(f"SELECT * FROM (WITH {oracles.build(LINES, t, list(LINE_KEY), '600', SWEEP_CAP, MD5)} SELECT '{'+'.join(t)}' AS target, cur_level, (SELECT count(DISTINCT ({', '.join(t)})) FROM kept WHERE l_quantity <= 25) * (1::BIGINT << cur_level) AS estimate, (SELECT count(DISTINCT ({', '.join(t)})) FROM src WHERE l_quantity <= 25) AS exact FROM cur)")
+    return " UNION ALL ".join(parts)
+
+
+@register("multi_shared_predicate", _shared_sql())
+def _shared(spark, sf):
+    """Eight synopses of one space, built together, under a predicate of their kept rows."""
+    df = table(spark, sf, "lineitem")
+    got = build.multi(df, _SHARED, 600 * len(_SHARED), SWEEP_CAP, MD5.seed, list(LINE_KEY))
+    exact = df.where("l_quantity <= 25").agg(*[F.countDistinct(*t).alias(f"x{i}") for i, t in enumerate(_SHARED)])
+    exact = exact.select(F.explode(F.array(*[F.struct(F.lit("+".join(t)).alias("target"), F.col(f"x{i}").alias("exact")) for i, t in enumerate(_SHARED)])).alias("e")).select("e.*")
+    out = None
+    for name, syn in got.items():
+        one = estimate.count_distinct(syn, "l_quantity <= 25").select(F.lit(name).alias("target"), "cur_level", "estimate")
+        out = one if out is None else out.unionByName(one)
+    return out.join(F.broadcast(exact), "target")
+
+
 @register("composite_part_supp", f"WITH {duck_lines(target=['l_partkey', 'l_suppkey'])} SELECT (SELECT count(*) FROM counts) * (1::BIGINT << cur_level) AS estimate, cur_level, (SELECT count(*) FROM by_value) AS exact FROM cur")
 def _composite(spark, sf):
     syn = lines_syn(spark, sf, target=["l_partkey", "l_suppkey"])
@@ -449,6 +512,79 @@ def _r8(spark, sf):
     return field_mean(both).select(F.round("mean_rel_error", 4).alias("mean_rel_error"))
 
 
+# Stored reports by size: every field, five sizes, seven seeds.
+REPORT_SIZES = (0.01, 0.02, 0.05, 0.1, 0.25)
+REPORTS = Workload("reports", lambda spark, sf: reports.sessions(table(spark, sf, "events")), _SESS, "session", ("event_id",), sizes=tuple(Size(share=s, cap=25) for s in REPORT_SIZES))
+ORDER_FIELDS = {"orders": "count(*)", "mean_lines": "avg(n)", "max_lines": "max(n)", "mean_quantity": "avg(quantity)", "mean_price": "avg(price)", "returned_share": "avg(returned)"}
+ORDERS_AS_SESSIONS = Workload("orders_as_sessions", of("lineitem"), LINES, "l_orderkey", LINE_KEY, sizes=REPORTS.sizes)
+
+
+def _errors(est: DataFrame, exact: DataFrame) -> DataFrame:
+    """B, seed, field, estimate, exact and the relative error of each field."""
+    from ..functions.metrics import rel_error
+
+    both = est.withColumnRenamed("value", "estimate").join(F.broadcast(exact.withColumnRenamed("value", "exact")), "field")
+    return both.withColumn("rel_error", rel_error(F.col("estimate"), F.col("exact")))
+
+
+def report_errors(df: DataFrame) -> DataFrame:
+    """The errors of all fields at every size and seed, in one plan over one count by session."""
+    from . import workloads
+
+    kept = workloads.kept_rows(df, REPORTS)
+    keys = ("seed", "B", "cur_level")
+    per = kept.withColumn("session", F.concat_ws("|", "session", *keys)).withColumn("_k", F.struct(*keys))
+    per = reports.per_session(per, F.first("_k").alias("_k")).select("*", "_k.*")
+    got = reports.fields(per, 1, keys)
+    scaled = F.when(F.col("field").isin("sessions", "events"), F.col("value") * F.expr("shiftleft(1L, cur_level)")).otherwise(F.col("value"))
+    return _errors(got.select("seed", "B", "field", scaled.alias("value")), reports.exact_report(df))
+
+
+def _report_sql() -> str:
+    per = _PER.format(rows="src")[len("per AS (") : -1]
+    kept = _PER.format(rows="kept")[len("per AS (") : -1].replace("SELECT session", "SELECT seed, B, any_value(cur_level) AS cur_level, session").replace("GROUP BY session", "GROUP BY seed, B, t, session")
+    values = {"sessions": "count(*)", "events": "sum(n)", "mean_events": "avg(n)", "mean_seconds": "avg(seconds)", "max_seconds": "max(seconds)", "error_share": "avg(has_error)", "purchase_share": "avg(has_purchase)", "mean_bought": "avg(bought)", "mean_to_purchase": "avg(to_purchase)"}
+    est = " UNION ALL ".join(f"SELECT seed, B, '{f}' AS field, ({e}{' * (1::BIGINT << any_value(cur_level))' if f in ('sessions', 'events') else ''})::DOUBLE AS estimate FROM mine GROUP BY seed, B" for f, e in values.items())
+    exact = " UNION ALL ".join(f"SELECT '{f}' AS field, ({e})::DOUBLE AS exact FROM whole" for f, e in values.items())
+    return f"WITH {oracles.grid(REPORTS)}, mine AS ({kept}), whole AS ({per}), est AS ({est}), ex AS ({exact}), errors AS (SELECT *, CASE WHEN exact = 0 THEN CASE WHEN estimate = 0 THEN 0.0 END ELSE abs(estimate - exact) / abs(exact) END AS rel_error FROM est JOIN ex USING (field))"
+
+
+@register("report_sweep_fields", f"{_report_sql()} SELECT B, field, round(avg(rel_error), 4) AS mean_error, round(max(rel_error), 4) AS worst_error FROM errors GROUP BY B, field")
+def _rs1(spark, sf):
+    """Error of every field by the synopsis's size, over seven seeds."""
+    got = report_errors(REPORTS.source(spark, sf))
+    return got.groupBy("B", "field").agg(F.round(F.avg("rel_error"), 4).alias("mean_error"), F.round(F.max("rel_error"), 4).alias("worst_error"))
+
+
+@register("report_sweep_mean", f"{_report_sql()} SELECT B, round(avg(rel_error), 4) AS mean_rel_error FROM errors GROUP BY B")
+def _rs2(spark, sf):
+    """Mean error over fields and seeds by the synopsis's size."""
+    from ..functions.metrics import field_mean
+
+    return field_mean(report_errors(REPORTS.source(spark, sf)), "B").withColumn("mean_rel_error", F.round("mean_rel_error", 4))
+
+
+def _order_sql() -> str:
+    per = "SELECT {k}l_orderkey, count(*) AS n, sum(l_quantity) AS quantity, sum(l_extendedprice) AS price, max((l_returnflag = 'R')::INT) AS returned FROM {t} GROUP BY {k2}l_orderkey"
+    est = " UNION ALL ".join(f"SELECT seed, B, '{f}' AS field, ({e}{' * (1::BIGINT << any_value(cur_level))' if f == 'orders' else ''})::DOUBLE AS estimate FROM mine GROUP BY seed, B" for f, e in ORDER_FIELDS.items())
+    exact = " UNION ALL ".join(f"SELECT '{f}' AS field, ({e})::DOUBLE AS exact FROM whole" for f, e in ORDER_FIELDS.items())
+    mine = per.format(k="seed, B, any_value(cur_level) AS cur_level, ", k2="seed, B, t, ", t="kept")
+    return f"WITH {oracles.grid(ORDERS_AS_SESSIONS)}, mine AS ({mine}), whole AS ({per.format(k='', k2='', t='src')}), est AS ({est}), ex AS ({exact}) SELECT B, field, round(avg(abs(estimate - exact) / exact), 4) AS mean_error FROM est JOIN ex USING (field) GROUP BY B, field"
+
+
+@register("report_sweep_orders", _order_sql())
+def _rs3(spark, sf):
+    """The same over orders, each taken as a session of its lines."""
+    from . import workloads
+
+    df = table(spark, sf, "lineitem")
+    per = lambda rows, *keys: rows.groupBy(*keys, "l_orderkey").agg(F.count(F.lit(1)).alias("n"), F.sum("l_quantity").alias("quantity"), F.sum("l_extendedprice").alias("price"), F.max((F.col("l_returnflag") == "R").cast("int")).alias("returned"))
+    values = lambda rows, *keys: rows.groupBy(*keys).agg(*[F.expr(e).cast("double").alias(f) for f, e in ORDER_FIELDS.items()]).unpivot(list(keys), list(ORDER_FIELDS), "field", "value")
+    got = values(per(workloads.kept_rows(df, ORDERS_AS_SESSIONS), "seed", "B", "cur_level"), "seed", "B", "cur_level")
+    got = got.withColumn("value", F.when(F.col("field") == "orders", F.col("value") * F.expr("shiftleft(1L, cur_level)")).otherwise(F.col("value"))).drop("cur_level")
+    return _errors(got, values(per(df))).groupBy("B", "field").agg(F.round(F.avg("rel_error"), 4).alias("mean_error"))
+
+
 # Trials: means, tails, coverage, factors.
 @register("trials_w3", f"SELECT method, pred, B, round(avg(ratio_error), 4) AS mean_ratio, round(quantile_cont(ratio_error, 0.95), 4) AS p95_ratio, max(ratio_error) AS worst_ratio FROM ({oracles.compare(W3)}) GROUP BY ALL")
 def _trials(spark, sf):
@@ -479,6 +615,36 @@ def _a4(spark, sf):
     return coverage(workloads.compare(spark, sf, A4).where("method = 'synopsis'"), 0.25, "B")
 
 
+A4_W1 = Workload("a4_w1", of("orders"), ORDERS, "o_custkey", ("o_orderkey",), {"since": SINCE}, tuple(Size(rows=b, cap=t) for t, b in _GUARANTEED))
+
+
+@register("a4_coverage_w1", f"SELECT B, avg((abs(estimate - exact) / exact <= 0.25)::INT) AS covered FROM ({oracles.compare(A4_W1)}) WHERE method = 'synopsis' GROUP BY ALL")
+def _a4_w1(spark, sf):
+    from ..functions.metrics import coverage
+    from . import workloads
+
+    return coverage(workloads.compare(spark, sf, A4_W1).where("method = 'synopsis'"), 0.25, "B")
+
+
+@register("factor_w3", f"WITH e AS (SELECT method, pred, B, avg(ratio_error) AS m FROM ({oracles.compare(W3)}) GROUP BY ALL), s AS (SELECT pred, B, m FROM e WHERE method = 'synopsis') SELECT method, pred, B, round(CASE WHEN s.m = 1 THEN CASE WHEN e.m > 1 THEN 'inf'::DOUBLE ELSE 1 END ELSE (e.m - 1) / (s.m - 1) END, 3) AS factor FROM e JOIN s USING (pred, B) WHERE method <> 'synopsis'")
+def _factor(spark, sf):
+    """How many times larger the percentage error of a row sample's estimator is than the synopsis's."""
+    from . import workloads
+
+    e = workloads.compare(spark, sf, W3).groupBy("method", "pred", "B").agg(F.avg("ratio_error").alias("m"))
+    s = e.where("method = 'synopsis'").select("pred", "B", F.col("m").alias("s"))
+    factor = F.when(F.col("s") == 1, F.when(F.col("m") > 1, F.lit(float("inf"))).otherwise(F.lit(1.0))).otherwise((F.col("m") - 1) / (F.col("s") - 1))
+    return e.where("method <> 'synopsis'").join(s, ["pred", "B"]).select("method", "pred", "B", F.round(factor, 3).alias("factor"))
+
+
+@register("nulls_one_scan", f"WITH {oracles.build('SELECT * REPLACE (CASE WHEN l_linenumber = 1 THEN NULL ELSE l_suppkey + 1152921504606846976 END AS l_suppkey) FROM lineitem', ['l_partkey'], ['l_orderkey', 'l_partkey', 'l_linenumber', 'l_extendedprice'], str(LB), LT, MD5)} SELECT l_partkey, l_suppkey, slot::INT AS slot FROM kept")
+def _nulls(spark, sf):
+    """A single scan over integers above 2^53 beside nulls."""
+    df = table(spark, sf, "lineitem").withColumn("l_suppkey", F.when(F.col("l_linenumber") != 1, F.col("l_suppkey") + (1 << 60)))
+    got = build.one_scan(df, "l_partkey", LB, LT, MD5, ["l_orderkey", "l_partkey", "l_linenumber", "l_extendedprice"])
+    return got.rows.select("l_partkey", "l_suppkey", F.col("_slot").alias("slot"))
+
+
 @register("cap_reservoir", "SELECT l_suppkey, least(count(*), 20) AS n FROM lineitem GROUP BY l_suppkey")
 def _reservoir(spark, sf):
     got = build.reservoir(table(spark, sf, "lineitem").select(*LINE_KEY), ["l_suppkey"], 20, list(LINE_KEY))
@@ -498,11 +664,19 @@ COIN_RATE, FIRST_COME, TAIL = 0.02, 500, 2000
 
 
 def coin() -> F.Column:
-    """A number in [0, 1) for each word, from its place."""
-    return F.pmod(F.xxhash64(F.lit("coin"), "doc_id", "pos"), F.lit(1 << 30)) / (1 << 30)
-
-
-@register("control_coin_flip", None)
+    """A number from 0 to 2^60 - 1 for each word, from its place."""
+    return F.conv(F.substring(F.md5(F.concat_ws("|", F.lit("coin"), F.col("doc_id").cast("string"), F.col("pos").cast("string"))), 1, 15), 16, 10).cast("long")
+
+
+@register(
+    "control_coin_flip",
+    f"""WITH w AS MATERIALIZED ({DUCK_WORDS}),
+per AS (SELECT word, count(*) AS n, min(CAST('0x' || substr(md5('coin|' || doc_id || '|' || pos), 1, 15) AS BIGINT)) < {int(COIN_RATE * (1 << 60))} AS coin_flip, row_number() OVER (ORDER BY min((doc_id, pos))) <= {FIRST_COME} AS first_come, true AS everything FROM w GROUP BY word),
+late AS (SELECT DISTINCT word FROM (SELECT word FROM w ORDER BY doc_id DESC, pos DESC LIMIT {TAIL})),
+each AS (SELECT 'coin_flip' AS control, n, word, coin_flip AS held FROM per UNION ALL SELECT 'first_come', n, word, first_come FROM per UNION ALL SELECT 'all', n, word, everything FROM per)
+SELECT control, round(coalesce(avg(n) FILTER (WHERE held), 0), 6) AS mean_rows, round((count(*) FILTER (WHERE held AND l.word IS NOT NULL))::DOUBLE / count(*) FILTER (WHERE l.word IS NOT NULL), 6) AS late_share
+FROM each LEFT JOIN late l USING (word) GROUP BY control""",
+)
 def _n2(spark, sf):
     """Share of frequent values held by both ways of sampling: a coin for each row, and the first to come.
 
@@ -513,11 +687,11 @@ def _n2(spark, sf):
     """
     rows = words(spark, sf)
     place = F.struct("doc_id", "pos")
-    per = rows.groupBy("word").agg(F.count(F.lit(1)).alias("n"), (F.min(coin()) < COIN_RATE).alias("coin_flip"), F.min(place).alias("_first"))
+    per = rows.groupBy("word").agg(F.count(F.lit(1)).alias("n"), (F.min(coin()) < int(COIN_RATE * (1 << 60))).alias("coin_flip"), F.min(place).alias("_first"))
     early = per.orderBy("_first").limit(FIRST_COME).select("word", F.lit(True).alias("first_come"))
     last = rows.orderBy(F.desc("doc_id"), F.desc("pos")).limit(TAIL).select("word").distinct().withColumn("_late", F.lit(True))
     per = per.join(F.broadcast(early), "word", "left").join(F.broadcast(last), "word", "left").withColumn("all", F.lit(True))
     held = [F.struct(F.lit(c).alias("control"), F.coalesce(c, F.lit(False)).alias("held")) for c in ("coin_flip", "first_come", "all")]
     each = per.select("n", F.coalesce("_late", F.lit(False)).alias("late"), F.explode(F.array(*held)).alias("e")).select("n", "late", "e.control", "e.held")
     mean = F.coalesce(F.avg(F.when(F.col("held"), F.col("n"))), F.lit(0.0))
-    return each.groupBy("control").agg(mean.alias("mean_rows"), (F.count_if(F.col("held") & F.col("late")) / F.count_if(F.col("late"))).alias("late_share"))
+    return each.groupBy("control").agg(F.round(mean, 6).alias("mean_rows"), F.round(F.count_if(F.col("held") & F.col("late")) / F.count_if(F.col("late")), 6).alias("late_share"))

@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass, field
 
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from ..functions import metrics
@@ -43,6 +44,7 @@ class Workload:
     kind: str = "md5_60"
     bits: int = 31
     charge: bool = True
+    derived: bool = False  # the source is computed: it is held on the executors' disks while a comparison reads it several times
 
 
 def of(name: str) -> Callable[[SparkSession, str], DataFrame]:
@@ -96,7 +98,8 @@ def levels(df: DataFrame, w: Workload, seeds, n: int) -> DataFrame:
     bits = w.bits if w.kind == "linear" else 60
     per = df.where(F.col(w.target).isNotNull()).groupBy(w.target).agg(F.count(F.lit(1)).alias("n_rows"))
     per = per_seed(per, w, seeds).withColumn("_lvl", LevelHash(w.kind, 0, bits).level(F.col("_bucket")))
-    grid = F.explode(F.array(*[F.struct(F.lit(s.budget(n)).cast("long").alias("B"), F.lit(s.t(n)).alias("t")) for s in w.sizes]))
+    sizes = sorted({(s.budget(n), s.t(n)) for s in w.sizes})  # sizes may meet at the number of rows
+    grid = F.explode(F.array(*[F.struct(F.lit(b).cast("long").alias("B"), F.lit(t).alias("t")) for b, t in sizes]))
     cost = per.select("seed", "_lvl", "n_rows", grid.alias("s")).select("seed", "_lvl", "n_rows", "s.B", "s.t")
     size = F.least("n_rows", "t") + (F.when(F.col("n_rows") >= F.col("t"), 1).otherwise(0) if w.charge else F.lit(0))
     cost = cost.groupBy("seed", "B", "t", "_lvl").agg(F.sum(size).alias("c"))
@@ -104,15 +107,20 @@ def levels(df: DataFrame, w: Workload, seeds, n: int) -> DataFrame:
     return cost.withColumn("above", above).groupBy("seed", "B", "t").agg(F.coalesce(F.max(F.when(F.col("above") >= F.col("B"), F.col("_lvl") + 1)), F.lit(0)).alias("cur_level"))
 
 
-def synopsis_estimates(df: DataFrame, w: Workload, seeds=SEEDS, n: int | None = None) -> DataFrame:
-    """pred, seed, B, t, cur_level, kept_rows, estimate."""
+def kept_rows(df: DataFrame, w: Workload, seeds=SEEDS, n: int | None = None) -> DataFrame:
+    """The rows that the synopsis of every seed and size keeps, with seed, B, t and cur_level."""
     n = df.count() if n is None else n
     bits = w.bits if w.kind == "linear" else 60
     cur = levels(df, w, seeds, n)
     rows = per_seed(df.where(F.col(w.target).isNotNull()), w, seeds).join(F.broadcast(cur), "seed").where(F.col("_bucket") < F.expr(f"shiftleft(1L, {bits} - cur_level)"))
     pri = F.md5(F.concat(F.lit("row"), F.col("seed").cast("string"), F.lit("|"), canonical(df, list(w.row_key))))
     slot = F.row_number().over(Window.partitionBy("seed", "B", "t", w.target).orderBy("_pri", *w.row_key))
-    kept = rows.withColumn("_pri", pri).withColumn("_slot", slot).where(F.col("_slot") <= F.col("t"))
+    return rows.withColumn("_pri", pri).withColumn("_slot", slot).where(F.col("_slot") <= F.col("t"))
+
+
+def synopsis_estimates(df: DataFrame, w: Workload, seeds=SEEDS, n: int | None = None) -> DataFrame:
+    """pred, seed, B, t, cur_level, kept_rows, estimate."""
+    kept = kept_rows(df, w, seeds, n)
     names = list(w.preds)
     aggs = [F.countDistinct(F.when(F.expr(p), F.col(w.target))).alias(f"p{i}") for i, p in enumerate(w.preds.values())]
     got = kept.groupBy("seed", "B", "t", "cur_level").agg(F.count(F.lit(1)).alias("kept_rows"), *aggs)
@@ -141,7 +149,7 @@ def exact(df: DataFrame, w: Workload) -> DataFrame:
 
 def compare(spark: SparkSession, sf_dir: str, w: Workload, seeds=SEEDS) -> DataFrame:
     """method, pred, B, seed, estimate, exact, ratio_error."""
-    df = w.source(spark, sf_dir)
+    df = w.source(spark, sf_dir).persist(StorageLevel.DISK_ONLY) if w.derived else w.source(spark, sf_dir)
     n = df.count()
     syn = synopsis_estimates(df, w, seeds, n).select("pred", "seed", "B", F.lit("synopsis").alias("method"), "estimate")
     both = syn.unionByName(sample_estimates(df, w, seeds, n)).join(F.broadcast(exact(df, w)), "pred")
@@ -165,13 +173,20 @@ W3 = Workload("w3", of("lineitem"), "SELECT * FROM lineitem", "l_partkey", LINE_
 W4 = {n: Workload(f"w4_{n}", ranged(n, 1.0, 200), duck_zipf(1.0, 200, f"(SELECT range AS id FROM range({n}))", ("id",)), "v", ("id",), sizes=(Size(share=0.02, cap=10),)) for n in (10_000, 20_000, 40_000)}
 W5 = Workload("w5", of("lineitem"), "SELECT * FROM lineitem", "l_orderkey", LINE_KEY, sizes=tuple(Size(share=s, cap_max=25) for s in (0.002, 0.004, 0.008, 0.016, 0.032, 0.064)))
 W6 = {k: Workload(f"w6_k{k}", of("lineitem"), "SELECT * FROM lineitem", "l_partkey", LINE_KEY, {"some": "l_quantity <= 25"}, (Size(share=0.064 / k),)) for k in (1, 2, 4, 8, 16, 32)}
-W7 = Workload("w7", words, DUCK_WORDS, "word", ("doc_id", "pos"), sizes=thirds(500, 1000, 2000, 4000, 8000, 20_000))
+W7 = Workload("w7", words, DUCK_WORDS, "word", ("doc_id", "pos"), sizes=thirds(500, 1000, 2000, 4000, 8000, 20_000), derived=True)
 W8 = Workload("w8", of("lineitem"), "SELECT * FROM lineitem", "l_partkey", LINE_KEY, {"above": "l_partkey >= 820 AND l_returnflag <> 'R'"}, thirds(1000, 2000, 4000, 8000, 16_000, 32_000))
 W9A = Workload("w9a", of("customer"), "SELECT * FROM customer", "c_nationkey", ("c_custkey",), {"any": "(c_mktsegment = 'BUILDING' OR c_mktsegment = 'MACHINERY' OR c_mktsegment = 'FURNITURE') AND c_acctbal < 1500"}, (Size(share=0.1, cap=25), Size(share=0.4, cap=50)))
 W9B = Workload("w9b", of("documents"), "SELECT * FROM documents", "source", ("doc_id",), {"any": "lang = 'de' OR lang = 'es' OR lang = 'fr'"}, (Size(share=0.2, cap=10), Size(share=0.5, cap=25)))
 W16 = Workload("w16", of("pages"), "SELECT * FROM pages", "url", ("page_id",), sizes=(Size(share=0.2),))
 A1 = {t: Workload(f"a1_t{t}", of("lineitem"), "SELECT * FROM lineitem", "l_partkey", LINE_KEY, {"q5": "l_quantity <= 5"}, (Size(share=0.05, cap=t),)) for t in (1, 20, 50, 100, 100_000)}
 A2 = {k: Workload(f"a2_{k}", of("orders"), "SELECT * FROM orders", "o_custkey", ("o_orderkey",), W1.preds, (Size(share=0.05),), kind=k, bits=17) for k in ("linear", "md5_60")}
+A2X = Workload("a2_xx64", of("orders"), "", "o_custkey", ("o_orderkey",), W1.preds, (Size(share=0.05),), kind="xx64")
+A2Z = {k: Workload(f"a2_skew_{k}", zipf_source(0.0, 500), duck_zipf(0.0, 500), "v", LINE_KEY, sizes=(Size(share=0.01, cap=100),), kind=k, bits=9) for k in ("linear", "md5_60")}
+A1B = {t: Workload(f"a1_above_t{t}", of("lineitem"), "SELECT * FROM lineitem", "l_partkey", LINE_KEY, W8.preds, (Size(share=0.05, cap=t),)) for t in (1, 5, 50, 1000)}  # 5: the rule of thumb for 0.4 of the rows, 2 / q
+W2_FULL = {z: Workload(f"w2_full_z{z:g}", ranged(1_000_000, z, 50_000), "", "v", ("id",), sizes=(Size(rows=10_000, cap=100),), derived=True) for z in (0.0, 1.0, 2.0, 3.0)}
+W4_FULL = {n: Workload(f"w4_full_{n}", ranged(n, 1.0, 50_000), "", "v", ("id",), sizes=(Size(share=0.01, cap=100),), derived=True) for n in (100_000, 250_000, 500_000, 1_000_000)}
 A3 = Workload("a3", of("orders"), "SELECT * FROM orders", "o_custkey", ("o_orderkey",), W1.preds, (Size(share=0.05, cap=5),), charge=False)
 
-ALL: dict[str, Workload] = {w.name: w for w in [W1, *W2.values(), W3, *W4.values(), W5, *W6.values(), W7, W8, W9A, W9B, W16, *A1.values(), *A2.values(), A3]}
+ALL: dict[str, Workload] = {w.name: w for w in [W1, *W2.values(), W3, *W4.values(), W5, *W6.values(), W7, W8, W9A, W9B, W16, *A1.values(), *A1B.values(), *A2.values(), *A2Z.values(), A3]}
+#: Without SQL: DuckDB has no xxhash64, and its list of thresholds is too slow over a million rows of 50,000 ranks.
+UNCHECKED: dict[str, Workload] = {w.name: w for w in [A2X, *W2_FULL.values(), *W4_FULL.values()]}

@@ -7,7 +7,7 @@ from .plans import methods, oracles, surface, workloads
 
 def queries() -> dict:
     found = methods.QUERIES | surface.QUERIES
-    found |= {f"cmp_{n}": (lambda spark, sf, w=w: workloads.compare(spark, sf, w)) for n, w in workloads.ALL.items()}
+    found |= {f"cmp_{n}": (lambda spark, sf, w=w: workloads.compare(spark, sf, w)) for n, w in (workloads.ALL | workloads.UNCHECKED).items()}
     return found
 
 

@@ -1,7 +1,8 @@
 """Stored synopses: a folder for each version, rows by level, and a pointer to the current version.
 
 Raising a level only changes the meta data; readers prune the folders of lower
-levels, and ``vacuum`` deletes them later.
+levels, and ``vacuum`` deletes them later.  Pointer and meta data are numbered
+files, of which the last one counts.
 """
 
 from __future__ import annotations
@@ -19,19 +20,29 @@ def _fs(spark: SparkSession, path: str):
 
 
 def _put(spark: SparkSession, path: str, text: str) -> None:
-    """Written beside, then renamed: a reader sees the old or the new text."""
+    """The next numbered file of a folder, written beside and renamed: the one with the largest number counts.
+
+    Nothing is deleted before, so a reader finds the old or the new text at
+    every moment, and so it does after a writer that was lost.
+    """
     fs, p = _fs(spark, path)
-    tmp = spark._jvm.org.apache.hadoop.fs.Path(path + ".new")
-    out = fs.create(tmp, True)
+    number = max(_numbers(spark, path), default=-1) + 1
+    make = spark._jvm.org.apache.hadoop.fs.Path
+    fs.mkdirs(p)
+    out = fs.create(make(f"{path}/_{number}.new"), True)
     out.write(bytearray(text.encode()))
     out.close()
-    fs.delete(p, False)
-    if not fs.rename(tmp, p):
-        raise OSError(f"could not rename to {path}")
+    if not fs.rename(make(f"{path}/_{number}.new"), make(f"{path}/{number:012d}")):
+        raise OSError(f"could not write the next {path}: is there another writer?")
+
+
+def _numbers(spark: SparkSession, path: str) -> list[int]:
+    fs, p = _fs(spark, path)
+    return [int(s.getPath().getName()) for s in fs.listStatus(p) if s.getPath().getName().isdigit()] if fs.exists(p) else []
 
 
 def _get(spark: SparkSession, path: str) -> str:
-    return "\n".join(r[0] for r in spark.read.text(path).collect())
+    return "\n".join(r[0] for r in spark.read.text(f"{path}/{max(_numbers(spark, path)):012d}").collect())
 
 
 def save(syn: DistinctSynopsis, path: str) -> DistinctSynopsis:

@@ -20,7 +20,9 @@ def maintain_stream(stream: DataFrame, path: str, checkpoint: str, **trigger):
         syn = store.load(batch.sparkSession, path)
         if batch_id <= syn.meta.last_batch_id:
             return
-        store.save(maintain.insert(syn, batch, batch_id), path)
+        after = maintain.insert(syn, batch, batch_id)
+        store.save(after, path)
+        maintain.release(after)
 
     return stream.writeStream.foreachBatch(one).option("checkpointLocation", checkpoint).trigger(**(trigger or {"availableNow": True})).start()
 

@@ -5,6 +5,7 @@ import pytest
 from dvq import registry
 from tests.compare import difference, duck
 
+FULL = {n for n in registry.queries() if "_full_" in n}  # up to a million generated rows each; one of them runs
 SLOW = {"cmp_w2_z0.5", "cmp_w2_z1.5", "cmp_w2_z2.5", "cmp_w2_z3.5", "cmp_w2_z2", "cmp_w2_z3", "cmp_w4_40000"}
 QUERIES, SQL = registry.queries(), registry.oracle_sql()
 
@@ -19,7 +20,7 @@ def test_equals_sql(spark, sf, con, name):
     assert difference(QUERIES[name](spark, sf), SQL[name], con) == []
 
 
-@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(SQL)))
+@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(SQL) - FULL | {"cmp_w4_full_100000"}))
 def test_runs(spark, sf, name):
     assert len(QUERIES[name](spark, sf).collect()) > 0
 

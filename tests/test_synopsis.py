@@ -248,3 +248,76 @@ def test_routing(spark, sf):
     assert c.column_ndv("l_suppkey", "l_partkey") > 0 and len(c.compare()) == 5
     with pytest.raises(KeyError):
         Catalog().route("x")
+
+
+BIG = 2**60
+
+
+def with_nulls(spark):
+    """Integers above 2^53 beside nulls, decimals, times, arrays and structs: what a detour over floating point would damage."""
+    rows = [(i, i % 12, None if i % 3 == 0 else BIG + i) for i in range(400)]
+    df = spark.createDataFrame(rows, "rid long, v long, big long")
+    return df.withColumns({"dec": F.expr("CAST(big AS DECIMAL(30,3)) + 0.125"), "at": F.expr("timestamp_ntz'2020-01-01 00:00:00' + make_dt_interval(0, 0, 0, rid)"), "list": F.expr("array(big, rid, null)"), "pair": F.struct("big", "rid"), "flag": F.expr("if(rid % 5 = 0, null, rid % 2 = 0)")})
+
+
+def same_rows(syn_rows, df):
+    """Every kept row is a row of the table, in all columns."""
+    kept = syn_rows.select(*df.columns)
+    return kept.count() > 0 and kept.exceptAll(df).count() == 0
+
+
+def test_values_stay_exact_beside_nulls(spark):
+    df, h = with_nulls(spark), LevelHash.md5_60(5)
+    whole = build.two_phase(df, "v", 60, 5, h, ["rid"])
+    for k, fan_in, tasks in ((4, 2, 9), (6, 8, None)):
+        one = build.one_scan(df.repartition(k), "v", 60, 5, h, ["rid"], fan_in, tasks=tasks)
+        assert same_rows(one.rows, df) and sorted(map(str, one.rows.collect())) == sorted(map(str, whole.rows.select(*one.rows.columns).collect()))
+    kept = build.reservoir(df, ["v"], 10, ["rid"])
+    assert kept.count() == 120 and same_rows(kept, df)
+    after = maintain.delete(build.two_phase(df, "v", 1000, 10, h, ["rid"]), df.where("rid % 4 = 1"))
+    assert same_rows(after.rows, df.where("rid % 4 <> 1"))
+    assert {r["v"]: r["n_rows"] for r in after.counts.collect()} == {r["v"]: r["count"] for r in df.where("rid % 4 <> 1").groupBy("v").count().collect()}
+    maintain.release(after)
+
+
+def test_one_scan_reads_the_files_once(spark, tmp_path):
+    with_nulls(spark).write.parquet(str(tmp_path / "t"))
+    df = spark.read.parquet(str(tmp_path / "t"))
+    syn = build.one_scan(df, "v", 60, 5, LevelHash.md5_60(5), ["rid"], fan_in=2, tasks=8)
+    plan = syn.rows._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("InMemoryRelation") == 1 and plan.index("InMemoryRelation") < plan.index("FileScan parquet")  # one held table, all scans below it
+    assert build.merge_rounds(100_000, 64) == [1563, 25] and build.merge_rounds(3, 64) == [64]
+
+
+def test_several_targets_equal_their_own_builds(spark):
+    df = with_nulls(spark).withColumns({"w": F.expr("rid % 31"), "u": F.expr("IF(rid % 7 = 0, NULL, concat('x', rid % 50))")})
+    targets = ["v", "w", "u", ["v", "u"]]
+    got = build.multi(df, targets, 240, 3, 9, ["rid"])
+    for t in targets:
+        own = build.two_phase(df, t, 60, 3, LevelHash.md5_60(9), ["rid"])
+        syn = got["+".join([t] if isinstance(t, str) else t)]
+        assert syn.meta.cur_level == own.meta.cur_level
+        assert sorted(map(str, syn.rows.select("rid", "big", "_slot").collect())) == sorted(map(str, own.rows.select("rid", "big", "_slot").collect()))
+        assert sorted(map(str, syn.counts.collect())) == sorted(map(str, own.counts.select(*syn.counts.columns).collect()))
+
+
+def test_a_lost_writer_leaves_the_old_version(spark, tmp_path):
+    path = str(tmp_path / "syn")
+    df = with_nulls(spark).select("rid", "v", "big")
+    syn = build.two_phase(df, "v", 60, 5, LevelHash.md5_60(5), ["rid"])
+    store.save(syn, path)
+    (tmp_path / "syn" / "current" / "_1.new").write_text("7")  # written, not renamed
+    assert store.load(spark, path).meta.version == syn.meta.version
+    assert store.load(spark, path).rows.count() == syn.rows.count()
+    assert store.raise_lazy(spark, path, syn.meta.cur_level + 1).meta.cur_level == syn.meta.cur_level + 1
+    assert store.load(spark, path).meta.cur_level == syn.meta.cur_level + 1
+
+
+def test_rescan_trigger_fires(spark):
+    df = table(spark, drawn(3, 900, 300))
+    syn = build.two_phase(df, "v", 60, 3, LevelHash.md5_60(2), ["rid"])
+    assert syn.meta.cur_level > 0 and not maintain.needs_rescan(syn)
+    left = maintain.delete(syn, df.where("v % 10 <> 0"))
+    assert maintain.needs_rescan(left)
+    again = build.two_phase(df.where("v % 10 = 0"), "v", 60, 3, LevelHash.md5_60(2), ["rid"])
+    assert again.meta.cur_level < syn.meta.cur_level and not maintain.needs_rescan(again)
