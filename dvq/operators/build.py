@@ -111,7 +111,8 @@ def _reduced(table: pa.Table, level: int, budget: int, cap: int | None, bits: in
     keep = bucket < (1 << (bits - level))
     if cap is not None:
         keep &= at < cap
-    table = table.set_column(table.schema.get_field_index("_n"), "_n", pa.array(n))
+    place = table.schema.get_field_index("_n")
+    table = table.set_column(place, table.schema.field(place), pa.array(n))
     return table.filter(pa.array(keep)), level
 
 

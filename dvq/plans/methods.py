@@ -664,17 +664,17 @@ COIN_RATE, FIRST_COME, TAIL = 0.02, 500, 2000
 
 
 def coin() -> F.Column:
-    """A number from 0 to 2^60 - 1 for each word, from its place."""
-    return F.conv(F.substring(F.md5(F.concat_ws("|", F.lit("coin"), F.col("doc_id").cast("string"), F.col("pos").cast("string"))), 1, 15), 16, 10).cast("long")
+    """A number in [0, 1) for each word, from its place."""
+    return F.conv(F.substring(F.md5(F.concat_ws("|", F.lit("coin"), F.col("doc_id").cast("string"), F.col("pos").cast("string"))), 1, 15), 16, 10).cast("long").cast("double") / F.lit(float(1 << 60))
 
 
 @register(
     "control_coin_flip",
     f"""WITH w AS MATERIALIZED ({DUCK_WORDS}),
-per AS (SELECT word, count(*) AS n, min(CAST('0x' || substr(md5('coin|' || doc_id || '|' || pos), 1, 15) AS BIGINT)) < {int(COIN_RATE * (1 << 60))} AS coin_flip, row_number() OVER (ORDER BY min((doc_id, pos))) <= {FIRST_COME} AS first_come, true AS everything FROM w GROUP BY word),
+per AS (SELECT word, count(*) AS n, min(CAST('0x' || substr(md5('coin|' || doc_id || '|' || pos), 1, 15) AS BIGINT)::DOUBLE / {float(1 << 60)!r}) < {COIN_RATE}::DOUBLE AS coin_flip, row_number() OVER (ORDER BY min((doc_id, pos))) <= {FIRST_COME} AS first_come, true AS everything FROM w GROUP BY word),
 late AS (SELECT DISTINCT word FROM (SELECT word FROM w ORDER BY doc_id DESC, pos DESC LIMIT {TAIL})),
 each AS (SELECT 'coin_flip' AS control, n, word, coin_flip AS held FROM per UNION ALL SELECT 'first_come', n, word, first_come FROM per UNION ALL SELECT 'all', n, word, everything FROM per)
-SELECT control, round(coalesce(avg(n) FILTER (WHERE held), 0), 6) AS mean_rows, round((count(*) FILTER (WHERE held AND l.word IS NOT NULL))::DOUBLE / count(*) FILTER (WHERE l.word IS NOT NULL), 6) AS late_share
+SELECT control, round(coalesce(avg(n) FILTER (WHERE held), 0), 9) AS mean_rows, round((count(*) FILTER (WHERE held AND l.word IS NOT NULL))::DOUBLE / count(*) FILTER (WHERE l.word IS NOT NULL), 9) AS late_share
 FROM each LEFT JOIN late l USING (word) GROUP BY control""",
 )
 def _n2(spark, sf):
@@ -687,11 +687,11 @@ def _n2(spark, sf):
     """
     rows = words(spark, sf)
     place = F.struct("doc_id", "pos")
-    per = rows.groupBy("word").agg(F.count(F.lit(1)).alias("n"), (F.min(coin()) < int(COIN_RATE * (1 << 60))).alias("coin_flip"), F.min(place).alias("_first"))
+    per = rows.groupBy("word").agg(F.count(F.lit(1)).alias("n"), (F.min(coin()) < COIN_RATE).alias("coin_flip"), F.min(place).alias("_first"))
     early = per.orderBy("_first").limit(FIRST_COME).select("word", F.lit(True).alias("first_come"))
     last = rows.orderBy(F.desc("doc_id"), F.desc("pos")).limit(TAIL).select("word").distinct().withColumn("_late", F.lit(True))
     per = per.join(F.broadcast(early), "word", "left").join(F.broadcast(last), "word", "left").withColumn("all", F.lit(True))
     held = [F.struct(F.lit(c).alias("control"), F.coalesce(c, F.lit(False)).alias("held")) for c in ("coin_flip", "first_come", "all")]
     each = per.select("n", F.coalesce("_late", F.lit(False)).alias("late"), F.explode(F.array(*held)).alias("e")).select("n", "late", "e.control", "e.held")
     mean = F.coalesce(F.avg(F.when(F.col("held"), F.col("n"))), F.lit(0.0))
-    return each.groupBy("control").agg(F.round(mean, 6).alias("mean_rows"), F.round(F.count_if(F.col("held") & F.col("late")) / F.count_if(F.col("late")), 6).alias("late_share"))
+    return each.groupBy("control").agg(F.round(mean, 9).alias("mean_rows"), F.round(F.count_if(F.col("held") & F.col("late")) / F.count_if(F.col("late")), 9).alias("late_share"))

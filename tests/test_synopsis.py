@@ -321,3 +321,9 @@ def test_rescan_trigger_fires(spark):
     assert maintain.needs_rescan(left)
     again = build.two_phase(df.where("v % 10 = 0"), "v", 60, 3, LevelHash.md5_60(2), ["rid"])
     assert again.meta.cur_level < syn.meta.cur_level and not maintain.needs_rescan(again)
+
+
+def test_one_scan_of_many_batches(spark):
+    """A task that reduces its synopsis while rows still come."""
+    df, h = table(spark, drawn(11, 30_000, 900)), LevelHash.md5_60(5)
+    assert state(build.one_scan(df.coalesce(2), "v", 200, 4, h, ["rid"], 2)) == state(build.two_phase(df, "v", 200, 4, h, ["rid"]))
