@@ -35,9 +35,9 @@ from . import kit
 WINDOW, STRIDE = 32, 16
 FEATURES, RANK = 1 << 13, 32
 SKIPPED = 6  # strongest directions (half of all at most), which tell languages and styles apart rather than passages
-ITEM_TEXT, MEMORY_RATE = 16 << 20, 12
+ITEM_TEXT, MEMORY_RATE = 16 << 20, 15
 VECTORS = 4096  # passages and item vectors multiplied at once
-CANDIDATES = 20_000  # looked up at once
+CANDIDATES = 4_000  # looked up at once
 COSINE = 0.45  # of the cosine that a cut-out of the item would have
 WORD_SHARE, LCS_SHARE, ANSWER_SHARE = 0.5, 0.6, 0.5
 BLOCKS = 64
@@ -213,6 +213,13 @@ class Items:
         self.own = [np.unique(c) for c in self.codes]
         self.pairs = np.concatenate([np.int64(i) * len(self.top) + c for i, c in enumerate(self.own)]) if found else np.zeros(0, np.int64)
         self.total = np.array([self.top[c].sum() for c in self.own], np.float32)
+        # A table of 8 to 16 places for each pair tells most other pairs apart without a search.
+        bits = max(10, (8 * len(self.pairs)).bit_length())
+        salt = lambda n, seed: (kit.mix(np.arange(n, dtype=np.uint64) + np.uint64(seed)) >> np.uint64(32)).astype(np.uint32)
+        self.shift, self.item_salt, self.word_salt = np.uint32(max(0, 32 - bits)), salt(len(found), 1 << 40), salt(len(self.top), 1 << 50)
+        self.maybe = np.zeros(1 << min(bits, 32), bool)
+        for i, c in enumerate(self.own):
+            self.maybe[(self.item_salt[i] + self.word_salt[c]) >> self.shift] = True
         vectors, bounds, owner = [], [], []
         for i, t in enumerate(found):
             f = (t % np.uint64(FEATURES)).astype(np.uint16)
@@ -224,16 +231,18 @@ class Items:
         self.vectors = np.concatenate(vectors) if vectors else np.zeros((0, 1), np.float32)
         self.bounds, self.owner = np.array(bounds, np.float32), np.array(owner, np.int64)
 
-    def weight_in(self, item: np.ndarray, cells: np.ndarray) -> np.ndarray:
-        """Weight of each item's words among the cells of its row."""
+    def weight_in(self, item: np.ndarray, cells: np.ndarray, need: np.ndarray) -> np.ndarray:
+        """Weight of each item's words among the cells of its row; 0 where that is surely less than needed."""
         out = np.zeros(len(item), np.float32)
         for k in range(0, len(item), CANDIDATES):
-            part = cells[k : k + CANDIDATES]
-            row, col = np.nonzero(self.top[part] > 0)
-            word = part[row, col]
-            pair = item[k + row] * len(self.top) + word
+            who, part = item[k : k + CANDIDATES], cells[k : k + CANDIDATES]
+            most = self.top[part] * self.maybe[(self.item_salt[who][:, None] + self.word_salt[part]) >> self.shift]
+            able = np.flatnonzero(most.sum(axis=1) + 2e-3 >= need[k : k + CANDIDATES])
+            row, col = np.nonzero(most[able] > 0)
+            word = part[able[row], col]
+            pair = who[able[row]] * len(self.top) + word
             at = np.minimum(np.searchsorted(self.pairs, pair), len(self.pairs) - 1)
-            out[k : k + len(part)] = np.bincount(row, np.where(self.pairs[at] == pair, self.top[word], 0), len(part))
+            out[k + able] = np.bincount(row, np.where(self.pairs[at] == pair, self.top[word], 0), len(able))
         return out
 
     def known(self, item: int, region: np.ndarray) -> list[int]:
@@ -283,7 +292,7 @@ def _search(space, items):
                     if not len(p):
                         continue
                     # Weight of the item's words in the passage's surroundings.
-                    got = q.weight_in(item, around[left[p]])
+                    got = q.weight_in(item, around[left[p]], need[item])
                     for j in np.flatnonzero(got + 1e-3 >= need[item]).tolist():
                         i, d = int(item[j]), int(own[p[j]])
                         size = len(q.codes[i])
