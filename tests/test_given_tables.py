@@ -2,7 +2,7 @@
 
 import pytest
 
-from dvq.plans import workloads
+from dvq.plans import surface, workloads
 
 
 @pytest.mark.parametrize("n", [10_000, 20_000, 40_000])
@@ -10,3 +10,8 @@ def test_w4_repeats_orders(spark, sf, n):
     got = workloads.W4[n].source(spark, sf)
     assert [f.rsplit("/", 1)[-1] for f in got.inputFiles()] == ["orders.parquet"]
     assert got.count() == n // 10_000 * spark.read.parquet(f"{sf}/orders.parquet").count()
+
+
+def test_grid_is_read(spark, sf):
+    got = surface.QUERIES["op_grid_cross"](spark, sf)
+    assert {f.rsplit("/", 1)[-1] for f in got.inputFiles()} == {"lineitem.parquet", "orders.parquet"}
