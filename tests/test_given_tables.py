@@ -2,7 +2,7 @@
 
 import pytest
 
-from dvq.plans import surface, workloads
+from dvq.plans import methods, surface, workloads
 
 
 @pytest.mark.parametrize("n", [10_000, 20_000, 40_000])
@@ -15,3 +15,10 @@ def test_w4_repeats_orders(spark, sf, n):
 def test_grid_is_read(spark, sf):
     got = surface.QUERIES["op_grid_cross"](spark, sf)
     assert {f.rsplit("/", 1)[-1] for f in got.inputFiles()} == {"lineitem.parquet", "orders.parquet"}
+
+
+def test_caps_follow_the_table(spark, sf):
+    rows = {(r["pred"], r["B"]): r["q"] for r in methods.QUERIES["params_cap"](spark, sf).collect()}
+    lines = spark.read.parquet(f"{sf}/lineitem.parquet")
+    share = lines.where("l_quantity <= 5").count() / lines.count()
+    assert {q for (p, _), q in rows.items() if p == "q5"} == {share}
