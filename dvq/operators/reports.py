@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window, functions as F
+from pyspark.sql import Column, DataFrame, Window, functions as F
 
 from .synopsis import DistinctSynopsis
 
@@ -17,17 +17,38 @@ def sessions(events: DataFrame, gap_hours: int = GAP_HOURS) -> DataFrame:
     return events.withColumn("session", F.concat_ws("-", F.col("user_id").cast("string"), run.cast("string")))
 
 
+def coarse(c: Column) -> Column:
+    """Doubles cut to multiples of 2^-20, which add up without a loss in any order; 2^32 and above stay as they are."""
+    return F.when(F.abs(c) < float(1 << 32), F.rint(c * float(1 << 20)) / float(1 << 20)).otherwise(c)
+
+
+def fine(c: Column) -> Column:
+    """What ``coarse`` cuts off: so small that the order of adding does not show in the sum of both."""
+    return F.when(F.abs(c) < float(1 << 32), c - coarse(c)).when(c.isNotNull(), F.lit(0.0))
+
+
+def exact_sum(c: Column) -> Column:
+    return F.sum(coarse(c)) + F.sum(fine(c))
+
+
+def exact_mean(c: Column) -> Column:
+    return exact_sum(c) / F.count(c)
+
+
 def per_session(rows: DataFrame, *extra) -> DataFrame:
     """A row for each session with its derived fields."""
     micros = F.unix_micros(F.col("ts").cast("timestamp"))
     first_buy = F.min(F.when(F.col("event_type") == "purchase", micros))
+    bought = F.when(F.col("event_type") == "purchase", F.col("value").cast("double"))
     return rows.groupBy("session").agg(
         F.count(F.lit(1)).alias("n"),
         F.min(micros).alias("began"),
         ((F.max(micros) - F.min(micros)) / 1e6).alias("seconds"),
         F.max(F.when(F.col("event_type") == "error", 1).otherwise(0)).alias("has_error"),
         F.max(F.when(F.col("event_type") == "purchase", 1).otherwise(0)).alias("has_purchase"),
-        F.sum(F.when(F.col("event_type") == "purchase", F.col("value"))).alias("bought"),
+        exact_sum(bought).alias("bought"),
+        F.sum(coarse(bought)).alias("bought_coarse"),
+        F.sum(fine(bought)).alias("bought_fine"),
         ((first_buy - F.min(micros)) / 1e6).alias("to_purchase"),
         *extra,
     )
@@ -42,12 +63,12 @@ def fields(per: DataFrame, scale: float = 1, keys: tuple[str, ...] = ()) -> Data
         (F.count(F.lit(1)) * F.lit(float(scale))).alias("sessions"),
         (F.sum("n") * F.lit(float(scale))).alias("events"),
         F.avg("n").alias("mean_events"),
-        F.avg("seconds").alias("mean_seconds"),
+        exact_mean(F.col("seconds")).alias("mean_seconds"),
         F.max("seconds").cast("double").alias("max_seconds"),
         F.avg("has_error").alias("error_share"),
         F.avg("has_purchase").alias("purchase_share"),
-        F.avg("bought").alias("mean_bought"),
-        F.avg("to_purchase").alias("mean_to_purchase"),
+        ((F.sum("bought_coarse") + F.sum("bought_fine")) / F.count("bought")).alias("mean_bought"),  # rounded once, not by session
+        exact_mean(F.col("to_purchase")).alias("mean_to_purchase"),
     )
     return got.unpivot(list(keys), FIELDS, "field", "value")
 
