@@ -23,3 +23,13 @@ def test_hot_values_lose_no_row_of_the_cap(spark):
     pri = F.md5(F.concat(F.lit("row"), F.col("seed").cast("string"), F.lit("|"), F.col("id").cast("string")))
     first = seeds.withColumn("slot", F.row_number().over(Window.partitionBy("seed").orderBy(pri, "id"))).where("slot <= 10")
     assert got == {(r["seed"], r["id"]) for r in first.collect()}
+
+
+def test_hot_values_of_repeated_keys_fill_the_cap(spark):
+    """3,000 rows under two keys share two priorities: none may be below the bound, and the cap is filled all the same."""
+    from pyspark.sql import functions as F
+
+    df = spark.range(3000).select((F.col("id") % 2).alias("id"), F.lit(1).alias("v"))
+    w = workloads.Workload("clumps", lambda *_: df, "", "v", ("id",), sizes=(workloads.Size(rows=3000, cap=10),))
+    assert workloads.lines_up(df, w, 10, 3000).count() == 1
+    assert {r["count"] for r in workloads.kept_rows(df, w).groupBy("seed").count().collect()} == {10}
