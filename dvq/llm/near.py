@@ -6,9 +6,11 @@ pool of 64 minwise tokens.  In every one of 16 or more independent trees a
 class walks down from the root: at a node, whose path alone decides which of
 the pool's positions are asked (one, sometimes two, 1 / threshold on average in
 the FIRST levels, DEEP below them), it goes to the child named by its own
-minwise token there.  Nodes of up to LEAF classes are leaves; larger ones branch
-again, DEPTH times at most.  Inside a
-leaf all pairs are compared by their pools.  What hangs together there (a
+minwise token there.  Nodes of up to LEAF classes are leaves; inside a leaf all
+pairs are compared by their pools.  A larger node is compared with HEADS of its
+classes first, in blocks.  Where all but LEAF classes hang together by then (a
+group of near copies), only those others still meet the node, and it ends; else
+it branches again, STEP levels at once and DEPTH in all at most.  What hangs together (a
 superset of the links) is gathered, whole sets are compared, and only links of
 common >= threshold * union count.  The threshold is a parameter from 0.5 to 1:
 0.85 for op9, 0.8 for the pipeline's stage.  The rate, the trees and the bounds
@@ -51,10 +53,11 @@ from . import kit
 POOL = 64
 LINKED = 0.85  # op9's threshold
 LEAST_TREES = 16
-FIRST, DEPTH = 2, 6  # levels walked before the first count, and at most
+FIRST, STEP, DEPTH = 2, 2, 6  # levels walked before the first count, between counts, and at most
 MISS, POOL_MISS = 1e-6, 1e-7  # of a pair at the threshold: in all, and by the pools' test in a leaf
 DEEP = 1.5  # positions asked at a node after the first levels: 1 / threshold would lose pairs level by level
 LEAF = 200
+HEADS = 8  # classes that a node over LEAF meets first
 BLOCK_SHINGLES, BLOCK_ROWS = 400_000, 200
 LEADERS = 4
 _SEEDS = kit.mix(np.arange(1, POOL + 1, dtype=np.uint64) * np.uint64(0xA0761D6478BD642F))
@@ -181,13 +184,20 @@ def _walk_first(batches, walk: Walk):
             yield pa.RecordBatch.from_arrays([pa.array(path.view(np.int64)), pa.array(ids[row])], ["path", "rep"])
 
 
-def _walk_on(batches, rate: float):
+def _walk_on(batches, rates: tuple[float, ...]):
     for b in batches:
         if b.num_rows:
-            row, path = _children(np.arange(b.num_rows), b.column(0).to_numpy().view(np.uint64), _pools(b.column(2)), rate)
+            row, path, pool = np.arange(b.num_rows), b.column(0).to_numpy().view(np.uint64), _pools(b.column(2))
+            for rate in rates:
+                row, path = _children(row, path, pool, rate)
             yield pa.RecordBatch.from_arrays([pa.array(path.view(np.int64)), pa.array(b.column(1).to_numpy()[row])], ["path", "rep"])
 
 
+def _alike(pool: np.ndarray, n: np.ndarray, one: np.ndarray, size: int, walk: Walk) -> np.ndarray:
+    """Which rows look similar to one."""
+    return ((pool == one).sum(axis=1) >= walk.agree) & walk.enough(np.minimum(n, size), np.maximum(n, size))
+
+
 class Sets:
     """Disjoint sets of small numbers."""
 
@@ -218,9 +228,8 @@ def _leaf_links(batches, walk: Walk):
         n, pool = n[first], pool[first]
         sets, out = Sets(len(rep)), []
         for i in range(len(rep) - 1):
-            like = (pool[i + 1 :] == pool[i]).sum(axis=1) >= walk.agree
-            like &= walk.enough(np.minimum(n[i + 1 :], n[i]), np.maximum(n[i + 1 :], n[i]))
-            out += [(rep[i], rep[i + 1 + j]) for j in np.flatnonzero(like).tolist() if sets.join(i, i + 1 + j)]
+            like = np.flatnonzero(_alike(pool[i + 1 :], n[i + 1 :], pool[i], n[i], walk))
+            out += [(rep[i], rep[i + 1 + j]) for j in like.tolist() if sets.join(i, i + 1 + j)]
         if out:
             a, b = zip(*out)
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
@@ -304,23 +313,106 @@ def _confirm(batches, walk: Walk):
             yield _link_rows(root, found)
 
 
+def _outside(masks: list[int], rows: list[int], leaders: int) -> list[bool]:
+    """Which masks are outside the largest cluster; rows have a mask each."""
+    sets = Sets(leaders)
+    for m in masks:
+        bits = [k for k in range(leaders) if m >> k & 1]
+        for k in bits[1:]:
+            sets.join(bits[0], k)
+    place = [sets.find((m & -m).bit_length() - 1) if m else -1 for m in masks]
+    weight = {p: sum(r for q, r in zip(place, rows) if q == p) for p in place if p >= 0}
+    best = max(weight, key=lambda p: (weight[p], -p)) if weight else None
+    return [p != best or p < 0 for p in place]
+
+
 def _largest(batches):
     """Groups (root; mask, rows), 2 ** LEADERS rows at most each: the masks outside the largest cluster."""
     for t in kit.groups(batches, 1):
         root, masks, rows = t.column(0)[0].as_py(), t.column(1).to_pylist(), t.column(2).to_pylist()
-        sets = Sets(LEADERS)
-        for m in masks:
-            bits = [k for k in range(LEADERS) if m >> k & 1]
-            for k in bits[1:]:
-                sets.join(bits[0], k)
-        place = [sets.find((m & -m).bit_length() - 1) if m else -1 for m in masks]
-        weight = {p: sum(r for q, r in zip(place, rows) if q == p) for p in place if p >= 0}
-        best = max(weight, key=lambda p: (weight[p], -p)) if weight else None
-        out = [m for m, p in zip(masks, place) if p != best or p < 0]
+        out = [m for m, apart in zip(masks, _outside(masks, rows, LEADERS)) if apart]
         if out:
             yield pa.RecordBatch.from_arrays([pa.array([root] * len(out), pa.int64()), pa.array(out, pa.int32())], ["root", "mask"])
 
 
+def _head_marks(batches, walk: Walk):
+    """Blocks of wide nodes (path, k; rep, n, pool, role): which heads each member looks like (as bits), and links that span them."""
+    for t in kit.groups(batches, 2):
+        path, rep, n, pool, role = t.column(0)[0].as_py(), t.column(2).to_numpy(), t.column(3).to_numpy(), _pools(t.column(4)), t.column(5).to_numpy()
+        own, heads = np.flatnonzero(role == MEMBER), np.flatnonzero(role == LEADER)
+        heads = heads[np.argsort(rep[heads])]  # the same bits in all blocks
+        mask, to = np.zeros(len(own), np.int32), np.full(len(own), -1)
+        sets, found = Sets(len(heads)), []
+        for k, i in enumerate(heads.tolist()):
+            like = _alike(pool[own], n[own], pool[i], n[i], walk)
+            for q in np.unique(to[like & (to >= 0)]).tolist():
+                if sets.join(q, k):
+                    found.append((rep[heads[q]], rep[i]))
+            to[like & (to < 0)] = k
+            mask[like] |= np.int32(1 << k)
+        found += [(x, y) for x, y in zip(rep[heads[to[to >= 0]]].tolist(), rep[own[to >= 0]].tolist()) if x != y]
+        m = len(own)
+        yield pa.RecordBatch.from_arrays([pa.array([path] * m, pa.int64()), pa.array(rep[own]), pa.nulls(m, pa.int64()), pa.array(mask)], ["root", "a", "b", "mask"])
+        if found:
+            yield _link_rows(path, found)
+
+
+def _split(batches):
+    """Wide nodes (root; mask, rows), 2 ** HEADS rows at most each: the masks outside the largest cluster, and how many classes these and all are."""
+    for t in kit.groups(batches, 1):
+        root, masks, rows = t.column(0)[0].as_py(), t.column(1).to_pylist(), t.column(2).to_pylist()
+        apart, n = _outside(masks, rows, HEADS), len(masks)
+        others = sum(r for r, x in zip(rows, apart) if x)
+        yield pa.RecordBatch.from_arrays(
+            [pa.array([f"{root} {m}" for m in masks]), pa.array(rows, pa.int64()), pa.array(apart), pa.array([others] * n, pa.int64()), pa.array([sum(rows)] * n, pa.int64())],
+            ["name", "rows", "apart", "others", "m"],
+        )
+
+
+def _other_links(batches, walk: Walk):
+    """Blocks of wide nodes (path, k; rep, n, pool, role): spanning links of strays with members."""
+    for t in kit.groups(batches, 2):
+        rep, n, pool, role = t.column(2).to_numpy(), t.column(3).to_numpy(), _pools(t.column(4)), t.column(5).to_numpy()
+        own = np.flatnonzero(role == MEMBER)
+        names = {x: k for k, x in enumerate(dict.fromkeys(rep.tolist()))}
+        sets, out = Sets(len(names)), []
+        for i in np.flatnonzero(role == STRAY).tolist():
+            for j in own[_alike(pool[own], n[own], pool[i], n[i], walk)].tolist():
+                if sets.join(names[int(rep[i])], names[int(rep[j])]):
+                    out.append((rep[i], rep[j]))
+        if out:
+            a, b = zip(*out)
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
+
+def _wide_nodes(wide: DataFrame, pools: DataFrame, walk: Walk) -> tuple[DataFrame, DataFrame]:
+    """Nodes over LEAF (path, rep, m): links (a, b), and the rows (path, rep) of those that are not done with them.
+
+    Blocks have LEAF classes, so that HEADS and up to LEAF strays cost a class no
+    more than a leaf does.
+    """
+    zero, blocks = F.lit(0), F.ceil(F.col("m") / LEAF).cast("int")
+    block = F.pmod(F.xxhash64(F.lit("block"), "rep"), blocks).cast("int").alias("k")
+    every = F.explode(F.sequence(zero, blocks - 1)).alias("k")
+
+    def dealt(*parts: DataFrame) -> DataFrame:
+        rows = parts[0].unionByName(parts[1])
+        return rows.join(pools, "rep").select("path", "k", "rep", "n", "pool", "role").repartition("path", "k").sortWithinPartitions("path", "k")
+
+    heads = wide.withColumn("_at", F.row_number().over(Window.partitionBy("path").orderBy(F.xxhash64("path", "rep"), "rep"))).where(F.col("_at") <= HEADS)
+    rows = dealt(wide.select("path", block, "rep", F.lit(MEMBER).alias("role")), heads.select("path", every, "rep", F.lit(LEADER).alias("role")))
+    marks = kit.stored(rows.mapInArrow(lambda batches: _head_marks(batches, walk), LINKS), "marks")
+    masks = marks.where("mask is not null")
+    kinds = masks.groupBy("root", "mask").agg(F.count(F.lit(1)).alias("rows")).repartition("root").sortWithinPartitions("root")
+    kinds = kit.stored(kinds.mapInArrow(_split, "name string, rows long, apart boolean, others long, m long"), "kinds")
+    masks = masks.select(F.col("root").alias("path"), F.col("a").alias("rep"), F.concat_ws(" ", "root", "mask").alias("name"))
+    split = kit.stored(kit.hot_join(masks, kinds, "name", "rows", ["rep"]).select("path", "rep", "apart", "others", "m"), "split")
+    few = split.where((F.col("others") > 0) & (F.col("others") <= LEAF))
+    rows = dealt(few.select("path", block, "rep", F.lit(MEMBER).alias("role")), few.where("apart").select("path", every, "rep", F.lit(STRAY).alias("role")))
+    found = rows.mapInArrow(lambda batches: _other_links(batches, walk), "a long, b long")
+    return marks.where("b is not null").select("a", "b").unionByName(found), split.where(F.col("others") > LEAF).select("path", "rep")
+
+
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = LINKED) -> DataFrame:
     """doc id, n_shingles and component_id (the smallest id that links reach)."""
     spark, walk = docs.sparkSession, Walk.of(threshold)
@@ -330,7 +422,7 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     classes = kit.stored(named.groupBy("set", "n").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("rows"), F.min("pool").alias("pool")), "classes")
     level = classes.select("rep", "pool").mapInArrow(lambda batches: _walk_first(batches, walk), "path long, rep long")
     links = None
-    for depth in range(FIRST, DEPTH + 1):
+    for depth in range(FIRST, DEPTH + 1, STEP):
         level = kit.stored(level, "level")
         # Most nodes hold one class and end here; the size of the others is their join weight.
         nodes = kit.stored(level.groupBy("path").agg(F.count(F.lit(1)).alias("m"), F.min("rep").alias("least")).where("m > 1"), "nodes")
@@ -339,14 +431,19 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         leaf = busy.where(F.col("m") <= LEAF).join(pools, "rep").select("path", "rep", "n", "pool").repartition("path").sortWithinPartitions("path")
         found = leaf.mapInArrow(lambda batches: _leaf_links(batches, walk), "a long, b long")
         wide = kit.stored(busy.where(F.col("m") > LEAF), "wide")
+        ends = wide.isEmpty()
+        if not ends:
+            more, wide = _wide_nodes(wide, pools, walk)
+            found = found.unionByName(more)
         if depth == DEPTH:  # what still is together after so many shared tokens is gathered as it is
-            found = found.unionByName(wide.where("rep != least").select(F.col("least").alias("a"), F.col("rep").alias("b")))
+            left = kit.hot_join(wide.select("path", "rep"), nodes, "path", "m", ["rep"])
+            found = found.unionByName(left.where("rep != least").select(F.col("least").alias("a"), F.col("rep").alias("b")))
         found = kit.stored(found.distinct(), "found")
         links = found if links is None else links.unionByName(found)
         if depth < DEPTH:
-            if wide.isEmpty():
+            if ends or wide.isEmpty():
                 break
-            level = wide.join(pools, "rep").select("path", "rep", "pool").mapInArrow(lambda batches, rate=walk.rates[depth]: _walk_on(batches, rate), "path long, rep long").distinct()
+            level = wide.join(pools, "rep").select("path", "rep", "pool").mapInArrow(lambda batches, rates=walk.rates[depth : depth + STEP]: _walk_on(batches, rates), "path long, rep long").distinct()
     maybe = kit.components(links)
     maybe = kit.stored(maybe.join(classes.select(F.col("rep").alias("node"), "n"), "node"), "maybe")
     total = maybe.groupBy("root").agg(F.sum("n").alias("s"), F.count(F.lit(1)).alias("c"))
